@@ -38,7 +38,7 @@ def targets(sizes: DataFrame, weights: Sequence[float] = (3, 1, 2), total: float
 
     Weights repeat over the sources in code-point order, nulls last. The fixed point of resharing
     the excess is a common level: a source gives min(most * size, level * weight). In order of
-    the level at which a source fills up, the first source that does not fill tells the level.
+    the level at which a source fills up, the first source that does not fill tells the level, which is the highest of those that hold.
     """
     by_name = Window.orderBy(F.col("source").asc_nulls_last())
     weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.pmod(F.row_number().over(by_name) - 1, F.lit(len(weights))) + 1).cast("int"))
@@ -48,7 +48,7 @@ def targets(sizes: DataFrame, weights: Sequence[float] = (3, 1, 2), total: float
     x = sizes.withColumn("weight", weight).withColumn("cap", F.lit(float(most)) * F.col("source_size")).withColumn("fill", F.col("cap") / F.col("weight"))
     x = x.withColumn("all_size", F.sum("source_size").over(whole))
     x = x.withColumn("level", (F.lit(float(total)) * F.col("all_size") - F.coalesce(F.sum("cap").over(before), F.lit(0.0))) / F.sum("weight").over(after))
-    x = x.withColumn("level", F.min(F.when(F.col("level") <= F.col("fill"), F.col("level"))).over(whole))
+    x = x.withColumn("level", F.max(F.when(F.col("level") <= F.col("fill"), F.col("level"))).over(whole))
     target = F.when(F.col("level").isNull(), F.col("cap")).otherwise(F.least(F.col("cap"), F.col("level") * F.col("weight")))
     return x.select("source", "source_size", "weight", target.cast("double").alias("target"))
 
