@@ -93,7 +93,8 @@ def _land(m: np.ndarray, s: np.ndarray, p: np.ndarray) -> np.ndarray:
 
 def _block(seed: int):
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["key", "doc_id", "size"], kind="stable", na_position="last")
+        # Large units first, so that the fractional ones that remain are small.
+        pdf = pdf.sort_values(["size", "rows", "key", "doc_id"], ascending=[False, False, True, True], kind="stable", na_position="last")
         m, s, p = (pdf[c].to_numpy(float) for c in ("rows", "size", "p"))
         u = np.random.default_rng((abs(int(pdf["key"].iloc[0])) + seed) % (1 << 63)).random(len(pdf) + 1)
         p = _flight(m, s, p, u)
