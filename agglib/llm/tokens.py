@@ -20,12 +20,15 @@ separate entries in the order of their text's hash, then text; extra columns are
 
 from __future__ import annotations
 
+import contextlib
 import json
-import re
+import os
 import struct
 import uuid
 import zlib
 from collections.abc import Iterator
+from itertools import chain, islice, pairwise
+from struct import pack
 
 import numpy as np
 import pyarrow as pa
@@ -38,7 +41,7 @@ from .common import deal, open_filesystem, shared_dir
 MAGIC = b"AGGSST01"
 FOOTER = struct.Struct("<QQQQQQ8s")
 #: Pieces whose ids a worker keeps at hand; beyond this it starts anew, which costs time alone.
-CACHE_PIECES = 300_000
+CACHE_PIECES = 800_000
 _workers: dict[str, tuple] = {}
 
 
@@ -51,36 +54,57 @@ class Encoder:
     """
 
     def __init__(self, path: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # tasks are the parallel unit; idle threads would only spin
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
         state = json.loads(self.tok.to_str())
         pre = state.get("pre_tokenizer") or {}
-        self.by_piece = pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and not state.get("normalizer")
-        added = [re.escape(t["content"]) for t in state.get("added_tokens", [])]
-        self.whole = re.compile("|".join([r"\s ", r"^ ", r" $", r" \s", *added]))
+        self.added = [t["content"] for t in state.get("added_tokens", [])]
+        self.by_piece = pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and not state.get("normalizer") and not any(c.isspace() for t in self.added for c in t)
         self.ids: dict[str, bytes] = {}
+        self.starts: np.ndarray | None = None
+
+    def _whole(self, piece: str) -> bool:
+        """Whether a text with this piece must be encoded whole."""
+        return not piece or piece[-1].isspace() or any(t in piece for t in self.added)
+
+    def _learn(self, pieces: list[str], at_once: int = 2000) -> None:
+        """Add the ids of pieces: many in one text, where an id whose token begins with a space begins a piece."""
+        if self.starts is None:
+            size = self.tok.get_vocab_size(with_added_tokens=True)
+            self.starts = np.array([(self.tok.id_to_token(i) or "").startswith("\u0120") for i in range(size)])
+        runs = [pieces[i : i + at_once] for i in range(0, len(pieces), at_once)]
+        for run, e in zip(runs, self.tok.encode_batch_fast([" " + " ".join(run) for run in runs], add_special_tokens=False), strict=True):
+            found = np.array(e.ids, "<u4")
+            first = np.flatnonzero(self.starts[found])
+            if len(first) == len(run):
+                data, cut = found.tobytes(), [*(4 * first).tolist(), 4 * len(found)]
+                self.ids.update(zip(run, [data[a:b] for a, b in pairwise(cut)], strict=True))
+            else:  # a vocabulary in which spaces do not tell
+                for p, one in zip(run, self.tok.encode_batch_fast([" " + p for p in run], add_special_tokens=False), strict=True):
+                    self.ids[p] = pack(f"<{len(one)}I", *one.ids)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
         out: list[bytes | None] = [None] * len(texts)
-        rest = [i for i, t in enumerate(texts) if not self.by_piece or self.whole.search(t)]
-        if rest:
-            for i, e in zip(rest, self.tok.encode_batch_fast([texts[i] for i in rest], add_special_tokens=False), strict=True):
-                out[i] = np.array(e.ids, "<u4").tobytes()
-        ids = self.ids
-        for i, text in enumerate(texts):
-            if out[i] is None:
-                head, *pieces = text.split(" ")
-                new = list({p for p in pieces if p not in ids})
-                if new:
-                    if len(ids) > CACHE_PIECES:
-                        ids.clear()
-                        new = list(set(pieces))
-                    for p, e in zip(new, self.tok.encode_batch_fast([" " + p for p in new], add_special_tokens=False), strict=True):
-                        ids[p] = np.array(e.ids, "<u4").tobytes()
-                first = np.array(self.tok.encode(head, add_special_tokens=False).ids, "<u4").tobytes()
-                out[i] = first + b"".join([ids[p] for p in pieces])
+        if self.by_piece:
+            ids, split = self.ids, [t.split(" ") for t in texts]
+            new = set(chain.from_iterable(split)).difference(ids)
+            if len(ids) + len(new) > CACHE_PIECES:
+                for p in list(islice(ids, len(ids) // 2)):
+                    del ids[p]
+                new = set(chain.from_iterable(split)).difference(ids)
+            listed = [p for p in new if not self._whole(p)]
+            self._learn(listed)
+            heads = self.tok.encode_batch_fast([p[0] for p in split], add_special_tokens=False)
+            for i, (pieces, head) in enumerate(zip(split, heads, strict=True)):
+                if not self._whole(pieces[0]):
+                    with contextlib.suppress(KeyError):
+                        out[i] = pack(f"<{len(head)}I", *head.ids) + b"".join(map(ids.__getitem__, islice(pieces, 1, None)))
+        rest = [i for i, x in enumerate(out) if x is None]
+        for i, e in zip(rest, self.tok.encode_batch_fast([texts[i] for i in rest], add_special_tokens=False), strict=True):
+            out[i] = pack(f"<{len(e)}I", *e.ids)
         return out  # type: ignore[return-value]
 
 
