@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, html, kneser, langid, mixing, neardup, search, tokens, warc
+from . import decontam, html, kneser, langid, linedup, mixing, neardup, search, tokens, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -20,6 +20,10 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linedup.line_report(_table(spark, sf_dir, "documents"))
+
+
 def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
@@ -57,7 +61,7 @@ def op10_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op2_decontaminate, op3_html_text, op4_near_dedup, op5_language_id, op6_lm_score, op7_token_shards, op8_topk_search, op9_warc, op10_mix_sources)
+    f.__name__: f for f in (op1_line_dedup, op2_decontaminate, op3_html_text, op4_near_dedup, op5_language_id, op6_lm_score, op7_token_shards, op8_topk_search, op9_warc, op10_mix_sources)
 }
 
 #: Base32 of a 40-digit hex string: eight digits of five bits from each five bytes.
