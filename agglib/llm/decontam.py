@@ -48,17 +48,29 @@ def _placed_seeds(x: DataFrame, keys: list[str]) -> DataFrame:
     return x.select(*keys, places.alias("places"), F.posexplode(both).alias("at", "seed")).select(*keys, (F.col("at") % F.col("places")).alias("pos"), "seed")
 
 
+def _once(value: Column, then) -> Column:
+    """then(value), with value computed once: a name inside a function, which plans do not repeat."""
+    return F.get(F.transform(F.array(value), then), 0)
+
+
 def _agreement(own: Column, item: Column, offset: Column, window: int) -> Column:
     """The most agreeing tokens in any window of the aligned part; `offset` is the document place of the item's first token."""
     start = F.greatest(F.lit(0), -offset)
-    length = F.least(F.size(item) - start, F.size(own) - F.greatest(F.lit(0), offset))
-    same = F.zip_with(F.slice(own, F.greatest(F.lit(0), offset) + 1, length), F.slice(item, start + 1, length), lambda a, b: F.when(a == b, 1).otherwise(0))
     wide = F.least(F.lit(window), F.size(item))
-    total = lambda i: F.aggregate(F.slice(same, i, wide), F.lit(0), lambda a, b: a + b)
-    return F.when(length < wide, F.lit(0)).otherwise(F.array_max(F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), length - wide + 1)), total)))
+
+    def best(same: Column) -> Column:
+        total = lambda i: F.aggregate(F.slice(same, i, wide), F.lit(0), lambda a, b: a + b)
+        return F.when(F.size(same) < wide, F.lit(0)).otherwise(F.array_max(F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(same) - wide + 1)), total)))
+
+    def aligned(tokens: Column) -> Column:
+        length = F.greatest(F.lit(0), F.least(F.size(item) - start, F.size(tokens) - F.greatest(F.lit(0), offset)))
+        agree = F.zip_with(F.slice(tokens, F.greatest(F.lit(0), offset) + 1, length), F.slice(item, start + 1, length), lambda a, b: F.when(a == b, 1).otherwise(0))
+        return _once(agree, best)
+
+    return _once(own, aligned)
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = 13, share: float = 0.8, broadcast_seeds: int = 1_000_000) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = 13, share: float = 0.8, broadcast_seeds: int = 1_000_000, broadcast_hits: int = 200_000) -> DataFrame:
     """doc_id, contaminated, n_items, agreement of every row of docs; agreement is the highest share of agreeing tokens in a window."""
     items = benchmark.select(F.col(item_col).alias("item_id"), token_hashes(F.col(item_text)).alias("tokens")).where(F.size("tokens") >= SPAN)
     # Items are numbered by their tokens: equal items are one.
@@ -70,10 +82,14 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     own = _placed_seeds(texts, ["doc_id"])
     hits = own.join(F.broadcast(wanted) if small else wanted, "seed").select("doc_id", F.explode("places").alias("p"), "pos")
     hits = hits.select("doc_id", F.col("p.item").alias("item"), (F.col("pos") - F.col("p.item_pos")).alias("offset")).distinct()
-    # Written before it is joined again, so that the join below is chosen by its true size.
-    hits = materialise(hits.join(F.broadcast(items.select("item", F.col("tokens").alias("item_tokens"), "copies")) if small else items.select("item", F.col("tokens").alias("item_tokens"), "copies"), "item"), "hits")
+    # Three numbers a hit: written first, so that their number decides how they are joined with the texts.
+    hits = materialise(hits, "hits")
+    if hits.count() <= broadcast_hits:
+        hits = F.broadcast(hits)
     laid = docs.select(F.col(id_col).alias("d"), F.col(text_col).alias("t")).join(hits, F.col("d").eqNullSafe(F.col("doc_id")))
-    laid = laid.withColumn("own", token_hashes(F.col("t"))).withColumn("n", _agreement(F.col("own"), F.col("item_tokens"), F.col("offset"), window))
+    own_items = items.select(F.col("item").alias("i"), F.col("tokens").alias("item_tokens"), "copies")
+    laid = laid.join(F.broadcast(own_items) if small else own_items, F.col("item") == F.col("i"))
+    laid = laid.withColumn("n", _agreement(token_hashes(F.col("t")), F.col("item_tokens"), F.col("offset"), window))
     laid = laid.withColumn("agreement", F.col("n") / F.least(F.lit(window), F.size("item_tokens")))
     found = laid.where(F.col("agreement") >= share).groupBy("doc_id", "item").agg(F.max("agreement").alias("agreement"), F.first("copies").alias("copies"))
     found = materialise(found.groupBy("doc_id").agg(F.sum("copies").alias("n_items"), F.max("agreement").alias("agreement")).withColumnRenamed("doc_id", "f"), "contaminated")
