@@ -224,5 +224,6 @@ def keep_one(docs: DataFrame, **options) -> DataFrame:
     found = materialise(near_duplicates(docs, **options).select(F.col("doc_id").alias("__d"), F.col("kept").alias("__k")), "kept")
     repeated = not found.groupBy("__d").count().where("count > 1").isEmpty()
     kept = found.where("__k").select("__d").distinct()
-    out = docs.join(kept, F.col("doc_id").cast("long").eqNullSafe(F.col("__d")), "left_semi")
+    # The kept identifiers grow with the documents: a shuffle at every size.
+    out = docs.join(kept.hint("merge"), F.col("doc_id").cast("long").eqNullSafe(F.col("__d")), "left_semi")
     return out.dropDuplicates(["doc_id"]) if repeated else out
