@@ -24,6 +24,7 @@ import re
 from collections import Counter
 from collections.abc import Iterable
 from dataclasses import dataclass, field
+from functools import cached_property
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -153,8 +154,10 @@ def parse(page: str) -> tuple[Node, list[Node]]:
 
 
 def features(node: Node) -> list[str]:
-    """What is observed of a node: its element, name parts of its class, id and role, amounts of text and links."""
-    out = [f"tag={node.tag}"]
+    """What is observed of a node beside its element: name parts of its class, id and role, amounts of text and links."""
+    out: list[str] = []
+    if KINDS.get(node.tag) == "root":
+        return out
     for k in ("class", "id", "role", "itemprop", "aria-label"):
         if value := node.attrs.get(k):
             out += [f"name={x.lower()}" for x in set(_PARTS.findall(value)) if not x.isdigit()]
@@ -168,55 +171,81 @@ def features(node: Node) -> list[str]:
     return out
 
 
-KINDS = {**{t: "head" for t in "h1 h2 h3 h4 h5 h6 hgroup".split()}, **{t: "text" for t in "p blockquote pre figcaption dd dt".split()}, **{t: "list" for t in "ul ol dl li menu".split()}, **{t: "chrome" for t in "nav header footer aside form dialog search".split()}, **{t: "table" for t in "table thead tbody tfoot tr td th caption".split()}, **{t: "core" for t in "main article".split()}}
+KINDS = {**{t: "head" for t in "h1 h2 h3 h4 h5 h6 hgroup".split()}, **{t: "text" for t in "p blockquote pre figcaption dd dt".split()}, **{t: "list" for t in "ul ol dl li menu".split()}, **{t: "chrome" for t in "nav header footer aside form dialog search".split()}, **{t: "table" for t in "table thead tbody tfoot tr td th caption".split()}, **{t: "core" for t in "main article".split()}, **{t: "root" for t in "#page html body".split()}}
 
 
 @dataclass
 class Model:
-    """log likelihoods of features and log potentials of (parent label, child label) for each kind of child."""
+    """log likelihoods of features for each kind of node, and log potentials of (parent label, child label) for each element."""
 
-    feature: dict[str, tuple[float, float]]
+    feature: dict[tuple[str, str], tuple[float, float]]
     pair: dict[str, list[list[float]]]
     prior: tuple[float, float]
 
     @classmethod
     def train(cls, pages: Iterable[tuple[Node, list[Node]]], smoothing: float = 0.5) -> Model:
         """Count on labelled pages: nodes carry their label in `truth`."""
-        seen, pairs, first = (Counter(), Counter()), Counter(), Counter()
-        total = [0, 0]
+        seen, pairs, first, total = (Counter(), Counter()), Counter(), Counter(), (Counter(), Counter())
         for root, nodes in pages:
             first[root.truth] += 1
             for n in nodes:
-                total[n.truth] += 1
-                seen[n.truth].update(set(features(n)))
+                kind = KINDS.get(n.tag, "other")
+                total[n.truth][kind] += 1
+                seen[n.truth].update((kind, f) for f in set(features(n)))
                 if n.parent:
-                    pairs[KINDS.get(n.tag, "other"), n.parent.truth, n.truth] += 1
+                    for name in dict.fromkeys(("", kind, n.tag)):
+                        pairs[name, n.parent.truth, n.truth] += 1
         feature = {}
-        for f in set(seen[0]) | set(seen[1]):
-            odds = [math.log((seen[y][f] + smoothing) / (total[y] + 2 * smoothing)) for y in (0, 1)]
-            feature[f] = (odds[0], odds[1])
+        for key in set(seen[0]) | set(seen[1]):
+            # Smoothed towards the feature's share in the kind: a label that a kind never has tells nothing here.
+            share = (seen[0][key] + seen[1][key] + smoothing) / (total[0][key[0]] + total[1][key[0]] + 2 * smoothing)
+            odds = [math.log((seen[y][key] + 4 * smoothing * share) / (total[y][key[0]] + 4 * smoothing)) for y in (0, 1)]
+            feature[key] = (odds[0], odds[1])
         pair = {}
-        for kind in {*KINDS.values(), "other"}:
-            pair[kind] = [[math.log((pairs[kind, a, b] + smoothing) / (sum(pairs[kind, a, c] for c in (0, 1)) + 2 * smoothing)) for b in (0, 1)] for a in (0, 1)]
+        # An element's potentials lean on those of its kind, and these on those of all, where it was seldom seen.
+        def shares(name: str, back: list[list[float]]) -> list[list[float]]:
+            return [[(pairs[name, a, b] + 2 * smoothing * back[a][b]) / (sum(pairs[name, a, c] for c in (0, 1)) + 2 * smoothing) for b in (0, 1)] for a in (0, 1)]
+
+        every = shares("", [[0.5, 0.5], [0.5, 0.5]])
+        kinds = {k: shares(k, every) for k in {*KINDS.values(), "other"}}
+        for name in {*kinds, *(k for k, _, _ in pairs if k)}:
+            share = kinds[name] if name in kinds and name not in KINDS else shares(name, kinds[KINDS.get(name, "other")])
+            pair[name] = [[math.log(x) for x in row] for row in share]
         n = first[0] + first[1] + 2 * smoothing
         return cls(feature, pair, (math.log((first[0] + smoothing) / n), math.log((first[1] + smoothing) / n)))
 
+    def local(self, node: Node) -> tuple[float, float]:
+        """Log likelihood of a node's features under either label; names never seen tell nothing."""
+        kind, a, b = KINDS.get(node.tag, "other"), 0.0, 0.0
+        for f in features(node):
+            x = self.feature.get((kind, f))
+            if x is None and f.startswith("name="):
+                x = self.names.get(f)
+            if x:
+                a += x[0]
+                b += x[1]
+        return a, b
+
+    @cached_property
+    def names(self) -> dict[str, tuple[float, float]]:
+        """Likelihoods of name parts whatever the kind, for kinds on which a name was not seen."""
+        out: dict[str, tuple[float, float]] = {}
+        for (_, f), (a, b) in self.feature.items():
+            if f.startswith("name="):
+                x = out.get(f, (a, b))
+                out[f] = (max(a, x[0]), max(b, x[1]))
+        return out
+
+    def potential(self, node: Node) -> list[list[float]]:
+        return self.pair.get(node.tag) or self.pair[KINDS.get(node.tag, "other")]
+
     def marginals(self, nodes: list[Node]) -> list[float]:
         """P(content) of each node given the whole page. nodes: parents before children."""
         index = {id(n): i for i, n in enumerate(nodes)}
         parent = [index[id(n.parent)] if n.parent else -1 for n in nodes]
-        local = []
-        for n in nodes:
-            a = b = 0.0
-            for f in features(n):
-                x = self.feature.get(f)
-                if x:
-                    a += x[0]
-                    b += x[1]
-            local.append([a, b])
-        below = [list(x) for x in local]
+        below = [list(self.local(n)) for n in nodes]
         sent: list[tuple[float, float]] = [(0.0, 0.0)] * len(nodes)
-        potentials = [self.pair[KINDS.get(n.tag, "other")] for n in nodes]
+        potentials = [self.potential(n) for n in nodes]
         for i in range(len(nodes) - 1, 0, -1):  # upward
             t, (c0, c1) = potentials[i], below[i]
             m = (_logsum(t[0][0] + c0, t[0][1] + c1), _logsum(t[1][0] + c0, t[1][1] + c1))

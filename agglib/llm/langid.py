@@ -239,8 +239,8 @@ def identify(docs: DataFrame, **options) -> DataFrame:
     return predict(x.select("doc_id", "held_out", "text"), model).select("doc_id", "held_out", "lang_pred", "score")
 
 
-def keep_known(docs: DataFrame, min_score: float = 0.3, **options) -> DataFrame:
-    """The rows of docs whose language is recognised; `und` and scores below min_score go. Columns stay as they are."""
+def keep_known(docs: DataFrame, min_score: float = 1e-9, **options) -> DataFrame:
+    """The rows of docs whose language is recognised; `und` and texts without a known n-gram go, and scores below min_score. Columns stay as they are."""
     x = docs.withColumn("__held", held_out(F.col("doc_id")))
     model = learn(x.where("NOT __held AND doc_id IS NOT NULL"), **options)
     guessed = predict(docs, model, pred="__pred", score="__score")
