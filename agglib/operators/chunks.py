@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Sequence
+from collections.abc import Iterable, Iterator, Sequence
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -77,6 +79,66 @@ def build_leaves(base: DataFrame, keys: Sequence[AggKey], width: int, exact: Ite
     return out
 
 
+#: Pairs from which products are formed as matrices rather than as one expression each.
+MANY_PAIRS = 64
+
+
+def leaves_of(base: DataFrame, keys: Sequence[AggKey], width: int, exact: Iterable[str], scales: dict[str, int]) -> DataFrame:
+    """Leaves of all keys: single columns and few pairs by expressions, many pairs by matrix products."""
+    exact = set(exact)
+    pairs = [k for k in keys if KINDS[k.agg].bivariate]
+    whole = {is_exact(k, exact) for k in pairs}
+    if len(pairs) <= MANY_PAIRS or len(whole) > 1:
+        return build_leaves(base, keys, width, exact, scales)
+    out = gram_leaves(base, pairs, width, whole.pop())
+    rest = [k for k in keys if not KINDS[k.agg].bivariate]
+    return out.unionByName(build_leaves(base, rest, width, exact, scales)) if rest else out
+
+
+def gram_leaves(base: DataFrame, keys: Sequence[AggKey], width: int, whole: bool) -> DataFrame:
+    """Leaves of bivariate keys from one matrix product a chunk: X'X for products, X'M and its like for sums of complete pairs.
+
+    Rows come in order of position within a partition, so each run of rows of a chunk is one block; a chunk
+    that a batch or partition cuts gives several rows, which merge as all rows of the log do.
+    """
+    cols = sorted({c for k in keys for c in k.columns})
+    at = {c: i for i, c in enumerate(cols)}
+    left, right = (np.array([at[k.columns[i]] for k in keys]) for i in (0, 1))
+    kinds = [k.agg for k in keys]
+    picks = {a: np.array([i for i, k in enumerate(kinds) if k == a]) for a in dict.fromkeys(kinds)}
+    objs, aggs = pa.array([k.obj for k in keys]), pa.array(kinds)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            pos = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            raw = np.stack([c.cast(pa.float64()).to_numpy(zero_copy_only=False) for c in batch.columns[1:]], axis=1)
+            has = np.stack([np.asarray(c.is_valid()) for c in batch.columns[1:]], axis=1).astype(float)
+            x = np.where(has > 0, raw, 0.0)
+            chunk = pos // width
+            cut = np.flatnonzero(np.r_[True, chunk[1:] != chunk[:-1], True])
+            for a, b in zip(cut, cut[1:], strict=False):
+                m, h = x[a:b], has[a:b]
+                if whole and np.abs(m).max(initial=0) ** 2 * (b - a) >= 2.0**53:
+                    # large whole numbers: products of Python integers
+                    big = m.astype(np.int64).astype(object)
+                    mm, mh, qh = big.T @ big, big.T @ h.astype(np.int64).astype(object), (big * big).T @ h.astype(np.int64).astype(object)
+                else:
+                    mm, mh, qh = m.T @ m, m.T @ h, (m * m).T @ h
+                tables = {"pxy": mm[left, right], "p1a": mh[left, right], "p1b": mh[right, left], "p2a": qh[left, right], "p2b": qh[right, left]}
+                v = np.empty(len(keys), object if mm.dtype == object else float)
+                for name, rows in picks.items():
+                    v[rows] = tables[name][rows]
+                n = (h.T @ h)[left, right].astype(np.int64)
+                none = pa.nulls(len(keys))
+                value = (pa.array([int(i) for i in v], pa.decimal128(38, 0)) if v.dtype == object else pa.array(v.astype(np.int64)).cast(pa.decimal128(38, 0))) if whole else none.cast(pa.decimal128(38, 0))
+                real = none.cast(pa.float64()) if whole else pa.array(v.astype(float))
+                yield pa.RecordBatch.from_arrays([objs, aggs, pa.array(np.zeros(len(keys), np.int32)), pa.array(np.full(len(keys), chunk[a])), value, real, pa.array(n), pa.array(np.full(len(keys), int(pos[a] == chunk[a] * width)))], names=["obj", "agg", "level", "node", "value", "real", "n", "leaves"])
+
+    return base.select("pos", *cols).sortWithinPartitions("pos").mapInArrow(run, LOG)
+
+
 def aggregate_range(base: DataFrame, keys: Sequence[AggKey], lo: int, hi: int, exact: Iterable[str], scales: dict[str, int]) -> dict[AggKey, tuple]:
     """(value, n) of each key over [lo, hi), from base rows."""
     exact = set(exact)

@@ -19,7 +19,7 @@ from ..plans.query import IntervalSet
 from ..sources.shared import materialise
 from ..sources.tables import ColumnSpec
 from . import positions
-from .chunks import build_leaves
+from .chunks import leaves_of
 from .tree import build_levels, height_of
 
 INVALID = AggKey("__table__", "invalid")
@@ -83,8 +83,8 @@ def _apply(engine: Engine, before: DataFrame, after: DataFrame, columns: set[str
     others = [k for k in keys if k not in sums]
     touched = materialise(before.select(F.floor(F.col("pos") / engine.width).cast("long").alias("node")).unionByName(after.select(F.floor(F.col("pos") / engine.width).cast("long").alias("node"))).distinct(), "touched")
     if sums:
-        old = build_leaves(before, sums, engine.width, engine.exact, engine.unit_scales)
-        new = build_leaves(after, sums, engine.width, engine.exact, engine.unit_scales)
+        old = leaves_of(before, sums, engine.width, engine.exact, engine.unit_scales)
+        new = leaves_of(after, sums, engine.width, engine.exact, engine.unit_scales)
         minus = old.select("obj", "agg", "level", "node", (-F.col("value")).cast("decimal(38,0)").alias("value"), (-F.col("real")).alias("real"), (-F.col("n")).alias("n"), "leaves")
         delta = _in_coverage(engine, new.unionByName(minus), sums).withColumn("leaves", F.lit(0).cast("long"))
         engine.catalog.append(build_levels(delta, engine.height))
@@ -101,7 +101,7 @@ def rebuild_chunks(engine: Engine, touched: DataFrame, keys: list[AggKey]) -> No
     kept = mine.where("level = 0").join(touched, "node", "left_anti")
     cols = sorted({c for k in keys for c in k.columns})
     rows = engine.base.select("pos", *cols).withColumn("node", F.floor(F.col("pos") / engine.width).cast("long")).join(touched, "node", "left_semi")
-    new = _in_coverage(engine, build_leaves(rows.select("pos", *cols), keys, engine.width, engine.exact, engine.unit_scales), keys)
+    new = _in_coverage(engine, leaves_of(rows.select("pos", *cols), keys, engine.width, engine.exact, engine.unit_scales), keys)
     columns = ["obj", "agg", "level", "node", "value", "real", "n", "leaves"]
     again = build_levels(kept.select(*columns).unionByName(new.select(*columns)), engine.height)
     engine.catalog.parts = [materialise(rest.select(*columns).unionByName(again), "library")]

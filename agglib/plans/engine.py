@@ -126,7 +126,7 @@ class Engine:
             one = (F.col("pos") >= a * self.width) & (F.col("pos") < b * self.width)
             within = one if within is None else within | one
         cols = sorted({c for k in missing for c in k.columns})
-        leaves = chunks.build_leaves(self.base.where(within).select("pos", *cols), list(missing), self.width, self.exact, self.unit_scales)
+        leaves = chunks.leaves_of(self.base.where(within).select("pos", *cols), list(missing), self.width, self.exact, self.unit_scales)
         if any(parts != union.parts for parts in missing.values()):
             wanted = self.spark.createDataFrame([(k.obj, k.agg, a, b) for k, parts in missing.items() for a, b in parts], "o string, g string, a long, b long")
             leaves = leaves.join(F.broadcast(wanted), (F.col("obj") == F.col("o")) & (F.col("agg") == F.col("g")) & (F.col("node") >= F.col("a")) & (F.col("node") < F.col("b"))).drop("o", "g", "a", "b")
@@ -313,6 +313,6 @@ class Engine:
         rows = self.catalog.log.where(at).join(F.broadcast(wanted), ["obj", "agg"]) if at is not None and self.catalog.parts else None
         if self.rows % self.width:
             cols = sorted({c for k in keys for c in k.columns})
-            tail = chunks.build_leaves(self.base.where(F.col("pos") >= self.full_chunks * self.width).select("pos", *cols), keys, self.width, self.exact, self.unit_scales)
+            tail = chunks.leaves_of(self.base.where(F.col("pos") >= self.full_chunks * self.width).select("pos", *cols), keys, self.width, self.exact, self.unit_scales)
             rows = tail if rows is None else rows.unionByName(tail.select(*rows.columns))
         return tree.merged(["obj", "agg"], rows)
