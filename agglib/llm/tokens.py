@@ -20,15 +20,12 @@ separate entries in the order of their text's hash, then text; extra columns are
 
 from __future__ import annotations
 
-import contextlib
 import json
 import os
 import struct
 import uuid
 import zlib
 from collections.abc import Iterator
-from itertools import chain, islice, pairwise
-from struct import pack
 
 import numpy as np
 import pyarrow as pa
@@ -37,20 +34,32 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import deal, open_filesystem, shared_dir
+from .sets import mix
 
 MAGIC = b"AGGSST01"
 FOOTER = struct.Struct("<QQQQQQ8s")
 #: Pieces whose ids a worker keeps at hand; beyond this it starts anew, which costs time alone.
-CACHE_PIECES = 800_000
-_workers: dict[str, tuple] = {}
+CACHE_PIECES = 2_000_000
+CHUNK = 1 << 21
+_workers: dict[str, Encoder] = {}
+
+_rng = np.random.default_rng(77)
+_BYTE = _rng.integers(1, 1 << 63, (2, 256), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_PLACE = _rng.integers(1, 1 << 63, (2, 4096), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_CUT = np.zeros(256, bool)
+_CUT[[32, 10]] = True
+#: Bytes of other white space, and first bytes of characters among which white space may be.
+_ODD = np.zeros(256, bool)
+_ODD[[9, 11, 12, 13, 28, 29, 30, 31, 0xC2, 0xE1, 0xE2, 0xE3]] = True
 
 
 class Encoder:
-    """Whole texts to ids with the tokenizers library, piece by piece.
+    """Whole texts to ids with the tokenizers library, each distinct piece once.
 
-    Byte-level BPE splits a text at least before each single space between two other characters that
-    are not white space, so such pieces have ids of their own; each distinct piece is encoded once.
-    Texts with white space before a space, or with the string of a special token, are encoded whole.
+    Byte-level BPE splits a text at least before each space or line end between two characters that are not
+    white space. Pieces begin there; a table by 64-bit hash, checked by another, holds their ids, so a batch is
+    looked up and joined in arrays. Texts with other white space, white space in a row or at an end, or the string of a
+    special token, are encoded whole, as are all texts with tokenizers of other kinds.
     """
 
     def __init__(self, path: str):
@@ -61,51 +70,163 @@ class Encoder:
         state = json.loads(self.tok.to_str())
         pre = state.get("pre_tokenizer") or {}
         self.added = [t["content"] for t in state.get("added_tokens", [])]
-        self.by_piece = pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and not state.get("normalizer") and not any(c.isspace() for t in self.added for c in t)
-        self.ids: dict[str, bytes] = {}
-        self.starts: np.ndarray | None = None
-
-    def _whole(self, piece: str) -> bool:
-        """Whether a text with this piece must be encoded whole."""
-        return not piece or piece[-1].isspace() or any(t in piece for t in self.added)
-
-    def _learn(self, pieces: list[str], at_once: int = 2000) -> None:
-        """Add the ids of pieces: many in one text, where an id whose token begins with a space begins a piece."""
-        if self.starts is None:
-            size = self.tok.get_vocab_size(with_added_tokens=True)
-            self.starts = np.array([(self.tok.id_to_token(i) or "").startswith("\u0120") for i in range(size)])
-        runs = [pieces[i : i + at_once] for i in range(0, len(pieces), at_once)]
-        for run, e in zip(runs, self.tok.encode_batch_fast([" " + " ".join(run) for run in runs], add_special_tokens=False), strict=True):
-            found = np.array(e.ids, "<u4")
+        self.by_piece = pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and not state.get("normalizer")
+        size = self.tok.get_vocab_size(with_added_tokens=True)
+        names = [self.tok.id_to_token(i) or "" for i in range(size)]
+        self.starts = np.array([n.startswith("\u0120") or n == "\u010a" for n in names])
+        self._reset()
+
+    def _reset(self) -> None:
+        self.slots = np.zeros(1 << 16, np.uint64)
+        self.entry = np.zeros(1 << 16, np.int32)
+        self.check, self.at, self.length = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int32)
+        self.keys = np.zeros(0, np.uint64)
+        self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
+
+    def _find(self, h: np.ndarray) -> np.ndarray:
+        """The entry of each hash, -1 for unknown ones."""
+        mask = np.uint64(len(self.slots) - 1)
+        slot, out, todo = (h & mask).astype(np.int64), np.full(len(h), -1, np.int64), np.arange(len(h))
+        while len(todo):
+            held = self.slots[slot[todo]]
+            hit = held == h[todo]
+            out[todo[hit]] = self.entry[slot[todo[hit]]]
+            todo = todo[~hit & (held != 0)]
+            slot[todo] = (slot[todo] + 1) & int(mask)
+        return out
+
+    def _place(self, h: np.ndarray, entries: np.ndarray) -> None:
+        mask = len(self.slots) - 1
+        slot, todo = (h & np.uint64(mask)).astype(np.int64), np.arange(len(h))
+        while len(todo):
+            free = self.slots[slot[todo]] == 0
+            self.slots[slot[todo[free]]] = h[todo[free]]
+            own = self.slots[slot[todo]] == h[todo]  # of several that want a slot, one has it
+            self.entry[slot[todo[own]]] = entries[todo[own]]
+            todo = todo[~own]
+            slot[todo] = (slot[todo] + 1) & mask
+
+    def _learn(self, h: np.ndarray, check: np.ndarray, pieces: list[str], at_once: int = 2000) -> None:
+        """Add distinct pieces; those that begin with a space or line end are encoded many in one text, where a token that begins so begins a piece."""
+        inner = [i for i, p in enumerate(pieces) if p[0] in " \n"]
+        runs = [inner[i : i + at_once] for i in range(0, len(inner), at_once)]
+        alone = [i for i, p in enumerate(pieces) if p[0] not in " \n"]
+        order, blocks, lengths = [], [], []
+        for run, e in zip(runs, self.tok.encode_batch_fast(["".join([pieces[i] for i in run]) for run in runs], add_special_tokens=False), strict=True):
+            found = np.array(e.ids, np.uint32)
             first = np.flatnonzero(self.starts[found])
             if len(first) == len(run):
-                data, cut = found.tobytes(), [*(4 * first).tolist(), 4 * len(found)]
-                self.ids.update(zip(run, [data[a:b] for a, b in pairwise(cut)], strict=True))
-            else:  # a vocabulary in which spaces do not tell
-                for p, one in zip(run, self.tok.encode_batch_fast([" " + p for p in run], add_special_tokens=False), strict=True):
-                    self.ids[p] = pack(f"<{len(one)}I", *one.ids)
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """The ids of each text as little-endian unsigned 32-bit integers."""
-        out: list[bytes | None] = [None] * len(texts)
-        if self.by_piece:
-            ids, split = self.ids, [t.split(" ") for t in texts]
-            new = set(chain.from_iterable(split)).difference(ids)
-            if len(ids) + len(new) > CACHE_PIECES:
-                for p in list(islice(ids, len(ids) // 2)):
-                    del ids[p]
-                new = set(chain.from_iterable(split)).difference(ids)
-            listed = [p for p in new if not self._whole(p)]
-            self._learn(listed)
-            heads = self.tok.encode_batch_fast([p[0] for p in split], add_special_tokens=False)
-            for i, (pieces, head) in enumerate(zip(split, heads, strict=True)):
-                if not self._whole(pieces[0]):
-                    with contextlib.suppress(KeyError):
-                        out[i] = pack(f"<{len(head)}I", *head.ids) + b"".join(map(ids.__getitem__, islice(pieces, 1, None)))
-        rest = [i for i, x in enumerate(out) if x is None]
-        for i, e in zip(rest, self.tok.encode_batch_fast([texts[i] for i in rest], add_special_tokens=False), strict=True):
-            out[i] = pack(f"<{len(e)}I", *e.ids)
-        return out  # type: ignore[return-value]
+                order += run
+                blocks.append(found)
+                lengths.append(np.diff(np.r_[first, len(found)]))
+            else:  # a vocabulary in which white space does not tell
+                alone += run
+        for e in self.tok.encode_batch_fast([pieces[i] for i in alone], add_special_tokens=False):
+            blocks.append(np.array(e.ids, np.uint32))
+            lengths.append(np.array([len(blocks[-1])]))
+        order += alone
+        h, check, new, length = h[order], check[order], np.concatenate(blocks), np.concatenate(lengths).astype(np.int32)
+        while self.used + len(new) > len(self.pool):
+            self.pool = np.concatenate([self.pool, np.zeros(len(self.pool), np.uint32)])
+        self.pool[self.used : self.used + len(new)] = new
+        n = len(self.keys)
+        self.keys, self.check = np.concatenate([self.keys, h]), np.concatenate([self.check, check])
+        self.at = np.concatenate([self.at, self.used + np.cumsum(length) - length])
+        self.length = np.concatenate([self.length, length])
+        self.used += len(new)
+        if 2 * len(self.keys) > len(self.slots):
+            size = len(self.slots)
+            while 2 * len(self.keys) > size:
+                size *= 4
+            self.slots, self.entry = np.zeros(size, np.uint64), np.zeros(size, np.int32)
+            self._place(self.keys, np.arange(len(self.keys)))
+        else:
+            self._place(h, np.arange(n, n + len(h)))
+
+    def encode(self, texts: pa.Array) -> Iterator[np.ndarray]:
+        """The ids of each text, in order; null texts are empty."""
+        texts = texts.cast(pa.large_string()) if not pa.types.is_large_string(texts.type) else texts
+        if texts.null_count:
+            texts = texts.fill_null("")
+        if not len(texts):
+            return
+        _, places, values = texts.buffers()
+        offsets = np.frombuffer(places, np.int64, count=len(texts) + 1, offset=8 * texts.offset)
+        data = np.frombuffer(values, np.uint8) if values is not None else np.zeros(0, np.uint8)
+        row = 0
+        while row < len(texts):
+            end = row + 1
+            while end < len(texts) and offsets[end + 1] - offsets[row] <= CHUNK:
+                end += 1
+            yield from self._run(texts[row:end], data[offsets[row] : offsets[end]], offsets[row : end + 1] - offsets[row])
+            row = end
+
+    def _whole_rows(self, data: np.ndarray, bounds: np.ndarray, cut: np.ndarray) -> np.ndarray:
+        """Which rows are to be encoded whole."""
+        rows = len(bounds) - 1
+        whole = np.zeros(rows, bool)
+        if not self.by_piece:
+            return ~whole
+        odd = np.flatnonzero(_ODD[data])
+        if len(odd):
+            b = np.concatenate([data, np.zeros(3, np.uint8)])
+            x, y, z = b[odd], b[odd + 1], b[odd + 2]
+            gap = (y == 0x80) & ((z <= 0x8A) | (z == 0xA8) | (z == 0xA9) | (z == 0xAF)) | (y == 0x81) & (z == 0x9F)
+            bad = (x < 0x80) | (x == 0xC2) & ((y == 0x85) | (y == 0xA0)) | (x == 0xE1) & (y == 0x9A) | (x == 0xE2) & gap | (x == 0xE3) & (y == 0x80) & (z == 0x80)
+            whole[np.searchsorted(bounds, odd[bad], side="right") - 1] = True
+        double = np.flatnonzero(cut[1:] & cut[:-1])
+        whole[np.searchsorted(bounds, double, side="right") - 1] = True
+        full = np.flatnonzero(np.diff(bounds) > 0)
+        whole[full] |= cut[bounds[full]] | cut[bounds[full + 1] - 1]
+        raw = data.tobytes() if self.added else b""
+        for token in self.added:
+            mark = token.encode()
+            at = raw.find(mark)
+            while at >= 0:
+                whole[np.searchsorted(bounds, at, side="right") - 1] = True
+                at = raw.find(mark, at + 1)
+        return whole
+
+    def _run(self, texts: pa.Array, data: np.ndarray, bounds: np.ndarray) -> Iterator[np.ndarray]:
+        rows = len(bounds) - 1
+        cut = _CUT[data]
+        whole = self._whole_rows(data, bounds, cut)
+        begin = cut.copy()
+        begin[bounds[:-1][np.diff(bounds) > 0]] = True
+        first = np.flatnonzero(begin)
+        ids, upto = np.zeros(0, np.uint32), np.zeros(rows + 1, np.int64)
+        if len(first) and not whole.all():
+            size = np.diff(np.r_[first, len(data)])
+            place = np.arange(len(data)) - np.repeat(first, size)
+            far = (place >> 12).astype(np.uint64) if len(data) > 4096 and size.max() > 4096 else np.uint64(0)
+            place &= 4095
+            h, check = (mix(np.add.reduceat(_BYTE[i][data] * (_PLACE[i][place] + far), first)) for i in (0, 1))
+            h[h == 0] = 1
+            row_of = np.searchsorted(bounds, first, side="right") - 1
+            use = ~whole[row_of]
+            if not use.all():
+                h, check, first, size, row_of = h[use], check[use], first[use], size[use], row_of[use]
+            if len(self.keys) > CACHE_PIECES:
+                self._reset()
+            entry = self._find(h)
+            unknown = np.flatnonzero(entry < 0)
+            if len(unknown):
+                _, one = np.unique(h[unknown], return_index=True)
+                one = unknown[one]
+                raw = data.tobytes()
+                self._learn(h[one], check[one], [raw[a : a + n].decode("utf-8") for a, n in zip(first[one].tolist(), size[one].tolist(), strict=True)])
+                entry[unknown] = self._find(h[unknown])
+            other = self.check[entry] != check  # another piece with the same hash
+            if other.any():
+                whole[np.unique(row_of[other])] = True
+            length = self.length[entry].astype(np.int64)
+            ends = np.cumsum(length)
+            ids = self.pool[np.arange(ends[-1] if len(ends) else 0) + np.repeat(self.at[entry] - (ends - length), length)]
+            upto = np.r_[0, ends][np.searchsorted(row_of, np.arange(rows + 1))]
+        plain = np.flatnonzero(whole).tolist()
+        rest = dict(zip(plain, self.tok.encode_batch_fast([texts[i].as_py() for i in plain], add_special_tokens=False), strict=True)) if plain else {}
+        for i in range(rows):
+            yield np.array(rest[i].ids, np.uint32) if i in rest else ids[upto[i] : upto[i + 1]]
 
 
 def encoder(path: str) -> Encoder:
@@ -253,32 +374,18 @@ class ShardReader:
         return found
 
 
-def _write(folder: str, tokenizer: str, end_id: int, batch_chars: int):
+def _write(folder: str, tokenizer: str, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, base = open_filesystem(folder)
         path, w, e = None, None, encoder(tokenizer)
-        end = np.array([end_id], "<u4")
-        held: list[tuple] = []
-
-        def flush() -> None:
-            for (doc_id, _), ids in zip(held, e.encode([t for _, t in held]), strict=True):
-                w.add(key_bytes(doc_id), np.concatenate([np.frombuffer(ids, "<u4"), end]))
-            held.clear()
-
+        end = np.array([end_id], np.uint32)
         for batch in batches:
-            n = 0
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), e.encode(batch.column(1)), strict=True):
                 if w is None:
                     fs.create_dir(base, recursive=True)
                     path = f"{base}/shard-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.sst"
                     w = ShardWriter(fs.open_output_stream(path, compression=None))
-                held.append((doc_id, text.as_py() or ""))
-                n += len(held[-1][1])
-                if n > batch_chars:
-                    flush()
-                    n = 0
-            if w is not None:
-                flush()
+                w.add(key_bytes(doc_id), np.concatenate([ids, end]))
         if w is not None:
             w.close()
             yield pa.RecordBatch.from_pydict({"shard": pa.array([TaskContext.get().partitionId()], pa.int32()), "path": [path], "n_docs": [len(w.keys)], "n_ids": [w.n_ids]})
@@ -286,7 +393,7 @@ def _write(folder: str, tokenizer: str, end_id: int, batch_chars: int):
     return run
 
 
-def write_shards(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0, shard_docs: int = 8192, batch_chars: int = 4 << 20) -> list[tuple]:
+def write_shards(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0, shard_docs: int = 8192) -> list[tuple]:
     """Encode and write all documents in key order; (path, ids before the shard, documents, ids) of each shard in order.
 
     Shards are ranges of (identifier, text hash), so a repeated identifier may span shards.
@@ -296,7 +403,7 @@ def write_shards(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_c
     order = [F.col("doc_id").asc_nulls_last(), F.xxhash64("text").asc()]
     n = max(1, -(-x.count() // shard_docs))
     ranged = x.repartitionByRange(n, *order).sortWithinPartitions(*order, F.col("text").asc_nulls_first())
-    written = sorted((r.shard, r.path, r.n_docs, r.n_ids) for r in ranged.mapInArrow(_write(folder, tokenizer, end_id, batch_chars), "shard int, path string, n_docs long, n_ids long").collect())
+    written = sorted((r.shard, r.path, r.n_docs, r.n_ids) for r in ranged.mapInArrow(_write(folder, tokenizer, end_id), "shard int, path string, n_docs long, n_ids long").collect())
     out, before = [], 0
     for _, path, n_docs, n_ids in written:
         out.append((path, before, n_docs, n_ids))
