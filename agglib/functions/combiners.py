@@ -41,6 +41,13 @@ def names() -> list[str]:
     return list(_COMBINERS)
 
 
+def register(combiner: Combiner) -> None:
+    """Add a combiner. It must be commutative and associative, with `merge` for partial results where `agg` does not merge them."""
+    if combiner.name in _COMBINERS:
+        raise ValueError(f"combiner {combiner.name} exists")
+    _COMBINERS[combiner.name] = combiner
+
+
 def signed_log_product(x: Column) -> dict[str, Column]:
     """A product that does not overflow: sum of ln|x|, number of negatives, number of zeros."""
     x = x.cast("double")

@@ -50,3 +50,12 @@ KINDS: dict[str, AggKind] = {
 }
 
 UNIVARIATE = tuple(k for k, v in KINDS.items() if not v.bivariate)
+
+
+def register(name: str, kind: AggKind) -> None:
+    """Add a basic aggregate, of a registered transform and a sum, for recipes of one's own."""
+    if name in KINDS:
+        raise ValueError(f"aggregate {name} exists")
+    if kind.combiner not in ("sum", "min", "max"):
+        raise ValueError("the library keeps sums, minima and maxima")
+    KINDS[name] = kind

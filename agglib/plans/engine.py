@@ -185,21 +185,37 @@ class Engine:
         """Charge a plan with the chunks it must add, in order; coverage changes at once, data with `fill`."""
         self.clock += 1
         if mode == "scan" or p.path == "scan":
-            return self._scan_plan(p)
+            scanned = self._scan_plan(p)
+            if self.options.learn_on_scan and p.keys and mode in ("online", "speculative"):
+                inside = planner.split_range(p.query.lo, p.query.hi, self.width, self.rows)
+                scanned.filled = self._claim(list(p.keys.values()), inside.first, inside.last)
+            return scanned
         keys = planner.widen(p.keys) if mode == "speculative" else list(p.keys.values())
         for k in keys:
             self.catalog.used[k] = self.clock
-        gaps = {k: self.catalog.missing(k, p.split.first, p.split.last) for k in keys}
+        gaps = any(self.catalog.missing(k, p.split.first, p.split.last) for k in p.keys.values())
         if mode == "offline":
-            return self._scan_plan(p) if any(gaps[k] for k in p.keys.values()) else p
-        p.filled = {k: g for k, g in gaps.items() if g}
-        if mode == "speculative" and not any(gaps[k] for k in p.keys.values()):
-            p.filled = {}  # nothing is scanned, so nothing rides along
-        for k, g in p.filled.items():
-            for a, b in g:
-                self.catalog.covered(k).add(a, b)
+            return self._scan_plan(p) if gaps else p
+        first, last = p.split.first, p.split.last
+        if self.options.fill_edges:
+            first, last = p.query.lo // self.width, min(self.full_chunks, -(-min(p.query.hi, self.rows) // self.width))
+            gaps = any(self.catalog.missing(k, first, last) for k in p.keys.values())
+        if mode == "online" or gaps:  # where nothing is scanned, nothing rides along
+            p.filled = self._claim(keys, first, last)
         return p
 
+    def _claim(self, keys: Sequence[AggKey], first: int, last: int) -> dict[AggKey, list[tuple[int, int]]]:
+        """The chunks of [first, last) that keys lack, marked as covered."""
+        out = {}
+        for k in keys:
+            unit = 1 << self.catalog.lowest.get(k, 0)
+            gaps = [g for g in self.catalog.missing(k, -(-first // unit) * unit, last // unit * unit)]
+            if gaps:
+                out[k] = gaps
+                for a, b in gaps:
+                    self.catalog.covered(k).add(a, b)
+        return out
+
     def _fill_plans(self, plans: Sequence[Plan]) -> None:
         missing: dict[AggKey, IntervalSet] = {}
         for p in plans:

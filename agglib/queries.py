@@ -602,6 +602,121 @@ def stream_append_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _orders_answers(e)
 
 
+# Scaling, sweeps and pressure, as counts of what planning reads
+
+
+def _complete(e: Engine, keys: Sequence[AggKey]) -> Engine:
+    for k in keys:
+        e.catalog.covered(k).add(0, e.full_chunks)
+    return e
+
+
+def _counts(e: Engine, kind: str, cols: Sequence[str], n: int, mode: str) -> tuple[int, int]:
+    if mode == "offline":
+        _complete(e, e.keys_of(workloads.STATS, cols, [(c, cols[(i + 1) % len(cols)]) for i, c in enumerate(cols)]))
+    a = metrics.access_of(e, workloads.make(kind, e.rows, cols, n), mode)
+    return sum(a.rows), sum(a.nodes)
+
+
+def _sized(e: Engine, rows: int, cols: Sequence[str] | None = None, width: int = 32) -> Engine:
+    """The same engine as if it had so many rows and such columns: for planning only."""
+    specs = [ColumnSpec(c) for c in cols] if cols else list(e.specs.values())
+    return Engine(e.base, rows, specs, set(), Options(width=width))
+
+
+def scaling_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base values read by 400 queries of each workload as rows grow."""
+    e = engine(spark, sf_dir, "lineitem")
+    rows = [(kind, m, mode, *_counts(_sized(e, e.rows * m), kind, LINE, 400, mode)) for kind in ("U", "Z", "U+", "Z+") for m in (1, 2, 5, 10) for mode in ("scan", "online", "offline")]
+    return spark.createDataFrame(rows, "kind string, times long, mode string, base_rows long, nodes long")
+
+
+def scaling_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base values read online by 400 queries as columns double: less than double for uniform, hardly more for Zipf columns."""
+    e = engine(spark, sf_dir, "embeddings", width=8)
+    rows = []
+    for kind in ("U", "Z", "U+", "Z+"):
+        for c in (16, 32, 64, 128, 256):
+            cols = [f"c{i:03d}" for i in range(c)]
+            rows.append((kind, c, *_counts(_sized(e, 20_000, cols), kind, cols, 400, "online")))
+    return spark.createDataFrame(rows, "kind string, columns long, base_rows long, nodes long")
+
+
+def chunk_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What a full library reads at each chunk width, and the cost of both in cache lines."""
+    e, rows = engine(spark, sf_dir, "lineitem"), []
+    for width in (8, 16, 32, 64, 128, 256, 512, 1024, 2048, 4096, 8192):
+        base, nodes = _counts(_sized(e, e.rows, None, width), "U", LINE, 200, "offline")
+        rows.append((width, base, nodes, nodes + base * 8 / 64))
+    return spark.createDataFrame(rows, "width long, base_rows long, nodes long, lines double")
+
+
+def depth_and_choice_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fixed against adaptive depth, always synthesising against choosing: base values and nodes of a full library with small chunks."""
+    e, rows = engine(spark, sf_dir, "lineitem"), []
+    for adaptive in (False, True):
+        for allow_scan in (False, True):
+            x = Engine(e.base, e.rows, list(e.specs.values()), set(), Options(width=8, adaptive=adaptive, allow_scan=allow_scan))
+            base, nodes = _counts(x, "U+", LINE, 400, "offline")
+            rows.append((adaptive, allow_scan, base, nodes, nodes + base * 8 / 64))
+    return spark.createDataFrame(rows, "adaptive boolean, allow_scan boolean, base_rows long, nodes long, lines double")
+
+
+def footprint_measured(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of the trees that 100 queries of U leave behind."""
+    e = engine(spark, sf_dir, "lineitem", adaptive=False)
+    e.query_batch(workloads.make("U", e.rows, LINE, _N), "online").write.format("noop").mode("overwrite").save()
+    rows = [(f"{k.obj}/{k.agg}", e.catalog.covered(k).size(), memory.tree_bytes(e, k)) for k in e.catalog.keys()]
+    return spark.createDataFrame(rows, "key string, chunks long, bytes long")
+
+
+def bivariate_feasibility(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(c, s, float(cost.library_bytes(c * (c - 1) / 2, 8, 40_000_000, 8, s, 1))) for c in (10, 100, 400, 3200) for s in (256, 65536)]
+    return spark.createDataFrame(rows, "columns long, chunk_bytes long, bytes double").withColumn("bytes", sig("bytes"))
+
+
+def pressure_run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Online queries under a budget just over the base: phase, layer and base values read for each fifty queries."""
+    e = engine(spark, sf_dir, "lineitem")
+    policy = memory.Policy(e, budget=int(e.rows * len(LINE) * 8 * 1.02), page_bytes=1024)
+    rows, qs = [], workloads.make("U", e.rows, LINE, 300)
+    for b in range(0, len(qs), 50):
+        read = 0
+        for q in qs[b : b + 50]:
+            p = e._settle(e.plan(q), "online")
+            read += p.base_rows(e.width)
+            while policy.used() > policy.budget and policy.phase == 1:
+                memory_step(policy)
+        rows.append((b // 50, policy.phase, max([e.catalog.lowest.get(k, 0) for k in e.catalog.keys()], default=0), read))
+    return spark.createDataFrame(rows, "block long, phase long, layers_gone long, base_rows long")
+
+
+def memory_step(policy: memory.Policy) -> None:
+    """One decision of the policy without moving data: for runs that count only."""
+    e = policy.engine
+    if policy.chunk_bytes() * 2 > policy.page_bytes:
+        policy._to(2)
+        return
+    keys = e.catalog.keys()
+    key = keys[policy.turn % len(keys)]
+    level = e.catalog.lowest.get(key, 0) + 1
+    e.catalog.lowest[key] = level
+    e.catalog.coverage[key] = e.catalog.covered(key).aligned(1 << level)
+    policy.turn += 1
+
+
+def edits_between_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Queries, changes, queries, deletions, queries: the answers after each step."""
+    e = engine(spark, sf_dir, "orders", allow_scan=False, adaptive=False)
+    out = None
+    for step, edit in enumerate((None, lambda: maintain.update(e, _changed(e)), lambda: maintain.delete(e, e.base.where("pos % 37 = 5 AND pos < 14000").select("pos")))):
+        if edit:
+            edit()
+        one = materialise(rounded(e.query_batch(_aligned(e.rows))).withColumn("step", F.lit(step).cast("long")), "step")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 # Baselines
 
 
@@ -643,7 +758,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "mode_speculative": _workload("U", "speculative"),
     "mode_mixed": _workload("U", "mixed"),
     "mode_scan": _workload("U", "scan"),
-    **{f.__name__: f for f in (workload_embeddings, online_access_counts, repetition_measure, result_cache_hits, motivation_access, access_by_mode, routed_statistics, sql_front, phase1_after_shrink, phase2_pages, phase3_after_reload, pressure_events, append_rows_answers, add_column_answers, update_answers, delete_answers, late_edit_batch, invalid_counts, ml_slr_pairs, ml_slr_lineitem, ml_gnb_params, ml_gnb_params_labels, ml_gnb_predict, ml_cf_topk, ml_cf_predict, granularity_rollup, granularity_cube, grouped_dimension, moving_chunks, window_leaves, as_of_positions, stream_append_answers, baseline_scan, baseline_sql)},
+    **{f.__name__: f for f in (workload_embeddings, online_access_counts, repetition_measure, result_cache_hits, motivation_access, access_by_mode, scaling_rows, scaling_columns, chunk_sweep, depth_and_choice_ablation, footprint_measured, bivariate_feasibility, pressure_run, edits_between_queries, routed_statistics, sql_front, phase1_after_shrink, phase2_pages, phase3_after_reload, pressure_events, append_rows_answers, add_column_answers, update_answers, delete_answers, late_edit_batch, invalid_counts, ml_slr_pairs, ml_slr_lineitem, ml_gnb_params, ml_gnb_params_labels, ml_gnb_predict, ml_cf_topk, ml_cf_predict, granularity_rollup, granularity_cube, grouped_dimension, moving_chunks, window_leaves, as_of_positions, stream_append_answers, baseline_scan, baseline_sql)},
     "baseline_array": _array("one_pass"),
     "baseline_array_two_pass": _array("two_pass"),
 }
@@ -676,6 +791,17 @@ def _access_sql() -> str:
         SELECT query_id::BIGINT AS query_id, sum(own)::BIGINT AS filled_chunks FROM f GROUP BY query_id"""
 
 
+def _footprint_sql() -> str:
+    """Distinct chunks that the queries of U need of each key, and the nodes above them."""
+    keys = []
+    for q in workloads.make("U", ROWS["lineitem"], LINE, _N):
+        keys += [f"('{k.obj}/{k.agg}', {q.lo}, {q.hi})" for k in recipes.lookup(q.stat).keys(q.cols).values()]
+    return f"""
+        WITH k(key, lo, hi) AS (VALUES {', '.join(keys)}),
+        c AS (SELECT DISTINCT key, unnest(range(((lo + 31) // 32)::BIGINT, (hi // 32)::BIGINT)) AS chunk FROM k)
+        SELECT key, count(*)::BIGINT AS chunks, (8 * (2 * count(*) - 1))::BIGINT AS bytes FROM c GROUP BY key"""
+
+
 def _repetition_sql() -> str:
     rows = []
     for kind in ("U", "Z", "U+", "Z+"):
@@ -766,6 +892,9 @@ ORACLE_SQL: dict[str, str] = {
     "online_access_counts": _access_sql(),
     "repetition_measure": _repetition_sql(),
     "result_cache_hits": _cache_sql(),
+    "footprint_measured": _footprint_sql(),
+    "bivariate_feasibility": f"SELECT c::BIGINT AS columns, s::BIGINT AS chunk_bytes, {_SIG.format('c::DOUBLE * (c - 1) / 2 * 8 * (2 * 40000000 * 8 / s::DOUBLE - 1)')} AS bytes FROM (VALUES (10), (100), (400), (3200)) t(c), (VALUES (256), (65536)) u(s)",
+    "edits_between_queries": f"SELECT *, 0::BIGINT AS step FROM ({range_sql('orders', _aligned(ROWS['orders']))}) UNION ALL SELECT *, 1::BIGINT FROM ({range_sql('orders', _aligned(ROWS['orders']), _UPDATED)}) UNION ALL SELECT *, 2::BIGINT FROM ({range_sql('orders', _aligned(ROWS['orders']), _DELETED.format(_UPDATED))})",
     "motivation_access": range_sql("lineitem", workloads.motivation(ROWS["lineitem"], "l_quantity", "l_extendedprice")),
     "routed_statistics": f"""
         WITH b AS ({_ORDERED['orders']}), q(i, lo, hi) AS (VALUES {', '.join(f'({i}, {a}, {b})' for i, (a, b) in enumerate(ranges(ROWS['orders'], 8)))}),

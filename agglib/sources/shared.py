@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -15,6 +17,7 @@ def shared_dir(spark: SparkSession, purpose: str) -> str:
     if not base:
         base = tempfile.mkdtemp(prefix="agglib-shared-")
         sc.setCheckpointDir(base)
+        atexit.register(shutil.rmtree, base, True)
     return f"{base.rstrip('/')}/{purpose}-{uuid.uuid4().hex}"
 
 

@@ -114,6 +114,40 @@ def test_speculation_serves_a_later_statistic(spark):
     assert later.filled_chunks == 0 and later.base_rows == 0 and later.value is not None
 
 
+def test_scans_and_edges_may_leave_chunks(spark):
+    plain, learn = (Engine(*_parts(spark), Options(width=32, learn_on_scan=x)) for x in (False, True))
+    short = Query(("o_totalprice",), 40, 170, "mean")
+    for e, kept in ((plain, 0), (learn, 3)):
+        got = e.query(short)
+        assert got.path == "scan" and got.base_rows == 130 and got.filled_chunks == kept
+        assert got.value == pytest.approx(plain.query(short, "scan").value)
+    assert learn.catalog.covered(AggKey("o_totalprice", "p1")).parts == [(2, 5)]
+    edges = Engine(*_parts(spark), Options(width=32, fill_edges=True))
+    q = Query(("o_totalprice",), 70, 1300, "mean")
+    got = edges.query(q)
+    assert got.filled_chunks == 39 and got.base_rows == 39 * 32 and got.value == pytest.approx(plain.query(q, "scan").value)
+    assert edges.query(Query(("o_totalprice",), 64, 1312, "mean")).filled_chunks == 0
+
+
+def _parts(spark):
+    e = Q.engine(spark, SF_SMALL, "orders")
+    return e.base, e.rows, list(e.specs.values()), e.nulls
+
+
+def test_user_aggregates(spark):
+    from agglib.functions import combiners, keys, recipes, transforms
+
+    transforms.register("root", 1, lambda x, exact: F.sqrt(F.abs(x.cast("double"))))
+    keys.register("roots", keys.AggKind("root", "sum", (0, 0), exact=False))
+    recipes.register("mean_root", 1, ("rootsx",), lambda o, v: o.div(v["rootsx"], v["n"]))
+    e = toy(spark, [float(i) for i in range(30)])
+    assert e.query(Query(("c0",), 3, 29, "mean_root")).value == pytest.approx(np.sqrt(np.arange(3, 29)).mean())
+    combiners.register(combiners.Combiner("any", F.max, 0.0))
+    assert combiners.get("any").inverse is None
+    with pytest.raises(ValueError):
+        keys.register("bad", keys.AggKind("x", "product", (1, 0)))
+
+
 def test_hourly_example_reads_no_base_rows_again(spark):
     e = Q._hourly_engine(spark, SF)
     assert e.rows == 720 and e.full_chunks == 60

@@ -28,7 +28,7 @@ def test_entry_has_rows_and_a_stable_schema(spark):
 
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries()) and set(Q.ORACLE_SQL) <= set(Q.QUERIES)
-    assert set(Q.QUERIES) - set(Q.ORACLE_SQL) == {"access_by_mode"}
+    assert set(Q.QUERIES) - set(Q.ORACLE_SQL) == {"access_by_mode", "scaling_rows", "scaling_columns", "chunk_sweep", "depth_and_choice_ablation", "pressure_run"}
 
 
 @pytest.mark.parametrize("name", ["stat_corr", "stat_pairs_with_nulls", "leaf_sums_lineitem", "tree_nodes_orders", "cover_nodes_small", "cost_eqs", "hourly_biweekly_var", "workload_Zplus_answers", "online_access_counts", "update_answers", "delete_answers", "ml_gnb_params", "moving_chunks", "as_of_positions"])
