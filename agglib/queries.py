@@ -439,7 +439,7 @@ def pressure_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     for budget in (int(base * 1.1), int(base * 1.005), int(base * 0.3), 200, 0):
         policy.budget = budget
         policy.step()
-    return policy.events().where("event = 'enter'").groupBy("phase").agg(F.count("*").alias("entered"))
+    return policy.events().where("event = 'enter'").groupBy(F.col("phase").cast("long").alias("phase")).agg(F.count("*").alias("entered"))
 
 
 # Maintenance
