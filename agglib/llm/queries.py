@@ -67,7 +67,29 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 #: Base32 of a 40-digit hex string: eight digits of five bits from each five bytes.
 _BASE32 = "list_aggregate(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', 1 + ((('0x' || substr({hex}, 10 * (i // 8) + 1, 10))::BIGINT >> (35 - 5 * (i % 8))) & 31)::BIGINT, 1)), 'string_agg', '')"
 
+def _tokens_sql(text: str) -> str:
+    plain = f"trim(regexp_replace(lower(coalesce({text}, '')), '[\\x09-\\x0D]', ' ', 'g'))"
+    return f"CASE WHEN {plain} = '' THEN [] ELSE string_split_regex({plain}, ' +') END"
+
+
+def _seeds_sql(source: str, keys: str) -> str:
+    """The seeds of both masks at each place, as the tokens themselves."""
+    one = lambda m: "concat_ws(' ', " + ", ".join(f"w[i + {p + 1}]" for p in decontam.MASKS[m]) + ")"
+    return " UNION ALL ".join(f"SELECT {keys}, i AS pos, '{m}:' || {one(m)} AS seed FROM (SELECT *, unnest(range(0, len(w) - {decontam.SPAN - 1})) AS i FROM {source} WHERE len(w) >= {decontam.SPAN})" for m in range(len(decontam.MASKS)))
+
+
 ORACLE_SQL: dict[str, str] = {
+    "op2_decontaminate": f"""
+        WITH d AS (SELECT doc_id, {_tokens_sql('text')} AS w FROM documents),
+        b AS (SELECT w, count(*) AS copies, row_number() OVER () AS item FROM (SELECT {_tokens_sql('text')} AS w FROM benchmark) WHERE len(w) >= {decontam.SPAN} GROUP BY w),
+        ds AS ({_seeds_sql('d', 'doc_id')}), bs AS ({_seeds_sql('b', 'item')}),
+        h AS (SELECT DISTINCT doc_id, item, ds.pos - bs.pos AS off FROM ds JOIN bs ON ds.seed = bs.seed),
+        a AS (SELECT h.doc_id, h.item, b.copies, d.w AS own, b.w AS it, off, greatest(0, -off) AS st, least(len(b.w) - greatest(0, -off), len(d.w) - greatest(0, off)) AS n, least(13, len(b.w)) AS wide FROM h JOIN d ON h.doc_id = d.doc_id JOIN b ON h.item = b.item),
+        s AS (SELECT *, list_transform(range(0, n), lambda k: CASE WHEN own[greatest(0, off) + k + 1] = it[st + k + 1] THEN 1 ELSE 0 END) AS same FROM a),
+        g AS (SELECT doc_id, item, copies, CASE WHEN n < wide THEN 0 ELSE list_max(list_transform(range(1, n - wide + 2), lambda i: list_sum(list_slice(same, i, i + wide - 1)))) END / wide::DOUBLE AS agreement FROM s),
+        f AS (SELECT doc_id, sum(copies) AS n_items, max(agreement) AS agreement FROM (SELECT doc_id, item, any_value(copies) AS copies, max(agreement) AS agreement FROM g WHERE agreement >= 0.8 GROUP BY doc_id, item) GROUP BY doc_id)
+        SELECT documents.doc_id, f.doc_id IS NOT NULL AS contaminated, coalesce(n_items, 0)::BIGINT AS n_items, coalesce(agreement, 0)::DOUBLE AS agreement
+        FROM documents LEFT JOIN f ON documents.doc_id = f.doc_id""",
     "op4_near_dedup": r"""
         WITH RECURSIVE w AS (
             SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
