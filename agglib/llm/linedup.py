@@ -32,8 +32,8 @@ from .kneser import _blobs, _by_part, unpack
 MAX_EDITS = 2
 SHORTEST = 10
 #: Rows of the segment index that one task merges, and pairs that it lays side by side at once.
-PART_ROWS = 1_000_000
-SIDE_BY_SIDE = 1_000_000
+PART_ROWS = 500_000
+SIDE_BY_SIDE = 500_000
 _WHITE = " \t\x0b\x0c\r"
 _PROFILE = np.random.default_rng(5).integers(0, 16, 4096, dtype=np.uint64)
 
