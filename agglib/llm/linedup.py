@@ -67,14 +67,21 @@ def probes(length: int) -> list[tuple[int, int, int, int]]:
     return out
 
 
-def _profiles(lines: list[str]) -> np.ndarray:
+def _profiles(lines: list[str], at_once: int = 1 << 19) -> np.ndarray:
     """For each line the counts, modulo 16, of its characters in 16 classes, as half-bytes: one edit changes two by one at most."""
-    codes = np.frombuffer("".join(lines).encode("utf-32-le", "surrogatepass"), "<u4")
-    ends = np.cumsum([len(x) for x in lines])
-    kind = _PROFILE[codes & 4095].astype(np.int64)
-    rows = np.repeat(np.arange(len(lines)), np.diff(np.r_[0, ends]))
-    out = (np.bincount(rows * 16 + kind, minlength=16 * len(lines)).reshape(-1, 16) & 15).astype(np.uint64)
-    return (out << (np.uint64(4) * np.arange(16, dtype=np.uint64))).sum(axis=1, dtype=np.uint64)
+    out, first = [], 0
+    while first < len(lines):
+        last, chars = first + 1, len(lines[first])
+        while last < len(lines) and chars + len(lines[last]) <= at_once:
+            chars += len(lines[last])
+            last += 1
+        some = lines[first:last]
+        kind = _PROFILE[np.frombuffer("".join(some).encode("utf-32-le", "surrogatepass"), "<u4") & 4095].astype(np.int64)
+        rows = np.repeat(np.arange(len(some)), [len(x) for x in some])
+        counts = (np.bincount(rows * 16 + kind, minlength=16 * len(some)).reshape(-1, 16) & 15).astype(np.uint64)
+        out.append((counts << (np.uint64(4) * np.arange(16, dtype=np.uint64))).sum(axis=1, dtype=np.uint64))
+        first = last
+    return np.concatenate(out)
 
 
 def _apart(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -132,7 +139,7 @@ def _signatures(bits: int):
                     keys += [h64(line[p : p + size].encode("utf-8", "surrogatepass"), n * 8 + i) & ~1 for i, (p, size) in enumerate(own)]
                     keys += [h64(line[p : p + size].encode("utf-8", "surrogatepass"), m * 8 + i) | 1 for m, i, p, size in asked]
                     owner += [at] * (len(own) + len(asked))
-                if len(keys) > 600_000:
+                if len(keys) > 300_000:
                     yield from out()
         if keys:
             yield from out()
