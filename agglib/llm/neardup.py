@@ -31,7 +31,7 @@ from .common import materialise
 from .graph import components
 from .sets import mix, shingle_sets, word_hashes
 
-BANDS, ROWS = 30, 6
+BANDS, ROWS = 36, 5
 M = BANDS * ROWS
 BASE, LIMIT, RATE = 1.001, (1 << 16) - 1, 20.0
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
@@ -182,11 +182,12 @@ def _links(size: int, percent: int, margin: float):
     return run
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 85, margin: float = 0.14, block_docs: int = 256, block_bytes: int = 4 << 20) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 85, margin: float = 0.16, block_docs: int = 256, block_bytes: int = 4 << 20) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row.
 
-    Documents are linked if 100 * |intersection| >= percent * |union| of their shingle sets. At 85
-    percent a link is missed with probability under 1e-6 by the bands and the margin of the estimate.
+    Documents are linked if 100 * |intersection| >= percent * |union| of their shingle sets. From 80
+    percent on the bands miss a link with probability under 1e-6, and the margin is five deviations of
+    the estimate. The default is the contract of op4; `keep_one` and the pipeline take 80.
     """
     small = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     sketched = materialise(small.mapInArrow(lambda it: _sketch_rows(it, size), "doc_id long, n_shingles long, fp binary, bytes long, registers binary"), "sketches")
@@ -219,9 +220,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
 
 
-def keep_one(docs: DataFrame, **options) -> DataFrame:
+def keep_one(docs: DataFrame, percent: int = 80, **options) -> DataFrame:
     """docs without near duplicates: the row of the smallest doc_id of each group, once. Columns stay as they are."""
-    found = materialise(near_duplicates(docs, **options).select(F.col("doc_id").alias("__d"), F.col("kept").alias("__k")), "kept")
+    found = materialise(near_duplicates(docs, percent=percent, **options).select(F.col("doc_id").alias("__d"), F.col("kept").alias("__k")), "kept")
     repeated = not found.groupBy("__d").count().where("count > 1").isEmpty()
     kept = found.where("__k").select("__d").distinct()
     # The kept identifiers grow with the documents: a shuffle at every size.

@@ -84,6 +84,22 @@ def test_keep_one_keeps_columns_and_one_row(docs):
     assert len(ids) == len(set(ids)) and 200 in ids and 201 in ids and 205 in ids and 204 not in ids
 
 
+def test_the_pipeline_links_from_eighty_percent(spark):
+    import corpus_pipeline
+
+    rng = random.Random(11)
+    rows = []
+    for i in range(0, 80, 2):  # one word of 60 replaced: 51 of 61 shingles agree
+        words = prose(rng, 60, 10**6).split()
+        rows += [(i, " ".join(words), "aa", "s", 1), (i + 1, " ".join([*words[:30], "other", *words[31:]]), "aa", "s", 1)]
+    a, b = shingles(rows[0][1]), shingles(rows[1][1])
+    assert 80 * len(a | b) <= 100 * len(a & b) < 85 * len(a | b)
+    df = spark.createDataFrame(rows, DOC)
+    assert sorted(r.doc_id for r in corpus_pipeline.near_dedup(spark, df, "").collect()) == list(range(0, 80, 2))
+    assert (1 - 0.8**neardup.ROWS) ** neardup.BANDS < 1e-6
+    assert neardup.near_duplicates(df, percent=85).where("kept").count() == 80
+
+
 def test_near_duplicates_of_nothing(empty):
     assert neardup.near_duplicates(empty).count() == 0
     assert neardup.keep_one(empty).count() == 0
