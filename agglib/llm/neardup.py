@@ -12,9 +12,12 @@ threshold are verified on their full shingle sets, and only links that connect s
 the item; components of the links. No pair is emitted before it is verified, and a family of any
 size is spread over many items.
 
-Defined results: null and blank texts have no shingles and are linked with nothing; a null doc_id
-never names a component unless its whole group has none; repeated rows are linked; ties of equal
-sets go to the smallest doc_id. Extra columns are ignored. Empty tables give empty results.
+Defined results: null and blank texts have no shingles and are linked with nothing, so all their rows
+are kept; a null doc_id never names a component unless its whole group has none. Groups are made of
+shingle sets, not of identifiers: rows with null ids are linked like others, and rows that repeat a
+doc_id with other texts are judged apart. Of each group the row of the smallest doc_id is kept, null
+last; ties go to the smallest hash of identifier and text, and rows equal in both are one to
+`keep_one`. Extra columns are ignored. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -24,10 +27,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import WORD, fresh_names, materialise
 from .graph import components
 from .sets import mix, shingle_sets, word_hashes
 
@@ -86,13 +89,13 @@ def likely(more: np.ndarray, fewer: np.ndarray, n_a: np.ndarray, n_b: np.ndarray
 
 def _sketch_rows(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        ids, texts = batch.column(0), batch.column(1)
+        ids, texts, keys = batch.columns
         for a, b, hashes, counts in word_hashes(texts):
             sets = shingle_sets(hashes, counts, size)
             prints = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
             registers = [r.tobytes() for r in sketch(sets)]
             chars = [len(s) * 8 for s in sets]
-            yield pa.RecordBatch.from_pydict({"doc_id": ids[a:b], "n_shingles": pa.array([len(s) for s in sets], pa.int64()), "fp": pa.array(prints, pa.binary()), "bytes": pa.array(chars, pa.int64()), "registers": pa.array(registers, pa.binary())})
+            yield pa.RecordBatch.from_pydict({"doc_id": ids[a:b], "key": keys[a:b], "n_shingles": pa.array([len(s) for s in sets], pa.int64()), "fp": pa.array(prints, pa.binary()), "bytes": pa.array(chars, pa.int64()), "registers": pa.array(registers, pa.binary())})
 
 
 def _band_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -124,7 +127,7 @@ def linked_pairs(rows_a: list, rows_b: list | None, size: int, percent: int, mar
         found, seen = [], set()
         for a, b, hashes, counts in word_hashes(pa.array([r[3] for r in rows], pa.string())):
             for r, s in zip(rows[a:b], shingle_sets(hashes, counts, size), strict=True):
-                # the text must be the one that was sketched: an identifier may be repeated
+                # the text must be the one that was sketched: keys are hashes
                 if r[0] not in seen and len(s) and hashlib.blake2b(s.tobytes(), digest_size=16).digest() == r[1]:
                     seen.add(r[0])
                     found.append((r[0], s, r[2]))
@@ -182,18 +185,23 @@ def _links(size: int, percent: int, margin: float):
     return run
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 85, margin: float = 0.16, block_docs: int = 256, block_bytes: int = 4 << 20) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept of every row.
+def _row_key(doc_id: Column, text: Column) -> Column:
+    """A hash of a row's identifier and text."""
+    return F.xxhash64(doc_id.isNull(), F.coalesce(doc_id, F.lit(0)), text.isNull(), text)
 
-    Documents are linked if 100 * |intersection| >= percent * |union| of their shingle sets. From 80
-    percent on the bands miss a link with probability under 1e-6, and the margin is five deviations of
-    the estimate. The default is the contract of op4; `keep_one` and the pipeline take 80.
-    """
-    small = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    sketched = materialise(small.mapInArrow(lambda it: _sketch_rows(it, size), "doc_id long, n_shingles long, fp binary, bytes long, registers binary"), "sketches")
-    with_id = sketched.where("fp IS NOT NULL AND doc_id IS NOT NULL")
-    reps = materialise(with_id.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("bytes", "registers"), "doc_id").alias("x")).select("fp", "rep", "x.bytes", "x.registers"), "representatives")
-    # An identifier that stands for several sets (repeated with other texts) cannot name them apart: each set still has its own fp.
+
+def _first_row() -> Column:
+    """The order of a group's rows: smallest identifier, null last, then key."""
+    return F.struct(F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").alias("doc_id"), F.col("key").alias("key"))
+
+
+def _judged(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int, margin: float, block_docs: int, block_bytes: int) -> DataFrame:
+    """doc_id, key, n_shingles, first of every row; first is the row (no_id, doc_id, key) that stands for its group, null for rows without shingles."""
+    small = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).select("doc_id", "text", _row_key(F.col("doc_id"), F.col("text")).alias("key"))
+    sketched = materialise(small.mapInArrow(lambda it: _sketch_rows(it, size), "doc_id long, key long, n_shingles long, fp binary, bytes long, registers binary"), "sketches")
+    # A set is named by a hash of its fingerprint: identifiers may be null or repeated with other texts.
+    reps = sketched.where("fp IS NOT NULL").groupBy("fp").agg(F.min(_first_row()).alias("own"), F.first(F.struct("bytes", "registers")).alias("x"))
+    reps = materialise(reps.select("fp", F.xxhash64("fp").alias("rep"), "own", "x.bytes", "x.registers"), "representatives")
     in_bucket = Window.partitionBy("bucket")
     bands = reps.select("rep", "bytes", "registers").mapInArrow(_band_rows, "bucket long, rep long, bytes long")
     mates = materialise(bands.withColumn("n", F.count("*").over(in_bucket)).withColumn("low", F.min("rep").over(in_bucket)).where("n > 1").drop("n"), "mates")
@@ -208,23 +216,49 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     items = cross.unionByName(blocks.select("block", F.col("block").alias("other")).distinct()).withColumn("pair", F.xxhash64("block", "other"))
     sides = materialise(items.select("pair", "block", F.lit(0).alias("side")).unionByName(items.where("block <> other").select("pair", F.col("other").alias("block"), F.lit(1).alias("side"))), "items")
     work = blocks.join(sides, "block").groupBy("rep").agg(F.collect_list(F.struct("pair", "side")).alias("todo"))
-    known = work.join(reps.select("rep", "fp", "registers"), "rep")
-    texts = small.select(F.col("doc_id").alias("d"), "text")
-    rows = known.join(texts, F.col("rep") == F.col("d")).select(F.explode("todo").alias("t"), "rep", "fp", "registers", "text").select("t.pair", "t.side", "rep", "fp", "registers", "text")
+    known = work.join(reps.select("rep", "fp", "registers", F.col("own.key").alias("own")), "rep")
+    texts = small.select("key", "text")
+    if _repeats(sketched.where("fp IS NOT NULL")):  # one text for each key, however often its row is repeated
+        texts = texts.dropDuplicates(["key"])
+    rows = known.join(texts, F.col("own") == F.col("key")).select(F.explode("todo").alias("t"), "rep", "fp", "registers", "text").select("t.pair", "t.side", "rep", "fp", "registers", "text")
     dealt = rows.repartition("pair").sortWithinPartitions("pair", "side", "rep")
     edges = dealt.mapInArrow(_links(size, percent, margin), "a long, b long")
     roots = components(edges)
-    named = reps.select("fp", "rep").join(roots, F.col("rep") == F.col("node"), "left").select(F.col("fp").alias("f"), F.coalesce("root", "rep").alias("component"))
-    out = sketched.select("doc_id", "n_shingles", "fp").join(named, F.col("fp") == F.col("f"), "left")
-    component = F.coalesce("component", "doc_id")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
-
-
-def keep_one(docs: DataFrame, percent: int = 80, **options) -> DataFrame:
-    """docs without near duplicates: the row of the smallest doc_id of each group, once. Columns stay as they are."""
-    found = materialise(near_duplicates(docs, percent=percent, **options).select(F.col("doc_id").alias("__d"), F.col("kept").alias("__k")), "kept")
-    repeated = not found.groupBy("__d").count().where("count > 1").isEmpty()
-    kept = found.where("__k").select("__d").distinct()
-    # The kept identifiers grow with the documents: a shuffle at every size.
-    out = docs.join(kept.hint("merge"), F.col("doc_id").cast("long").eqNullSafe(F.col("__d")), "left_semi")
-    return out.dropDuplicates(["doc_id"]) if repeated else out
+    own = reps.select("fp", "rep", "own")
+    # Groups of one name themselves. Both sides are written first, so that a large group is split when joined.
+    linked = materialise(roots.join(own, F.col("node") == F.col("rep")).select("node", "root", "own"), "linked-sets")
+    heads = materialise(linked.groupBy("root").agg(F.min("own").alias("head")).withColumnRenamed("root", "r"), "heads")
+    placed = linked.join(heads, F.col("root") == F.col("r")).select("node", "head")
+    named = own.join(placed, F.col("rep") == F.col("node"), "left").select(F.col("fp").alias("f"), F.coalesce("head", "own").alias("first"))
+    return sketched.select("doc_id", "key", "n_shingles", "fp").join(named, F.col("fp") == F.col("f"), "left").select("doc_id", "key", "n_shingles", "first")
+
+
+def _repeats(rows: DataFrame) -> bool:
+    """Whether a row key occurs more than once."""
+    return not rows.groupBy("key").count().where("count > 1").isEmpty()
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 85, margin: float = 0.16, block_docs: int = 256, block_bytes: int = 4 << 20) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept of every row; rows equal in identifier and text are kept or not together.
+
+    Documents are linked if 100 * |intersection| >= percent * |union| of their shingle sets. From 80
+    percent on the bands miss a link with probability under 1e-6, and the margin is five deviations of
+    the estimate. The default is the contract of op4; `keep_one` and the pipeline take 80.
+    """
+    rows = _judged(docs, id_col, text_col, size, percent, margin, block_docs, block_bytes)
+    alone = F.col("first").isNull()
+    component = F.when(alone, F.col("doc_id")).otherwise(F.col("first.doc_id"))
+    return rows.select("doc_id", "n_shingles", component.alias("component_id"), (alone | (F.col("key") == F.col("first.key"))).alias("kept"))
+
+
+def keep_one(docs: DataFrame, percent: int = 80, size: int = 5, margin: float = 0.16, block_docs: int = 256, block_bytes: int = 4 << 20) -> DataFrame:
+    """docs without near duplicates: one row of each group, that of the smallest doc_id, and every row without shingles. Columns stay as they are."""
+    kept = materialise(_judged(docs, "doc_id", "text", size, percent, margin, block_docs, block_bytes).where("key = first.key").select("key"), "kept")
+    name, kept_name = fresh_names(docs, ["key", "kept"]).values()
+    blank = ~F.coalesce(F.col("text"), F.lit("")).rlike(WORD)
+    rows = docs.where(~blank).withColumn(name, _row_key(F.col("doc_id").cast("long"), F.col("text")))
+    if _repeats(kept):
+        rows = rows.dropDuplicates([name])
+    # The kept keys grow with the documents: a shuffle at every size.
+    rows = rows.join(kept.distinct().withColumnRenamed("key", kept_name).hint("merge"), F.col(name) == F.col(kept_name), "left_semi").drop(name)
+    return rows.unionByName(docs.where(blank))

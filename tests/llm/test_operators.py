@@ -100,6 +100,23 @@ def test_the_pipeline_links_from_eighty_percent(spark):
     assert neardup.near_duplicates(df, percent=85).where("kept").count() == 80
 
 
+def test_keep_one_judges_rows_with_null_and_repeated_ids_by_their_texts(spark):
+    rng = random.Random(12)
+    own, common, long_text = [prose(rng, 20, 10**6) for _ in range(6)], prose(rng, 20, 10**6), prose(rng, 60, 10**6).split()
+    near = " ".join([*long_text[:30], "other", *long_text[31:]])
+    rows = [(None, t) for t in own[:3]] + [(5, t) for t in own[3:]]  # each its own group
+    rows += [(None, common)] * 3 + [(None, " ".join(long_text)), (None, near)]  # null ids only: exact and near copies
+    rows += [(8, own[0].upper()), (5, own[4]), (None, None), (None, ""), (9, " ")]
+    df = spark.createDataFrame([(i, t, "aa", "s", 1) for i, t in rows], DOC).repartition(4)
+    left = [(r.doc_id, r.text) for r in neardup.keep_one(df).collect()]
+    sure = [(None, own[1]), (None, own[2]), (8, own[0].upper()), (None, common), (None, None), (None, ""), (9, " ")] + [(5, t) for t in own[3:]]
+    either = {(None, " ".join(long_text)), (None, near)}
+    assert sorted([x for x in left if x not in either], key=str) == sorted(sure, key=str)
+    assert len([x for x in left if x in either]) == 1
+    got = collections.Counter((r.doc_id, r.component_id, r.kept) for r in neardup.near_duplicates(df).collect())
+    assert got[5, 5, True] == 4 and got[None, 8, False] == 1 and got[8, 8, True] == 1
+
+
 def test_near_duplicates_of_nothing(empty):
     assert neardup.near_duplicates(empty).count() == 0
     assert neardup.keep_one(empty).count() == 0
