@@ -1,14 +1,16 @@
-"""Benchmark decontamination by spaced seeds, with DataFrame functions only.
+"""Benchmark decontamination by seeds that no accepted passage can avoid, with DataFrame functions only.
 
-A mask reads some of the tokens in a span and ignores the rest, so that a substituted token leaves
-the seeds of masks that ignore its place intact. The seeds of all test items are joined with the
-seeds at every place of every document; a hit names a document, an item and their offset. Around each
-hit the two token sequences are laid over each other, and the document counts as contaminated if any
-window of the aligned part agrees in enough of its tokens.
+A seed is a run of tokens. A window of n tokens of which k agree is cut by its n - k other tokens into
+n - k + 1 runs at most, so one run holds k / (n - k + 1) agreeing tokens, rounded up: runs of that length
+(`seed_length`, from the least k that the rule accepts) meet every contaminated document, wherever the
+substitutions are. The seeds of all test items are joined with the seeds at every place of every
+document; a hit names a document, an item and their offset. Around each hit the two token sequences
+are laid over each other, and the document counts as contaminated if any window of the aligned part
+agrees in enough of its tokens.
 
 Tokens are lower-cased runs of characters other than space and tab to carriage return. Defined
-results: null and blank texts have no tokens; documents and items shorter than the span of the masks
-have no seeds, so items of fewer than nine tokens identify no passage; items with a null id count
+results: null and blank texts have no tokens; documents and items of fewer than nine tokens have no
+seeds: such items identify no passage; items with a null id count
 like others; rows with a null doc_id are judged by their own text, and rows that repeat a doc_id
 share one verdict: contaminated if any of them is. Extra columns are ignored by `contamination`;
 `drop_contaminated` keeps them. Empty tables give empty results.
@@ -21,31 +23,37 @@ from pyspark.sql import functions as F
 
 from .common import materialise
 
-# The places that each mask reads, of a span of nine tokens.
+#: Items of fewer tokens identify no passage.
+MIN_ITEM = 9
+# The seeds of the SQL in `queries`, which misses passages whose substitutions meet both masks; not used here.
 MASKS = ((0, 1, 3, 4, 6, 8), (0, 2, 3, 5, 7, 8))
 SPAN = 9
 
 
+def seed_length(length: int, window: int, share: float) -> int:
+    """The longest run that is sure to agree in any accepted window of an item of `length` tokens."""
+    wide = min(length, window)
+    least = next(k for k in range(wide + 1) if k / wide >= share)
+    return max(1, -(-least // (wide - least + 1)))
+
+
 def token_hashes(text: Column) -> Column:
     """A 64-bit hash of each token, in order."""
     plain = F.trim(F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), r"[\x09-\x0D]", " "))
     return F.when(plain == "", F.array().cast("array<bigint>")).otherwise(F.transform(F.split(plain, " +"), lambda w: F.xxhash64(w)))
 
 
-def seeds(hashes: Column, mask: int) -> Column:
-    """The seed of one mask at each place of a token array; none for arrays shorter than the span."""
-    places = MASKS[mask]
-    last = F.size(hashes) - SPAN
-    one = lambda i: F.xxhash64(*[F.get(hashes, i + p) for p in places], F.lit(mask))
-    return F.when(last < 0, F.array().cast("array<bigint>")).otherwise(F.transform(F.sequence(F.lit(0), F.greatest(last, F.lit(0))), one))
+def seeds(hashes: Column, length: int, places: Column) -> Column:
+    """The hash of the run of `length` tokens at each of the first `places` places; none for arrays under MIN_ITEM."""
+    one = lambda i: F.xxhash64(*[F.get(hashes, i + p) for p in range(length)], F.lit(length))
+    return F.when(F.size(hashes) < MIN_ITEM, F.array().cast("array<bigint>")).otherwise(F.transform(F.sequence(F.lit(0), F.greatest(F.lit(1), places) - 1), one))
 
 
-def _placed_seeds(x: DataFrame, keys: list[str]) -> DataFrame:
-    """x(keys, tokens) -> keys, pos, seed: one row for each mask and place."""
-    masks = range(len(MASKS))
-    both = F.concat(*[seeds(F.col("tokens"), m) for m in masks])
-    places = F.greatest(F.lit(1), F.size("tokens") - (SPAN - 1))
-    return x.select(*keys, places.alias("places"), F.posexplode(both).alias("at", "seed")).select(*keys, (F.col("at") % F.col("places")).alias("pos"), "seed")
+def _placed_seeds(x: DataFrame, keys: list[str], lengths: list[int]) -> DataFrame:
+    """x(keys, tokens) -> keys, pos, seed: one row for each length and place; at the end of a text the longer seeds hold fewer tokens."""
+    places = F.greatest(F.lit(1), F.size("tokens") - (min(lengths) - 1))
+    every = F.concat(*[seeds(F.col("tokens"), n, places) for n in lengths])
+    return x.select(*keys, places.alias("places"), F.posexplode(every).alias("at", "seed")).select(*keys, (F.col("at") % F.col("places")).alias("pos"), "seed")
 
 
 def _once(value: Column, then) -> Column:
@@ -72,14 +80,20 @@ def _agreement(own: Column, item: Column, offset: Column, window: int) -> Column
 
 def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = 13, share: float = 0.8, broadcast_seeds: int = 1_000_000, broadcast_hits: int = 200_000) -> DataFrame:
     """doc_id, contaminated, n_items, agreement of every row of docs; agreement is the highest share of agreeing tokens in a window."""
-    items = benchmark.select(F.col(item_col).alias("item_id"), token_hashes(F.col(item_text)).alias("tokens")).where(F.size("tokens") >= SPAN)
+    items = benchmark.select(F.col(item_col).alias("item_id"), token_hashes(F.col(item_text)).alias("tokens")).where(F.size("tokens") >= MIN_ITEM)
     # Items are numbered by their tokens: equal items are one.
     items = materialise(items.groupBy("tokens").agg(F.count("*").alias("copies")).select(F.xxhash64("tokens").alias("item"), "tokens", "copies"), "items")
-    wanted = _placed_seeds(items, ["item"]).select("item", F.col("pos").alias("item_pos"), "seed")
+    sizes = sorted(r[0] for r in items.select(F.least(F.size("tokens"), F.lit(window))).distinct().collect())  # up to window
+    lengths = sorted({seed_length(n, window, share) for n in sizes}) or [seed_length(window, window, share)]
+    wanted = None
+    for k in lengths:  # items with the seeds of their own length
+        own_size = F.least(F.size("tokens"), F.lit(window)).isin([n for n in sizes if seed_length(n, window, share) == k])
+        some = _placed_seeds(items.where(own_size), ["item"], [k]).select("item", F.col("pos").alias("item_pos"), "seed")
+        wanted = some if wanted is None else wanted.unionByName(some)
     wanted = materialise(wanted.groupBy("seed").agg(F.collect_list(F.struct("item", "item_pos")).alias("places")), "item-seeds")
     small = wanted.count() <= broadcast_seeds
     texts = docs.select(F.col(id_col).alias("doc_id"), token_hashes(F.col(text_col)).alias("tokens"))
-    own = _placed_seeds(texts, ["doc_id"])
+    own = _placed_seeds(texts, ["doc_id"], lengths)
     hits = own.join(F.broadcast(wanted) if small else wanted, "seed").select("doc_id", F.explode("places").alias("p"), "pos")
     hits = hits.select("doc_id", F.col("p.item").alias("item"), (F.col("pos") - F.col("p.item_pos")).alias("offset")).distinct()
     # Three numbers a hit: written first, so that their number decides how they are joined with the texts.

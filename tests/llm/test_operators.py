@@ -241,6 +241,35 @@ def test_decontamination_finds_planted_passages(spark, empty):
     assert decontam.contamination(docs, bench.limit(0)).where("contaminated").count() == 0
 
 
+def test_decontamination_equals_alignment_over_all_substitutions(spark):
+    import itertools
+
+    rng = random.Random(13)
+    items = [prose(rng, n, 10**7).split() for n in (9, 10, 11, 12, 13, 16)]
+    texts = []
+    for item in items:
+        for n in range(4):
+            combos = list(itertools.combinations(range(len(item)), n))
+            for places in combos if n < 3 else rng.sample(combos, 40):
+                texts.append([*prose(rng, 5, 10**7).split(), *[f"z{i}" if i in places else w for i, w in enumerate(item)], *prose(rng, 5, 10**7).split()])
+
+    def share(text, item):
+        wide, best = min(13, len(item)), 0
+        for offset in range(-len(item) + 1, len(text)):
+            same = [text[offset + i] == w for i, w in enumerate(item) if 0 <= offset + i < len(text)]
+            best = max([best, *[sum(same[k : k + wide]) for k in range(len(same) - wide + 1)]])
+        return best / wide
+
+    want = {i: max(share(t, x) for x in items) for i, t in enumerate(texts)}
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string").repartition(8)
+    for some in (items, [x for x in items if len(x) > 12]):  # with seeds of two lengths, and of one
+        if some is not items:
+            want = {i: max(share(t, x) for x in some) for i, t in enumerate(texts)}
+        bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(some)], "item_id long, text string")
+        got = {r.doc_id: (r.contaminated, r.agreement) for r in decontam.contamination(docs, bench).collect()}
+        assert got == {i: (x >= 0.8, x if x >= 0.8 else 0.0) for i, x in want.items()}
+
+
 # Pages
 
 
