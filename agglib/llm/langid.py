@@ -22,6 +22,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -150,17 +151,30 @@ class LanguageFilter:
         flush()
         return hits, grams, letters
 
+    def corrected(self, hits: np.ndarray, grams: np.ndarray) -> np.ndarray:
+        """Hits less what false positives account for."""
+        return np.maximum(0.0, (hits - grams[:, None] * self.false_rate) / np.maximum(1e-9, 1 - self.false_rate))
+
     def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
         """(language, score from 0 to 1) of each text."""
         hits, grams, letters = self.counts([t or "" for t in texts])
         if not self.languages:
             return [UNKNOWN] * len(texts), np.zeros(len(texts))
-        true = np.maximum(0.0, (hits - grams[:, None] * self.false_rate) / np.maximum(1e-9, 1 - self.false_rate))
+        true = self.corrected(hits, grams)
         best, total = true.argmax(axis=1), true.sum(axis=1)
         score = np.where(total > 0, true.max(axis=1) / np.maximum(total, 1e-12), 0.0)
         none = letters == 0
         return [UNKNOWN if x else self.languages[b] for b, x in zip(best, none, strict=True)], np.where(none, 0.0, np.minimum(1.0, score))
 
+    def known(self, texts: list[str | None], min_share: float, errors: float) -> np.ndarray:
+        """Whether a language accounts for min_share of a text's n-grams, and for more than `errors` standard errors of the filter."""
+        hits, grams, letters = self.counts([t or "" for t in texts])
+        if not self.languages:
+            return np.zeros(len(texts), bool)
+        true = self.corrected(hits, grams)
+        noise = np.sqrt(grams[:, None] * self.false_rate * (1 - self.false_rate)) / np.maximum(1e-9, 1 - self.false_rate)
+        return (letters > 0) & ((true >= min_share * grams[:, None]) & (true > errors * noise)).any(axis=1)
+
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     held: dict[str, list[np.ndarray]] = {}
@@ -239,9 +253,14 @@ def identify(docs: DataFrame, **options) -> DataFrame:
     return predict(x.select("doc_id", "held_out", "text"), model).select("doc_id", "held_out", "lang_pred", "score")
 
 
-def keep_known(docs: DataFrame, min_score: float = 1e-9, **options) -> DataFrame:
-    """The rows of docs whose language is recognised; `und` and texts without a known n-gram go, and scores below min_score. Columns stay as they are."""
+def keep_known(docs: DataFrame, min_share: float = 0.4, errors: float = 5.0, **options) -> DataFrame:
+    """The rows of docs whose language is recognised: its corrected hits are min_share of all n-grams and beyond the filter's noise. Columns stay as they are."""
     x = docs.withColumn("__held", held_out(F.col("doc_id")))
     model = learn(x.where("NOT __held AND doc_id IS NOT NULL"), **options)
-    guessed = predict(docs, model, pred="__pred", score="__score")
-    return guessed.where((F.col("__pred") != UNKNOWN) & (F.col("__score") >= min_score)).select(*[F.col(f"`{c}`") for c in docs.columns])
+    shared = docs.sparkSession.sparkContext.broadcast(model)  # size follows from max_grams and the languages
+
+    @F.pandas_udf("boolean")
+    def known(texts: pd.Series) -> pd.Series:
+        return pd.Series(shared.value.known([t if isinstance(t, str) else None for t in texts], min_share, errors))
+
+    return docs.where(known(F.col("text")))

@@ -343,6 +343,16 @@ def test_languages(spark, empty, docs):
     assert {r.lang_pred for r in nothing.collect()} == {"und"}
 
 
+def test_noise_and_unlearned_languages_are_not_known(spark):
+    rng = random.Random(14)
+    make = lambda letters, n=40: " ".join("".join(rng.choice(letters) for _ in range(rng.randint(2, 9))) for _ in range(n))
+    clean = [(i, make("abcdefg" if i % 2 else "nopqrstu", 1 if i % 10 == 0 else 40), "xx" if i % 2 else "yy", None, None) for i in range(400)]
+    noise = [(1000 + i, make(letters, n), None, None, None) for i, (letters, n) in enumerate([(x, n) for x in ("абвгдежзик", "hijklmvwxyz", "abcdefghijklmnopqrstuvwxyz") for n in (3, 40, 3000)])]
+    df = spark.createDataFrame(clean + noise, DOC)
+    kept = {r.doc_id for r in langid.keep_known(df).collect()}
+    assert len(kept & set(range(400))) >= 398 and not {i for i in kept if i >= 1000}
+
+
 def test_filter_reports_all_languages_of_a_gram():
     rng = np.random.default_rng(2)
     grams = {f"l{i:02d}": rng.integers(0, 1 << 63, 500, dtype=np.uint64) for i in range(70)}  # two words of bits
