@@ -1,4 +1,4 @@
-"""An interpolated modified Kneser-Ney bigram model, counted in Spark and read through memory maps.
+"""Interpolated modified Kneser-Ney models of order two and three, counted in Spark and read through memory maps.
 
 Words are 64-bit hashes; a word's id is its place in the sorted array of all training hashes. Counting
 runs in three rounds of packed blobs, each merged by range or by id: words, pairs of ids, and what
@@ -7,7 +7,10 @@ and their second (how many words it follows). Every round pre-aggregates in its
 a frequent first word are spread over several shards by their hash. Shards hold sorted hash or key
 arrays in files of the shared folder; scoring workers map them and search in them.
 
-The order is two: with three the trigram keys alone exceed the disk budget of the check tool.
+Order three counts triples of ids instead of pairs, grouped by their last two words: a pair's count is
+then the number of words before it (its occurrences at the start of a text, which nothing precedes).
+A further round carries what the triples say about their first two words (occurrences, and how many
+followers occur once, twice, more often). Counts are bytes, with lists of the few larger ones.
 
 Defined results: null text is empty: the end token alone; rows with a null doc_id are not learned
 from and not held out; repeated rows count repeatedly; without training rows every token has
@@ -111,6 +114,37 @@ def _arrays(path: str | None, n: int, kinds: str) -> list[np.ndarray]:
     return out
 
 
+def _narrow(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(bytes, places of values from 255 on, these values)."""
+    large = np.flatnonzero(x >= 255)
+    return np.minimum(x, 255).astype(np.uint8), large.astype(np.uint32), x[large].astype(np.uint32)
+
+
+def _widen(narrow: np.ndarray, places: np.ndarray, values: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """The values at the places `at` of what _narrow made."""
+    out = narrow[at].astype(np.int64)
+    large = np.flatnonzero(out == 255)
+    if len(large):
+        out[large] = values[np.searchsorted(places, at[large])]
+    return out
+
+
+def _write_sections(folder: str, name: str, *arrays: np.ndarray) -> tuple[str, list[int]]:
+    return _write_arrays(folder, name, *arrays), [len(a) for a in arrays]
+
+
+def _sections(path: str | None, sizes: list[int], kinds: str) -> list[np.ndarray]:
+    """The arrays of a file, each with its own length."""
+    if path is None or not sum(sizes):
+        return [np.zeros(0, k) for k in kinds.split()]
+    data, at, out = _map_file(path), 0, []
+    for n, k in zip(sizes, kinds.split(), strict=True):
+        size = n * np.dtype(k).itemsize
+        out.append(data[at : at + size].view(k))
+        at += size
+    return out
+
+
 @dataclass
 class Vocabulary:
     """Shards of sorted hashes, one a range of the leading bits; counts, and the id of each shard's first word."""
@@ -273,6 +307,50 @@ def _count_pairs(shared):
     return run
 
 
+def _before(ids: np.ndarray, counts: np.ndarray, begin: int) -> np.ndarray:
+    """The id before the one before each token, or `begin`."""
+    starts = np.cumsum(counts) - counts
+    once = np.r_[begin, ids[:-1]]
+    once[starts] = begin
+    twice = np.r_[begin, once[:-1]]
+    twice[starts] = begin
+    return twice
+
+
+def _merge_triples_of(keys: np.ndarray, before: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted distinct (pair key, id before it), and their summed counts."""
+    order = np.lexsort((before, keys))
+    keys, before, counts = keys[order], before[order], counts[order]
+    first = np.flatnonzero(np.r_[True, (keys[1:] != keys[:-1]) | (before[1:] != before[:-1])]) if len(keys) else np.zeros(0, np.int64)
+    return keys[first], before[first], np.add.reduceat(counts, first, dtype=np.uint64) if len(first) else counts.astype(np.uint64)
+
+
+def _count_triples(shared):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocabulary = shared.value
+        first, held, size = _pair_parts(vocabulary), [], 0
+
+        def out() -> Iterator[pa.RecordBatch]:
+            both = [np.concatenate([h[i] for h in held]) for i in range(2)]
+            held.clear()
+            keys, before, counts = _merge_triples_of(*both, np.ones(len(both[0]), np.uint32))
+            for p, blob in _blobs(_part_of_pairs(vocabulary.offsets, first, keys), int(first[-1]), keys, before, counts.astype(np.uint32)):
+                yield pa.RecordBatch.from_pydict({"part": pa.array([p], pa.int32()), "data": [blob]})
+
+        for _, _, _, tokens, counts in _token_runs(batches, 0):
+            distinct, back = np.unique(tokens, return_inverse=True)
+            ids = vocabulary.find(distinct)[0][back]
+            held.append((_keys_of(ids, counts, vocabulary.words), _before(ids, counts, vocabulary.words).astype(np.uint32)))
+            size += len(tokens)
+            if size >= TASK_TOKENS:
+                yield from out()
+                size = 0
+        if held:
+            yield from out()
+
+    return run
+
+
 NOTE = "kind string, part int, data binary, path string, n long, stats array<long>"
 
 
@@ -306,16 +384,75 @@ def _merge_pairs(shared, folder: str):
     return run
 
 
-def _merge_words_of_pairs(shared, folder: str):
+def _merge_triples(shared, folder: str):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocabulary = shared.value
+        shards, words, first = len(vocabulary.sizes), vocabulary.words, _pair_parts(vocabulary)
+        for part, rows in _by_part(batches):
+            blobs = [unpack(r[0], 3) for r in rows]
+            keys, before, counts = _merge_triples_of(*[np.concatenate([b[i] for b in blobs]) for i in range(3)])
+            del blobs
+            counts = np.minimum(counts, 0xFFFFFFFF).astype(np.uint32)
+            start = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+            pairs = keys[start]
+            of_begin = (pairs >> np.uint64(32)) == words
+            seen = np.where(of_begin, np.add.reduceat(counts, start), np.diff(np.r_[start, len(keys)])).astype(np.uint32)
+            path, sizes = _write_sections(folder, f"triples-{part}", pairs, start.astype(np.uint32), before, *_narrow(counts)[1:], _narrow(counts)[0])
+            inner = (keys >> np.uint64(32)) != words
+            at = [int((counts[inner] == i).sum()) for i in (1, 2, 3, 4)] + [int((seen == i).sum()) for i in (1, 2, 3, 4)]
+            yield _note("triples", part, path=path, n=len(keys), stats=at + sizes)
+            v, group = np.unique(pairs >> np.uint64(32), return_index=True)
+            numbers = [np.add.reduceat(x.astype(np.uint32), group) for x in (seen == 1, seen == 2, seen > 2, seen)]
+            known = v < words
+            if not known.all():
+                yield _note("begin", part, stats=[int(x[~known][0]) for x in numbers[:3]])
+            t = np.searchsorted(vocabulary.offsets, v[known].astype(np.int64), side="right") - 1
+            for p, blob in _blobs(t, shards, v[known], *[x[known] for x in numbers]):
+                yield _note("first", p, data=blob)
+            w, n = tally([pairs & np.uint64(0xFFFFFFFF)])
+            for p, blob in _blobs(np.searchsorted(vocabulary.offsets, w.astype(np.int64), side="right") - 1, shards, w, n):
+                yield _note("second", p, data=blob)
+            # What the triples say about their first two words.
+            context, counts = (before[inner].astype(np.uint64) << np.uint64(32)) | (keys[inner] >> np.uint64(32)), counts[inner]
+            del keys, before, pairs, seen
+            order = np.argsort(context, kind="stable")
+            context, counts = context[order], counts[order]
+            if len(context):
+                group = np.flatnonzero(np.r_[True, context[1:] != context[:-1]])
+                numbers = [np.add.reduceat(x.astype(np.uint32), group) for x in (counts, counts == 1, counts == 2, counts > 2)]
+                context = context[group]
+                for p, blob in _blobs(_part_of_pairs(vocabulary.offsets, first, context), int(first[-1]), context, *numbers):
+                    yield _note("context", p, data=blob)
+
+    return run
+
+
+def _merge_contexts(folder: str):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, rows in _by_part(batches):
+            blobs = [unpack(r[0], 5) for r in rows]
+            keys, *numbers = (np.concatenate([b[i] for b in blobs]) for i in range(5))
+            del blobs
+            order = np.argsort(keys, kind="stable")
+            keys = keys[order]
+            group = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+            columns = [_narrow(np.add.reduceat(x[order], group, dtype=np.uint64)) for x in numbers]
+            path, sizes = _write_sections(folder, f"pair-contexts-{part}", keys[group], *[x for c in columns for x in c[1:]], *[c[0] for c in columns])
+            yield _note("pair-contexts", part, path=path, n=len(group), stats=sizes)
+
+    return run
+
+
+def _merge_words_of_pairs(shared, folder: str, width: int = 4):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocabulary = shared.value
         for part, rows in _by_part(batches):
             at, n = int(vocabulary.offsets[part]), vocabulary.sizes[part]
-            dense = np.zeros((4, n), np.uint32)
+            dense = np.zeros((width, n), np.uint32)
             for kind, data in rows:
-                ids, *numbers = unpack(data, 4 if kind == "first" else 2)
+                ids, *numbers = unpack(data, width if kind == "first" else 2)
                 local = ids.astype(np.int64) - at
-                for row, x in zip((0, 1, 2) if kind == "first" else (3,), numbers, strict=True):
+                for row, x in zip((0, 1, 2, 4)[: width - 1] if kind == "first" else (3,), numbers, strict=True):
                     dense[row][local] += x.astype(np.uint32)
             path = _write_arrays(folder, f"contexts-{part}", *dense)
             yield _note("contexts", part, path=path, n=n, stats=[int((dense[3] == i).sum()) for i in (1, 2, 3, 4)] + [int((dense[3] > 2).sum()), int(dense[3].sum(dtype=np.int64))])
@@ -343,6 +480,10 @@ class Model:
     low_discount: np.ndarray
     begin: tuple[int, int, int, int]
     low: tuple[int, int, int, int]  # words that follow one, two, more words; distinct pairs
+    # Of order three, whose `pairs` are empty: files and section sizes of each part, and the discounts of triples.
+    triples: list[tuple[str | None, list[int]]] | None = None
+    pair_contexts: list[tuple[str | None, list[int]]] | None = None
+    top_discount: np.ndarray | None = None
 
     def _pairs_of(self, keys: np.ndarray) -> np.ndarray:
         """The count of each of sorted distinct pair keys."""
@@ -364,15 +505,68 @@ class Model:
                 out[rows] = np.where(known[at] == some, count[at], 0)
         return out
 
+    def _parts_of(self, keys: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        """(part, places of its keys)."""
+        if self.vocabulary.words:
+            parts = _part_of_pairs(self.vocabulary.offsets, self.first_part, keys)
+            order = np.argsort(parts, kind="stable")
+            cut = np.searchsorted(parts[order], np.arange(int(self.first_part[-1]) + 1))
+            for p in np.flatnonzero(np.diff(cut)).tolist():
+                yield p, order[cut[p] : cut[p + 1]]
+
+    def _triples_of(self, keys: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(count of each pair, count of each with the id before it)."""
+        pair, triple = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
+        held = _open.setdefault(self.vocabulary.key + "triples", {})
+        for p, rows in self._parts_of(keys):
+            if p not in held:
+                held[p] = _sections(*self.triples[p], "<u8 <u4 <u4 <u4 <u4 u1")
+            known, start, ids, places, values, narrow = held[p]
+            if not len(known):
+                continue
+            at = np.minimum(np.searchsorted(known, keys[rows]), len(known) - 1)
+            hit = known[at] == keys[rows]
+            rows, at = rows[hit], at[hit]
+            low = start[at].astype(np.int64)
+            end = np.where(at + 1 < len(start), start[np.minimum(at + 1, len(start) - 1)], len(ids)).astype(np.int64)
+            pair[rows] = end - low
+            of_begin = (keys[rows] >> np.uint64(32)) == self.vocabulary.words
+            pair[rows[of_begin]] = _widen(narrow, places, values, low[of_begin])
+            wanted, high = before[rows], end.copy()
+            while (some := low < high).any():
+                middle = np.minimum((low + high) >> 1, len(ids) - 1)
+                less = ids[middle] < wanted
+                low, high = np.where(some & less, middle + 1, low), np.where(some & ~less, middle, high)
+            low_in = np.minimum(low, len(ids) - 1)
+            hit = (low < end) & (ids[low_in] == wanted)
+            triple[rows[hit]] = _widen(narrow, places, values, low_in[hit])
+        return pair, triple
+
+    def _pair_contexts_of(self, keys: np.ndarray) -> np.ndarray:
+        """(4, n): occurrences before another word; once, twice, more often followed, of pair keys."""
+        out = np.zeros((4, len(keys)), np.int64)
+        held = _open.setdefault(self.vocabulary.key + "pair-contexts", {})
+        for p, rows in self._parts_of(keys):
+            if p not in held:
+                held[p] = _sections(*self.pair_contexts[p], "<u8" + " <u4" * 8 + " u1" * 4)
+            known, *rest = held[p]
+            if len(known):
+                at = np.minimum(np.searchsorted(known, keys[rows]), len(known) - 1)
+                hit = known[at] == keys[rows]
+                for i in range(4):
+                    out[i, rows[hit]] = _widen(rest[8 + i], rest[2 * i], rest[2 * i + 1], at[hit])
+        return out
+
     def _contexts_of(self, ids: np.ndarray) -> np.ndarray:
-        """(4, n): once, twice, more often followed; preceded, of sorted distinct ids."""
-        out = np.zeros((4, len(ids)), np.int64)
+        """(4, n): once, twice, more often followed; preceded, of sorted distinct ids; with order three also the sum of the counts of its pairs."""
+        width = 4 if self.triples is None else 5
+        out = np.zeros((width, len(ids)), np.int64)
         offsets = self.vocabulary.offsets
         cut = np.searchsorted(ids, offsets)
         held = _open.setdefault(self.vocabulary.key + "contexts", {})
         for t in np.flatnonzero(np.diff(cut)).tolist():
             if t not in held:
-                held[t] = _arrays(*self.contexts[t], "<u4 <u4 <u4 <u4")
+                held[t] = _arrays(*self.contexts[t], "<u4 " * width)
             for row, x in enumerate(held[t]):
                 if len(x):
                     out[row, cut[t] : cut[t + 1]] = x[ids[cut[t] : cut[t + 1]] - offsets[t]]
@@ -385,9 +579,10 @@ class Model:
         distinct, back = np.unique(tokens, return_inverse=True)
         ids, seen = voc.find(distinct)
         known = ids < v
-        context = np.zeros((4, len(ids)), np.int64)
+        width = 4 if self.triples is None else 5
+        context = np.zeros((width, len(ids)), np.int64)
         order = np.argsort(ids[known], kind="stable")
-        found = np.empty((4, int(known.sum())), np.int64)
+        found = np.empty((width, int(known.sum())), np.int64)
         found[:, order] = self._contexts_of(ids[known][order])
         context[:, known] = found
         d, low = self.discount, self.low_discount
@@ -396,20 +591,40 @@ class Model:
         unigram = np.maximum(0, after - low[np.minimum(after, 3)]) / max(1, self.low[3]) + spare / (v + 1)
         rest = d[1] * context[0] + d[2] * context[1] + d[3] * context[2]
         keys = _keys_of(ids[back], counts, v)
-        own, at = np.unique(keys, return_inverse=True)
-        pair = self._pairs_of(own)[at]
+        if self.triples is None:
+            own, at = np.unique(keys, return_inverse=True)
+            pair = self._pairs_of(own)[at]
+        else:
+            before = _before(ids[back], counts, v)
+            pair, triple = self._triples_of(keys, before)
         starts = np.cumsum(counts) - counts
-        total, left = np.r_[0, seen[back][:-1]].astype(float), np.r_[0.0, rest[back][:-1]]
+        total, left = np.r_[0, (seen if self.triples is None else context[4])[back][:-1]].astype(float), np.r_[0.0, rest[back][:-1]]
         total[starts], left[starts] = self.begin[3], d[1] * self.begin[0] + d[2] * self.begin[1] + d[3] * self.begin[2]
         heard = (total > 0) & (left > 0)
         with np.errstate(divide="ignore", invalid="ignore"):
             p = np.where(heard, np.maximum(0, pair - d[np.minimum(pair, 3)]) / total + left / total * unigram[back], unigram[back])
+        if self.triples is not None and v:
+            # A text's first token has no triple, nor has one after an unknown word; `begin` shares the id of unknown words.
+            fresh = np.zeros(len(keys), bool)
+            fresh[starts] = True
+            ok = ~fresh & np.r_[False, known[back][:-1]]
+            second = np.r_[False, fresh[:-1]]
+            ok &= second | np.r_[False, False, known[back][:-2]][: len(keys)]
+            pair_keys, at = np.unique((before.astype(np.uint64) << np.uint64(32)) | (keys >> np.uint64(32)), return_inverse=True)
+            stats = self._pair_contexts_of(pair_keys)[:, at]
+            top = self.top_discount
+            total, left = stats[0].astype(float), top[1] * stats[1] + top[2] * stats[2] + top[3] * stats[3]
+            heard = ok & (total > 0)
+            with np.errstate(divide="ignore", invalid="ignore"):
+                p = np.where(heard, np.maximum(0, triple - top[np.minimum(triple, 3)]) / total + left / total * p, p)
         base = np.log10((seen + 1) / (n + v + 1))[back]
         return np.add.reduceat(np.log10(p), starts), np.add.reduceat(base, starts), np.add.reduceat((seen > 0)[back].astype(np.int64), starts)
 
 
-def train(texts: DataFrame, text_col: str = "text", shard_items: int = SHARD_ITEMS) -> Model:
-    """Count the model on all rows of texts."""
+def train(texts: DataFrame, text_col: str = "text", shard_items: int = SHARD_ITEMS, order: int = 2) -> Model:
+    """Count the model of order two or three on all rows of texts."""
+    if order not in (2, 3):
+        raise ValueError("the order is 2 or 3")
     spark = texts.sparkSession
     folder = shared_dir(spark, "language-model")
     x = texts.select(F.col(text_col).alias("text"))
@@ -423,18 +638,28 @@ def train(texts: DataFrame, text_col: str = "text", shard_items: int = SHARD_ITE
         raise ValueError("pair keys hold 32-bit word ids")
     shared = spark.sparkContext.broadcast(voc)  # a few numbers a shard
     first = _pair_parts(voc)
-    pairs = x.mapInArrow(_count_pairs(shared), "part int, data binary").repartition(int(first[-1]), "part").sortWithinPartitions("part")
-    notes = materialise(pairs.mapInArrow(_merge_pairs(shared, folder), NOTE), "pair-notes")
-    pair_rows = {r.part: r for r in notes.where("kind = 'pairs'").select("part", "path", "n", "stats").collect()}
+    count, merge_parts, kind = (_count_pairs, _merge_pairs, "pairs") if order == 2 else (_count_triples, _merge_triples, "triples")
+    pairs = x.mapInArrow(count(shared), "part int, data binary").repartition(int(first[-1]), "part").sortWithinPartitions("part")
+    notes = materialise(pairs.mapInArrow(merge_parts(shared, folder), NOTE), "pair-notes")
+    pair_rows = {r.part: r for r in notes.where(F.col("kind") == kind).select("part", "path", "n", "stats").collect()}
     begins = [r.stats for r in notes.where("kind = 'begin'").select("stats").collect()]
     halves = notes.where("kind IN ('first', 'second')").select("part", "kind", "data").repartition(1 << bits, "part").sortWithinPartitions("part")
-    context_rows = {r.part: r for r in halves.mapInArrow(_merge_words_of_pairs(shared, folder), NOTE).select("part", "path", "n", "stats").collect()}
-    n = np.sum([r.stats for r in pair_rows.values()] or [[0] * 4], axis=0)
+    context_rows = {r.part: r for r in halves.mapInArrow(_merge_words_of_pairs(shared, folder, order + 2), NOTE).select("part", "path", "n", "stats").collect()}
+    n = np.sum([r.stats[:8] for r in pair_rows.values()] or [[0] * 8], axis=0)
     low = np.sum([r.stats for r in context_rows.values()] or [[0] * 6], axis=0)
     rows = x.count()
     begin = np.sum(begins or [[0] * 3], axis=0)
     place = lambda rows, p: (rows[p].path, rows[p].n) if p in rows else (None, 0)
-    return Model(voc, first, [place(pair_rows, p) for p in range(int(first[-1]))], [place(context_rows, p) for p in parts], discounts(n.tolist()), discounts(low[:4].tolist()), (*begin.tolist(), rows), (int(low[0]), int(low[1]), int(low[4]), int(low[5])))
+    low_stats = (int(low[0]), int(low[1]), int(low[4]), int(low[5]))
+    context_files = [place(context_rows, p) for p in parts]
+    if order == 2:
+        return Model(voc, first, [place(pair_rows, p) for p in range(int(first[-1]))], context_files, discounts(n.tolist()), discounts(low[:4].tolist()), (*begin.tolist(), rows), low_stats)
+    carried = notes.where("kind = 'context'").select("part", "data").repartition(int(first[-1]), "part").sortWithinPartitions("part")
+    pair_contexts = {r.part: r for r in carried.mapInArrow(_merge_contexts(folder), NOTE).select("part", "path", "stats").collect()}
+    every = range(int(first[-1]))
+    triples = [(pair_rows[p].path, pair_rows[p].stats[8:]) if p in pair_rows else (None, []) for p in every]
+    contexts = [(pair_contexts[p].path, pair_contexts[p].stats) if p in pair_contexts else (None, []) for p in every]
+    return Model(voc, first, [], context_files, discounts(n[4:].tolist()), discounts(low[:4].tolist()), (*begin.tolist(), rows), low_stats, triples, contexts, discounts(n[:4].tolist()))
 
 
 def score_rows(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:

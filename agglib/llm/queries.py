@@ -41,7 +41,7 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return kneser.language_model_scores(_table(spark, sf_dir, "documents"))
+    return kneser.language_model_scores(_table(spark, sf_dir, "documents"), order=3)
 
 
 def op7_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -403,6 +403,56 @@ def test_language_model_equals_brute_force(spark, docs):
         assert r.base_score == pytest.approx(sum(math.log10((c[x] + 1) / (n + v + 1)) for x in w), rel=1e-9)
 
 
+def test_language_model_of_order_three_equals_brute_force(spark, docs):
+    out = [i for i in range(900, 999) if zlib.crc32(str(i).encode()) % 7 == 2]
+    held = [(out[0], "w1 w2 never w3 w4 w1", "aa", "s", 1), (out[1], "never", "aa", "s", 1)]
+    df = docs.select("doc_id", "text").unionByName(spark.createDataFrame(held, DOC).select("doc_id", "text"))
+    df = df.unionByName(spark.createDataFrame([(1000 + i, "w1 w2 w3") for i in range(400)], "doc_id long, text string"))  # counts over a byte
+    tok = lambda t: words_of(t) + [b" E"]
+    rows = [(r.doc_id, r.text) for r in df.collect()]
+    train = [tok(t) for i, t in rows if i is not None and zlib.crc32(str(i).encode()) % 7 != 2]
+    c, b, t3 = set(), collections.Counter(), collections.Counter()
+    for w in train:
+        c.update(w)
+        b[b" B", w[0]] += 1  # nothing precedes a text: its first pair counts as often as it occurs
+        t3.update(zip([b" B", *w], w, w[1:], strict=False))
+    b.update((y, z) for _, y, z in t3)
+    after = collections.Counter(w for _, w in b)
+    disc = lambda values: kneser.discounts([sum(1 for x in values if x == k) for k in (1, 2, 3, 4)])
+    d3, d2, d1 = disc(list(t3.values())), disc(list(b.values())), disc(list(after.values()))
+    total, follow = collections.Counter(), collections.Counter()
+    for counts in (b, t3):
+        for key, k in counts.items():
+            total[key[:-1]] += k
+            follow[key[:-1], min(k, 3)] += 1
+    n = sum(after.values())
+    spare = sum(d1[min(x, 3)] for x in after.values()) / n
+
+    def p(context, w):
+        if not context:
+            return max(0, after[w] - d1[min(after[w], 3)]) / n + spare / (len(c) + 1)
+        low = p(context[1:], w)
+        if not total[context]:
+            return low
+        counts, d = (b, d2) if len(context) == 1 else (t3, d3)
+        k = counts[(*context, w)]
+        return max(0, k - d[min(k, 3)]) / total[context] + sum(d[i] * follow[context, i] for i in (1, 2, 3)) / total[context] * low
+
+    assert abs(sum(p((b"w1", b"w2"), w) for w in c) + p((b"w1", b"w2"), b"never") - 1) < 1e-9
+    assert max(t3.values()) > 255
+    for shard_items in (kneser.SHARD_ITEMS, 1 << 10):
+        got = {(r.doc_id, r.n_tokens): r.score for r in kneser.language_model_scores(df, order=3, shard_items=shard_items).collect()}
+        for i, t in rows:
+            w = tok(t)
+            want = sum(math.log10(p((b" B",) if k == 0 else (w[k - 2] if k > 1 else b" B", w[k - 1]), x)) for k, x in enumerate(w))
+            assert got[i, len(w)] == pytest.approx(want, rel=1e-9)
+
+
+def test_language_model_of_order_three_without_training_rows(spark, empty):
+    one = spark.createDataFrame([(None, "a b", None, None, None)], DOC)
+    assert kneser.language_model_scores(one, order=3).first().score == 0.0 and kneser.language_model_scores(empty, order=3).count() == 0
+
+
 def test_language_model_without_training_rows(spark, empty):
     assert kneser.language_model_scores(empty).count() == 0
     one = spark.createDataFrame([(None, "a b", None, None, None)], DOC)
