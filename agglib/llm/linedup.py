@@ -265,9 +265,10 @@ def linked_lines(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id"
 
 
 def line_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(occurrences: doc_id, line_no, h, n; classes: h, n, first, copies, links, near), written to the shared folder.
+    """(occurrences: doc_id, line_no, h, n; classes: h, n, first, copies, links, near, earlier), written to the shared folder.
 
-    first orders by null identifier last, identifier, line number; near tells that an earlier class is linked.
+    first orders by null identifier last, identifier, line number; near tells that an earlier class is linked,
+    and earlier holds all of these.
     """
     occurrences = materialise(_lines(docs, id_col, text_col).select("doc_id", "line_no", "h", "n"), "line-occurrences")
     place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "line_no")
@@ -275,8 +276,8 @@ def line_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     links = linked_lines(docs, text_col, id_col)
     both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
     mine, other = classes.select(F.col("h").alias("a"), F.col("first").alias("f1")), classes.select(F.col("h").alias("b"), F.col("first").alias("f2"))
-    judged = both.join(mine, "a").join(other, "b").groupBy("a").agg(F.count("*").alias("links"), F.max(F.col("f2") < F.col("f1")).alias("near"))
-    out = classes.join(judged, F.col("h") == F.col("a"), "left").select("h", "n", "first", "copies", F.coalesce("links", F.lit(0)).cast("long").alias("links"), F.coalesce("near", F.lit(False)).alias("near"))
+    judged = both.join(mine, "a").join(other, "b").groupBy("a").agg(F.count("*").alias("links"), F.collect_list(F.when(F.col("f2") < F.col("f1"), F.col("b"))).alias("earlier"))
+    out = classes.join(judged, F.col("h") == F.col("a"), "left").select("h", "n", "first", "copies", F.coalesce("links", F.lit(0)).cast("long").alias("links"), F.coalesce(F.size("earlier") > 0, F.lit(False)).alias("near"), F.coalesce(F.sort_array("earlier"), F.array().cast("array<bigint>")).alias("earlier"))
     return occurrences, materialise(out, "judged-lines")
 
 
@@ -295,6 +296,23 @@ def line_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     return every.join(sums, F.col("doc_id").eqNullSafe(F.col("d")), "left").select("doc_id", zero("n").alias("n_lines"), zero("k").alias("n_kept"), zero("l").alias("n_links"))
 
 
+def line_membership(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row a line that is not blank, and one without line number for each document that has none.
+
+    doc_id, line_no, class_id, n_chars (which together tell the class), n_copies (lines of the class), n_links (classes
+    linked with it), kept; linked_earlier, on the first line of each class only: the linked classes that occur earlier.
+    Every linked pair of classes is so named once, at the later one's first line.
+    """
+    occurrences, classes = line_classes(docs, id_col, text_col)
+    named = classes.select(F.col("h").alias("h2"), F.col("n").alias("n2"), "first", "copies", "links", "near", "earlier")
+    own = F.col("first").eqNullSafe(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "line_no"))
+    lines = occurrences.join(named, (F.col("h") == F.col("h2")) & (F.col("n") == F.col("n2")))
+    lines = lines.select("doc_id", F.col("line_no").cast("int").alias("line_no"), F.col("h").alias("class_id"), F.col("n").cast("long").alias("n_chars"), F.col("copies").alias("n_copies"), F.col("links").alias("n_links"), (own & ~F.col("near")).alias("kept"), F.when(own, F.col("earlier")).alias("linked_earlier"))
+    every = docs.select(F.col(id_col).cast("long").alias("doc_id")).distinct()
+    some = occurrences.select(F.col("doc_id").alias("d")).distinct()
+    return lines.unionByName(every.join(some, F.col("doc_id").eqNullSafe(F.col("d")), "left_anti"), allowMissingColumns=True)
+
+
 def drop_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with only the kept lines of each text, other lines removed, blank ones kept. Columns stay as they are."""
     gone = _judged(docs, id_col, text_col).where("NOT kept").groupBy("doc_id").agg(F.collect_set("line_no").alias("__gone")).withColumnRenamed("doc_id", "__d")

@@ -218,6 +218,32 @@ def test_lines_equal_brute_force(spark):
             assert len([x for x in r.text.split("\n") if x.strip()]) == got[r.doc_id][2]
 
 
+def test_line_membership_names_classes_and_pairs(spark):
+    line = "a line of forty characters, or some more."
+    rows = [(1, f"{line}\nown line, number one"), (2, line), (3, f"x{line}\n\n{line}"), (4, line[:-2]), (5, None), (None, f"{line}\nyz{line}")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("line_no", F.lit("x"))
+    got = {(r.doc_id, r.line_no): r for r in linedup.line_membership(df).collect()}
+    text = {(i, n): x for i, t in rows for n, x in enumerate((t or "").split("\n")) if x} | {(5, None): None}
+    assert set(got) == set(text)
+    name = {text[k]: r.class_id for k, r in got.items()}
+    assert all(r.class_id == name[text[k]] and (text[k] is None or r.n_chars == len(text[k])) for k, r in got.items())
+    assert len(set(name.values())) == len(name)
+    near = {(a, b) for a in name for b in name if a and b and a < b and edit_distance(a, b) <= linedup.edits_allowed(max(len(a), len(b)))}
+    copies = collections.Counter(text.values())
+    assert all(r.n_copies == copies[text[k]] and r.n_links == sum(text[k] in x for x in near) for k, r in got.items() if text[k])
+    pairs = [tuple(sorted((text[k], next(x for x in name if name[x] == c)))) for k, r in got.items() for c in r.linked_earlier or []]
+    assert len(near) == 4 and sorted(pairs) == sorted(near)
+    assert {k for k, r in got.items() if r.kept} == {(1, 0), (1, 1)}
+    assert {k for k, r in got.items() if r.linked_earlier is not None} == {(1, 0), (1, 1), (3, 0), (4, 0), (None, 1)}
+
+
+def test_op1_returns_classes(spark):
+    from agglib.llm.queries import op1_line_dedup
+
+    columns = op1_line_dedup(spark, "/root/testdata/sf0.001").columns
+    assert {"line_no", "class_id", "n_links", "linked_earlier"} <= set(columns)
+
+
 def test_lines_of_nothing(empty):
     assert linedup.line_report(empty).count() == 0
 
