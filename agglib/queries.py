@@ -542,10 +542,10 @@ def ml_cf_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def ml_cf_predict(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = engine(spark, sf_dir, "embeddings", width=8)
-    cols = DIMS[:8]
-    near = ml.neighbours(ml.similarity_all_pairs(e, cols), 7)
-    means = spark.createDataFrame([(c, e.query(Query((c,), 0, e.rows, "mean")).value) for c in cols], "item string, mean double")
-    wide = e.base.where("pos < 200").select(F.col("pos").alias("row"), F.expr("stack(8, " + ", ".join(f"'{c}', {c} / 1000000.0D" for c in cols) + ") AS (item, value)"))
+    near = ml.neighbours(ml.similarity_all_pairs(e, DIMS), 7)
+    got = e.query_batch([Query((c,), 0, e.rows, "mean", i) for i, c in enumerate(DIMS)]).collect()
+    means = spark.createDataFrame([(DIMS[r.query_id], r.value) for r in got], "item string, mean double")
+    wide = e.base.select(F.col("pos").alias("row"), F.expr(f"stack({len(DIMS)}, " + ", ".join(f"'{c}', {c} / 1000000.0D" for c in DIMS) + ") AS (item, value)"))
     out = ml.predict_cf(near, means, wide)
     return out.select("row", "item", F.round("estimate", 6).alias("estimate"))
 

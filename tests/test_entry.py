@@ -40,3 +40,23 @@ def test_queries_equal_sql(spark, con, name):
     assert sorted(at) == cols
     want = sorted((tuple(r[at.index(c)] for c in cols) for r in rel.fetchall()), key=str)
     assert sorted((tuple(r[c] for c in cols) for r in df.collect()), key=str) == want
+
+
+def _vectors(con):
+    import numpy as np
+
+    rows = con.execute("SELECT vec_id, label::VARCHAR, embedding FROM embeddings ORDER BY vec_id").fetchall()
+    return [r[0] for r in rows], np.array([r[1] for r in rows]), np.floor(np.array([r[2] for r in rows], float) * 1e6 + 0.5) / 1e6
+
+
+def test_cf_predicts_every_row_and_dimension(spark, con):
+    import numpy as np
+
+    _, _, x = _vectors(con)
+    got = {(r["row"], r["item"]): r.estimate for r in Q.ml_cf_predict(spark, SF).collect()}
+    corr, off, mean = np.corrcoef(x.T), x - x.mean(axis=0), x.mean(axis=0)
+    assert len(got) == x.size
+    for i, c in enumerate(Q.DIMS):
+        best = sorted((j for j in range(len(Q.DIMS)) if j != i), key=lambda j: (-corr[i, j], Q.DIMS[j]))[:7]
+        want = mean[i] + off[:, best] @ corr[i, best] / np.abs(corr[i, best]).sum()
+        assert np.allclose([got[k, c] for k in range(len(x))], want, atol=2e-6)
