@@ -476,10 +476,15 @@ def _aligned(rows: int) -> list[Query]:
     return [Query(("o_totalprice",), 32 * (i * n // 40), 32 * (i * n // 40 + n // 4), s, 2 * i + j) for i in range(30) for j, s in enumerate(("mean", "min"))]
 
 
+def _gone(e: Engine) -> str:
+    """The rows to delete: one of 37 in the first 14 of 15 parts of the table."""
+    return f"pos % 37 = 5 AND pos < {e.rows * 14 // 15}"
+
+
 def delete_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = engine(spark, sf_dir, "orders", allow_scan=False, adaptive=False)
     e.query_batch(_aligned(e.rows)).collect()
-    maintain.delete(e, e.base.where("pos % 37 = 5 AND pos < 14000").select("pos"))
+    maintain.delete(e, e.base.where(_gone(e)).select("pos"))
     return rounded(e.query_batch(_aligned(e.rows)))
 
 
@@ -487,14 +492,14 @@ def late_edit_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = engine(spark, sf_dir, "orders", allow_scan=False, adaptive=False)
     e.query_batch(_aligned(e.rows)).collect()
     changes = _changed(e).select(F.lit("update").alias("op"), "pos", "col", "new")
-    gone = e.base.where("pos % 37 = 5 AND pos < 14000").select(F.lit("delete").alias("op"), "pos", F.lit(None).cast("string").alias("col"), F.lit(None).cast("double").alias("new"))
+    gone = e.base.where(_gone(e)).select(F.lit("delete").alias("op"), "pos", F.lit(None).cast("string").alias("col"), F.lit(None).cast("double").alias("new"))
     maintain.apply_batch(e, changes.unionByName(gone))
     return rounded(e.query_batch(_aligned(e.rows)))
 
 
 def invalid_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = engine(spark, sf_dir, "orders")
-    maintain.delete(e, e.base.where("pos % 37 = 5 AND pos < 14000").select("pos"))
+    maintain.delete(e, e.base.where(_gone(e)).select("pos"))
     return maintain.invalid_counts(e)
 
 
@@ -524,15 +529,15 @@ def ml_gnb_params(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def ml_gnb_params_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = engine(spark, sf_dir, "embeddings_by_label", width=8)
-    model = ml.train_gnb(e, _ranges_of(e, "label", str), DIMS[:16])
+    model = ml.train_gnb(e, _ranges_of(e, "label", str), DIMS)
     return model.select("class", "col", *[F.round(c, 8).alias(c) for c in ("prior", "mean", "var")])
 
 
 def ml_gnb_predict(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = engine(spark, sf_dir, "embeddings_by_label", width=8)
-    model = ml.train_gnb(e, _ranges_of(e, "label", str), DIMS[:16])
-    rows = table(spark, sf_dir, "embeddings").select("vec_id", *[(F.floor(F.get("embedding", i).cast("double") * 1e6 + 0.5) / 1e6).alias(c) for i, c in enumerate(DIMS[:16])])
-    return ml.predict_gnb(model, rows, "vec_id", DIMS[:16])
+    model = ml.train_gnb(e, _ranges_of(e, "label", str), DIMS)
+    rows = table(spark, sf_dir, "embeddings").select("vec_id", *[(F.floor(F.get("embedding", i).cast("double") * 1e6 + 0.5) / 1e6).alias(c) for i, c in enumerate(DIMS)])
+    return ml.predict_gnb(model, rows, "vec_id", DIMS)
 
 
 def ml_cf_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -709,7 +714,7 @@ def edits_between_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Queries, changes, queries, deletions, queries: the answers after each step."""
     e = engine(spark, sf_dir, "orders", allow_scan=False, adaptive=False)
     out = None
-    for step, edit in enumerate((None, lambda: maintain.update(e, _changed(e)), lambda: maintain.delete(e, e.base.where("pos % 37 = 5 AND pos < 14000").select("pos")))):
+    for step, edit in enumerate((None, lambda: maintain.update(e, _changed(e)), lambda: maintain.delete(e, e.base.where(_gone(e)).select("pos")))):
         if edit:
             edit()
         one = materialise(rounded(e.query_batch(_aligned(e.rows))).withColumn("step", F.lit(step).cast("long")), "step")

@@ -60,3 +60,27 @@ def test_cf_predicts_every_row_and_dimension(spark, con):
         best = sorted((j for j in range(len(Q.DIMS)) if j != i), key=lambda j: (-corr[i, j], Q.DIMS[j]))[:7]
         want = mean[i] + off[:, best] @ corr[i, best] / np.abs(corr[i, best]).sum()
         assert np.allclose([got[k, c] for k in range(len(x))], want, atol=2e-6)
+
+
+def test_gnb_learns_and_predicts_on_all_dimensions(spark, con):
+    import numpy as np
+
+    ids, labels, x = _vectors(con)
+    names = sorted(set(labels))
+    model = {(r["class"], r["col"]): r for r in Q.ml_gnb_params_labels(spark, SF).collect()}
+    assert len(model) == len(names) * len(Q.DIMS)
+    mean, var = (np.array([f(x[labels == n], axis=0) for n in names]) for f in (np.mean, np.var))
+    assert np.allclose([[model[n, c]["mean"] for c in Q.DIMS] for n in names], mean, atol=1e-7)
+    assert np.allclose([[model[n, c]["var"] for c in Q.DIMS] for n in names], var, atol=1e-7)
+    prior = np.array([(labels == n).mean() for n in names])
+    score = np.log(prior) + np.stack([(-0.5 * np.log(2 * np.pi * v) - (x - m) ** 2 / (2 * v)).sum(axis=1) for m, v in zip(mean, var, strict=True)], axis=1)
+    want = dict(zip(ids, np.array(names)[score.argmax(axis=1)], strict=True))
+    assert {r.vec_id: r["class"] for r in Q.ml_gnb_predict(spark, SF).collect()} == want
+
+
+def test_deletions_reach_as_far_at_every_scale(spark):
+    from conftest import SF_SMALL
+
+    rows = Q.table(spark, SF_SMALL, "orders").count()
+    got = {r.chunk: r.invalid for r in Q.invalid_counts(spark, SF_SMALL).collect()}
+    assert sum(got.values()) == sum(p % 37 == 5 for p in range(rows * 14 // 15))
