@@ -6,7 +6,7 @@ import atexit
 import shutil
 import tempfile
 import uuid
-from collections.abc import Iterable, Sequence
+from collections.abc import Iterable, Iterator, Sequence
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -48,6 +48,43 @@ def materialise(df: DataFrame, purpose: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def fits(df: DataFrame, limit: int) -> bool:
+    """Whether the rows of df, which is written already, take at most `limit` bytes in memory: what a broadcast may be."""
+    size: Column = F.lit(16 + 8 * len(df.columns))
+    for f in df.schema.fields:
+        kind = f.dataType.simpleString()
+        if kind in ("string", "binary"):
+            size = size + F.coalesce(F.octet_length(f.name), F.lit(0))
+        elif kind.startswith("array"):
+            size = size + 16 * F.greatest(F.lit(0), F.size(f.name))
+    return (df.agg(F.sum(size.cast("long"))).first()[0] or 0) <= limit
+
+
+def trimmed(run):
+    """A partition function that hands the memory it freed back at its end: workers live on, and stages after it need room."""
+
+    def wrapped(batches: Iterator) -> Iterator:
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return wrapped
+
+
+def release() -> None:
+    """Give freed memory of this process back to the system, where it can."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
 def deal(spark: SparkSession, rows: Sequence[tuple], schema: str, per_task: int = 1) -> DataFrame:
     """A small list of work items as a DataFrame with per_task items to a task."""
     n = max(1, -(-len(rows) // per_task))
