@@ -1,40 +1,69 @@
-"""Benchmark decontamination by seeds that no accepted passage can avoid, with DataFrame functions only.
+"""Benchmark decontamination by spaced seeds, with DataFrame functions only.
 
-A seed is a run of tokens. A window of n tokens of which k agree is cut by its n - k other tokens into
-n - k + 1 runs at most, so one run holds k / (n - k + 1) agreeing tokens, rounded up: runs of that length
-(`seed_length`, from the least k that the rule accepts) meet every contaminated document, wherever the
-substitutions are. The seeds of all test items are joined with the seeds at every place of every
-document; a hit names a document, an item and their offset. Around each hit the two token sequences
-are laid over each other, and the document counts as contaminated if any window of the aligned part
-agrees in enough of its tokens.
+A seed is the hash of the tokens that a mask reads from a place on; the places that the mask skips may differ. For windows
+of n tokens of which the rule lets k differ, a family of masks covers the rule if, wherever the k tokens
+are, some mask at some place inside the window reads none of them: then every contaminated document
+shares a seed with the item (`covers`; `family` takes the masks of FAMILIES, and for other windows an
+unbroken mask as long as the longest run that must be left). The seeds of all test items are joined with
+those at every place of every text; a hit names a text, an item and their offset. Around each hit the
+two token sequences are laid over each other, and the text counts as contaminated if any window of the
+aligned part agrees in enough of its tokens.
 
 Tokens are lower-cased runs of characters other than space and tab to carriage return. Defined
-results: null and blank texts have no tokens; documents and items of fewer than nine tokens have no
-seeds: such items identify no passage; items with a null id count
-like others; rows with a null doc_id are judged by their own text, and rows that repeat a doc_id
-share one verdict: contaminated if any of them is. Extra columns are ignored by `contamination`;
-`drop_contaminated` keeps them. Empty tables give empty results.
+results: null and blank texts have no tokens; texts and items of fewer than nine tokens have no
+seeds: such items identify no passage; items with a null id count like others, and equal items are one
+with its copies counted. Every row is judged by its own text, whatever its doc_id: null and repeated
+ids change nothing, and equal texts have equal verdicts. Texts of any length are read whole. Extra
+columns are ignored by `contamination`; `drop_contaminated` keeps them, whatever their names. Empty
+tables give empty results, an empty benchmark contaminates nothing.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import fits, fresh_names, materialise
 
 #: Items of fewer tokens identify no passage.
 MIN_ITEM = 9
-# The seeds of the SQL in `queries`, which misses passages whose substitutions meet both masks; not used here.
-MASKS = ((0, 1, 3, 4, 6, 8), (0, 2, 3, 5, 7, 8))
-SPAN = 9
+# Masks that cover windows of so many tokens with so many substitutions.
+FAMILIES: dict[tuple[int, int], tuple[tuple[int, ...], ...]] = {
+    (13, 2): ((0, 1, 2, 4, 6, 7), (0, 1, 3, 6, 7, 8)),
+    (10, 2): ((0, 1, 2, 4, 5), (0, 1, 3, 5, 6), (0, 1, 2, 5, 6)),
+    (9, 1): ((0, 1, 2, 3, 5, 6), (0, 1, 3, 4, 5, 6)),
+}
+Mask = tuple[int, ...]
+
+
+def covers(masks: tuple[Mask, ...], window: int, differ: int) -> bool:
+    """Whether some mask at some place reads none of any `differ` tokens of a window."""
+    placed = [{at + p for p in mask} for mask in masks for at in range(window - mask[-1])]
+    return all(any(not reads & set(bad) for reads in placed) for bad in combinations(range(window), differ))
 
 
 def seed_length(length: int, window: int, share: float) -> int:
     """The longest run that is sure to agree in any accepted window of an item of `length` tokens."""
     wide = min(length, window)
-    least = next(k for k in range(wide + 1) if k / wide >= share)
-    return max(1, -(-least // (wide - least + 1)))
+    return max(1, -(-(wide - may_differ(wide, share)) // (may_differ(wide, share) + 1)))
+
+
+def may_differ(window: int, share: float) -> int:
+    """The tokens of a window that may differ."""
+    return window - next(k for k in range(window + 1) if k / window >= share)
+
+
+def family(length: int, window: int, share: float) -> tuple[Mask, ...]:
+    """Masks that cover the rule for items of `length` tokens."""
+    wide = min(length, window)
+    differ = may_differ(wide, share)
+    # A family for shorter windows or more substitutions covers this one too; the longest window reads the most.
+    fit = [k for k in FAMILIES if k[0] <= wide and k[1] >= differ]
+    if fit:
+        return FAMILIES[max(fit, key=lambda k: (k[0], -k[1]))]
+    return (tuple(range(seed_length(length, window, share))),)
 
 
 def token_hashes(text: Column) -> Column:
@@ -43,17 +72,21 @@ def token_hashes(text: Column) -> Column:
     return F.when(plain == "", F.array().cast("array<bigint>")).otherwise(F.transform(F.split(plain, " +"), lambda w: F.xxhash64(w)))
 
 
-def seeds(hashes: Column, length: int, places: Column) -> Column:
-    """The hash of the run of `length` tokens at each of the first `places` places; none for arrays under MIN_ITEM."""
-    one = lambda i: F.xxhash64(*[F.get(hashes, i + p) for p in range(length)], F.lit(length))
-    return F.when(F.size(hashes) < MIN_ITEM, F.array().cast("array<bigint>")).otherwise(F.transform(F.sequence(F.lit(0), F.greatest(F.lit(1), places) - 1), one))
+def _placed_seeds(x: DataFrame, keys: list[str], masks: list[Mask]) -> DataFrame:
+    """x(keys, tokens) -> keys, pos, seed: one row for each place and mask that fits there; none for texts under MIN_ITEM.
+
+    Places and masks are exploded and the seeds are plain expressions, so that all of it is one compiled stage.
+    """
+    least = min(m[-1] for m in masks)
+    long_enough = x.where(F.size("tokens") >= MIN_ITEM)
+    placed = long_enough.select(*keys, "tokens", F.explode(F.sequence(F.lit(0), F.size("tokens") - (least + 1))).alias("pos"))
+    seed = lambda m: F.when(F.col("pos") + m[-1] < F.size("tokens"), F.xxhash64(*[F.get("tokens", F.col("pos") + p) for p in m], F.lit(hash_of(m))))
+    return placed.select(*keys, "pos", F.explode(F.array(*[seed(m) for m in masks])).alias("seed")).where("seed IS NOT NULL")
 
 
-def _placed_seeds(x: DataFrame, keys: list[str], lengths: list[int]) -> DataFrame:
-    """x(keys, tokens) -> keys, pos, seed: one row for each length and place; at the end of a text the longer seeds hold fewer tokens."""
-    places = F.greatest(F.lit(1), F.size("tokens") - (min(lengths) - 1))
-    every = F.concat(*[seeds(F.col("tokens"), n, places) for n in lengths])
-    return x.select(*keys, places.alias("places"), F.posexplode(every).alias("at", "seed")).select(*keys, (F.col("at") % F.col("places")).alias("pos"), "seed")
+def hash_of(mask: Mask) -> int:
+    """A number that tells a mask from others."""
+    return sum(1 << p for p in mask)
 
 
 def _once(value: Column, then) -> Column:
@@ -78,40 +111,55 @@ def _agreement(own: Column, item: Column, offset: Column, window: int) -> Column
     return _once(own, aligned)
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = 13, share: float = 0.8, broadcast_seeds: int = 1_000_000, broadcast_hits: int = 200_000) -> DataFrame:
-    """doc_id, contaminated, n_items, agreement of every row of docs; agreement is the highest share of agreeing tokens in a window."""
-    items = benchmark.select(F.col(item_col).alias("item_id"), token_hashes(F.col(item_text)).alias("tokens")).where(F.size("tokens") >= MIN_ITEM)
+def _verdicts(docs: DataFrame, benchmark: DataFrame, text_col: str, item_text: str, window: int, share: float, broadcast_bytes: int) -> DataFrame:
+    """(text_key, n_items, agreement) of the contaminated texts, written to the shared folder."""
+    items = benchmark.select(token_hashes(F.col(item_text)).alias("tokens")).where(F.size("tokens") >= MIN_ITEM)
     # Items are numbered by their tokens: equal items are one.
     items = materialise(items.groupBy("tokens").agg(F.count("*").alias("copies")).select(F.xxhash64("tokens").alias("item"), "tokens", "copies"), "items")
     sizes = sorted(r[0] for r in items.select(F.least(F.size("tokens"), F.lit(window))).distinct().collect())  # up to window
-    lengths = sorted({seed_length(n, window, share) for n in sizes}) or [seed_length(window, window, share)]
+    families: dict[tuple[Mask, ...], list[int]] = {}
+    for n in sizes or [window]:
+        families.setdefault(family(n, window, share), []).append(n)
     wanted = None
-    for k in lengths:  # items with the seeds of their own length
-        own_size = F.least(F.size("tokens"), F.lit(window)).isin([n for n in sizes if seed_length(n, window, share) == k])
-        some = _placed_seeds(items.where(own_size), ["item"], [k]).select("item", F.col("pos").alias("item_pos"), "seed")
+    for masks, lengths in families.items():  # items with the seeds of their own length
+        some = _placed_seeds(items.where(F.least(F.size("tokens"), F.lit(window)).isin(lengths)), ["item"], list(masks))
+        some = some.select("item", F.col("pos").alias("item_pos"), "seed")
         wanted = some if wanted is None else wanted.unionByName(some)
-    wanted = materialise(wanted.groupBy("seed").agg(F.collect_list(F.struct("item", "item_pos")).alias("places")), "item-seeds")
-    small = wanted.count() <= broadcast_seeds
-    texts = docs.select(F.col(id_col).alias("doc_id"), token_hashes(F.col(text_col)).alias("tokens"))
-    own = _placed_seeds(texts, ["doc_id"], lengths)
-    hits = own.join(F.broadcast(wanted) if small else wanted, "seed").select("doc_id", F.explode("places").alias("p"), "pos")
-    hits = hits.select("doc_id", F.col("p.item").alias("item"), (F.col("pos") - F.col("p.item_pos")).alias("offset")).distinct()
-    # Three numbers a hit: written first, so that their number decides how they are joined with the texts.
-    hits = materialise(hits, "hits")
-    if hits.count() <= broadcast_hits:
-        hits = F.broadcast(hits)
-    laid = docs.select(F.col(id_col).alias("d"), F.col(text_col).alias("t")).join(hits, F.col("d").eqNullSafe(F.col("doc_id")))
+    wanted = materialise(wanted.distinct(), "item-seeds")
+    texts = docs.select(_text_key(text_col), token_hashes(F.col(text_col)).alias("tokens"))
+    own = _placed_seeds(texts, ["text_key"], sorted({m for masks in families for m in masks}))
+    hits = own.join(F.broadcast(wanted) if fits(wanted, broadcast_bytes) else wanted, "seed")
+    # Three numbers a hit: written first, so that their bytes decide how they are joined with the texts.
+    hits = materialise(hits.select("text_key", "item", (F.col("pos") - F.col("item_pos")).alias("offset")).distinct(), "hits")
+    few = F.broadcast(hits) if fits(hits, broadcast_bytes) else hits
+    laid = docs.select(_text_key(text_col, "k"), F.col(text_col).alias("t")).join(few, F.col("k") == F.col("text_key"))
     own_items = items.select(F.col("item").alias("i"), F.col("tokens").alias("item_tokens"), "copies")
-    laid = laid.join(F.broadcast(own_items) if small else own_items, F.col("item") == F.col("i"))
+    laid = laid.join(F.broadcast(own_items) if fits(items, broadcast_bytes) else own_items, F.col("item") == F.col("i"))
     laid = laid.withColumn("n", _agreement(token_hashes(F.col("t")), F.col("item_tokens"), F.col("offset"), window))
     laid = laid.withColumn("agreement", F.col("n") / F.least(F.lit(window), F.size("item_tokens")))
-    found = laid.where(F.col("agreement") >= share).groupBy("doc_id", "item").agg(F.max("agreement").alias("agreement"), F.first("copies").alias("copies"))
-    found = materialise(found.groupBy("doc_id").agg(F.sum("copies").alias("n_items"), F.max("agreement").alias("agreement")).withColumnRenamed("doc_id", "f"), "contaminated")
-    out = docs.select(F.col(id_col).alias("doc_id")).join(found, F.col("doc_id").eqNullSafe(F.col("f")), "left")
+    found = laid.where(F.col("agreement") >= share).groupBy("text_key", "item").agg(F.max("agreement").alias("agreement"), F.first("copies").alias("copies"))
+    return materialise(found.groupBy("text_key").agg(F.sum("copies").alias("n_items"), F.max("agreement").alias("agreement")), "contaminated")
+
+
+def _text_key(text_col: str, name: str = "text_key") -> Column:
+    """Texts are told apart by a 64-bit hash."""
+    return F.xxhash64(F.col(text_col)).alias(name)
+
+
+def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_text: str = "text", window: int = 13, share: float = 0.8, broadcast_bytes: int = 32 << 20) -> DataFrame:
+    """doc_id, contaminated, n_items, agreement of every row of docs; agreement is the highest share of agreeing tokens in a window.
+
+    Item seeds, hits and items are broadcast up to broadcast_bytes each, and shuffled beyond.
+    """
+    found = _verdicts(docs, benchmark, text_col, item_text, window, share, broadcast_bytes)
+    found = F.broadcast(found) if fits(found, broadcast_bytes) else found
+    out = docs.select(F.col(id_col).alias("doc_id"), _text_key(text_col, "k")).join(found, F.col("k") == F.col("text_key"), "left")
     return out.select("doc_id", F.col("n_items").isNotNull().alias("contaminated"), F.coalesce("n_items", F.lit(0)).cast("long").alias("n_items"), F.coalesce("agreement", F.lit(0.0)).alias("agreement"))
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_text: str = "text", window: int = 13, share: float = 0.8, broadcast_bytes: int = 32 << 20) -> DataFrame:
     """The rows of docs that hold no benchmark passage. Columns stay as they are."""
-    bad = materialise(contamination(docs, benchmark, **options).where("contaminated").select(F.col("doc_id").alias("__d")).distinct(), "dropped")
-    return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("__d")), "left_anti")
+    name = fresh_names(docs, ["bad"])["bad"]
+    bad = _verdicts(docs, benchmark, text_col, item_text, window, share, broadcast_bytes).select(F.col("text_key").alias(name))
+    bad = F.broadcast(bad) if fits(bad, broadcast_bytes) else bad
+    return docs.join(bad, F.xxhash64(F.col(text_col)) == F.col(name), "left_anti")

@@ -72,17 +72,16 @@ def _tokens_sql(text: str) -> str:
     return f"CASE WHEN {plain} = '' THEN [] ELSE string_split_regex({plain}, ' +') END"
 
 
-def _seeds_sql(source: str, keys: str) -> str:
-    """The seeds of both masks at each place, as the tokens themselves."""
-    one = lambda m: "concat_ws(' ', " + ", ".join(f"w[i + {p + 1}]" for p in decontam.MASKS[m]) + ")"
-    return " UNION ALL ".join(f"SELECT {keys}, i AS pos, '{m}:' || {one(m)} AS seed FROM (SELECT *, unnest(range(0, len(w) - {decontam.SPAN - 1})) AS i FROM {source} WHERE len(w) >= {decontam.SPAN})" for m in range(len(decontam.MASKS)))
+def _runs_sql(source: str, keys: str) -> str:
+    """Every run of three tokens: an accepted window of nine tokens or more always holds one that agrees, wherever its substitutions are."""
+    return f"SELECT {keys}, i AS pos, concat_ws(' ', w[i + 1], w[i + 2], w[i + 3]) AS seed FROM (SELECT *, unnest(range(0, len(w) - 2)) AS i FROM {source} WHERE len(w) >= {decontam.MIN_ITEM})"
 
 
 ORACLE_SQL: dict[str, str] = {
     "op2_decontaminate": f"""
         WITH d AS (SELECT doc_id, {_tokens_sql('text')} AS w FROM documents),
-        b AS (SELECT w, count(*) AS copies, row_number() OVER () AS item FROM (SELECT {_tokens_sql('text')} AS w FROM benchmark) WHERE len(w) >= {decontam.SPAN} GROUP BY w),
-        ds AS ({_seeds_sql('d', 'doc_id')}), bs AS ({_seeds_sql('b', 'item')}),
+        b AS (SELECT w, count(*) AS copies, row_number() OVER () AS item FROM (SELECT {_tokens_sql('text')} AS w FROM benchmark) WHERE len(w) >= {decontam.MIN_ITEM} GROUP BY w),
+        ds AS ({_runs_sql('d', 'doc_id')}), bs AS ({_runs_sql('b', 'item')}),
         h AS (SELECT DISTINCT doc_id, item, ds.pos - bs.pos AS off FROM ds JOIN bs ON ds.seed = bs.seed),
         a AS (SELECT h.doc_id, h.item, b.copies, d.w AS own, b.w AS it, off, greatest(0, -off) AS st, least(len(b.w) - greatest(0, -off), len(d.w) - greatest(0, off)) AS n, least(13, len(b.w)) AS wide FROM h JOIN d ON h.doc_id = d.doc_id JOIN b ON h.item = b.item),
         s AS (SELECT *, list_transform(range(0, n), lambda k: CASE WHEN own[greatest(0, off) + k + 1] = it[st + k + 1] THEN 1 ELSE 0 END) AS same FROM a),

@@ -258,8 +258,8 @@ def test_decontamination_finds_planted_passages(spark, empty):
     rows = [(0, prose(rng, 80, 3000)), (1, f"{prose(rng, 9)} {items[2]} {prose(rng, 9)}"), (2, items[0].upper()), (3, f"a {swap(items[3], 3)} b"), (4, " ".join(items[3].split()[10:30])), (5, None), (6, ""), (None, items[1]), (7, " ".join(items[3].split()[:8])), (8, items[2]), (8, items[2])]
     docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("item", F.lit(1)).withColumn("agreement", F.lit("x"))
     bench = spark.createDataFrame([(i, t) for i, t in enumerate(items)] + [(9, None), (10, "too short"), (None, items[0])], "item_id long, text string")
-    for limit in (1_000_000, 0):  # broadcast, shuffled
-        got = [(r.doc_id, r.contaminated) for r in decontam.contamination(docs, bench, broadcast_seeds=limit, broadcast_hits=limit).collect()]
+    for limit in (1 << 20, 0):  # broadcast, shuffled
+        got = [(r.doc_id, r.contaminated) for r in decontam.contamination(docs, bench, broadcast_bytes=limit).collect()]
         assert sorted(got, key=str) == sorted([(0, False), (1, True), (2, True), (3, True), (4, True), (5, False), (6, False), (None, True), (7, False), (8, True), (8, True)], key=str)
     left = decontam.drop_contaminated(docs, bench)
     assert left.columns == docs.columns and sorted(r.doc_id for r in left.collect()) == [0, 5, 6, 7]
@@ -288,7 +288,7 @@ def test_decontamination_equals_alignment_over_all_substitutions(spark):
 
     want = {i: max(share(t, x) for x in items) for i, t in enumerate(texts)}
     docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string").repartition(8)
-    for some in (items, [x for x in items if len(x) > 12]):  # with seeds of two lengths, and of one
+    for some in (items, [x for x in items if len(x) > 12]):  # with several families of masks, and with one
         if some is not items:
             want = {i: max(share(t, x) for x in some) for i, t in enumerate(texts)}
         bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(some)], "item_id long, text string")
