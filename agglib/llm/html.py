@@ -11,8 +11,9 @@ holds what (`labelled_pages`); their number is a parameter. `Model.train` takes
 pages in the same form.
 
 Defined results: null or empty html gives an empty text; markup that does not parse is text or is
-passed over, never an error; character references are decoded; a `br` ends a block. Extra columns
-are ignored; repeated rows give repeated results.
+passed over, never an error; character references are decoded; a `br` ends a block. Pages of any
+length and depth are read whole, in time proportional to their length. Extra columns are ignored;
+repeated rows give repeated results; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -41,7 +42,7 @@ SCOPE = {"li": {"ul", "ol", "menu"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table"}
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|</?[A-Za-z](?:[^<>\"']|\"[^\"]*\"|'[^']*')*>", re.S)
 _NAME = re.compile(r"</?([A-Za-z][^\s/>]*)")
-_ATTR = re.compile(r"([^\s=/<>\"']+)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))")
+_ATTR = re.compile(r"(?<![^\s/\"'])([^\s=/<>\"']++)\s*+=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))")
 _PARTS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
 
 
@@ -62,6 +63,8 @@ def parse(page: str) -> tuple[Node, list[Node]]:
     root = Node("#page")
     nodes, order = [root], 0
     stack: list[tuple[str, Node]] = [("#page", root)]  # open elements; inline ones share the node of their block
+    open_at: dict[str, list[int]] = {}  # places of the open elements of a name, so that no end tag searches the stack
+    blocks_at: list[int] = []
     run: list[str] = []
     links = hidden = 0
 
@@ -82,21 +85,32 @@ def parse(page: str) -> tuple[Node, list[Node]]:
         stack[-1][1].length += n
         stack[-1][1].linked += n * bool(links)
 
+    def push(tag: str, node: Node) -> None:
+        open_at.setdefault(tag, []).append(len(stack))
+        if tag in BLOCK:
+            blocks_at.append(len(stack))
+        stack.append((tag, node))
+
     def pop(depth: int) -> None:
         nonlocal links, hidden
-        if any(tag in BLOCK for tag, _ in stack[depth:]):
+        if blocks_at and blocks_at[-1] >= depth:
             flush()
-        for tag, _ in stack[depth:]:
+        while len(stack) > depth:
+            tag = stack.pop()[0]
+            open_at[tag].pop()
+            if tag in BLOCK:
+                blocks_at.pop()
             links -= tag == "a"
             hidden -= tag in CONTROL
-        del stack[depth:]
 
-    def close(tags: Iterable[str], limits: Iterable[str] = ()) -> None:
-        for i in range(len(stack) - 1, 0, -1):
-            if stack[i][0] in tags:
-                return pop(i)
-            if stack[i][0] in limits:
-                return None
+    def nearest(tags: Iterable[str]) -> int:
+        return max([open_at[t][-1] for t in tags if open_at.get(t)], default=0)
+
+    def close(tags: Iterable[str], limit: int = 0) -> None:
+        """End the innermost of the named elements, unless the element at `limit` is inside it."""
+        at = nearest(tags)
+        if at > limit:
+            pop(at)
 
     at, end = 0, len(page)
     while at < end:
@@ -113,14 +127,12 @@ def parse(page: str) -> tuple[Node, list[Node]]:
             continue
         name = _NAME.match(token)[1].lower()
         if token[1] == "/":
-            if name == "p" and not any(t == "p" for t, _ in stack):
+            if name == "br" or name == "p" and not open_at.get("p"):
                 flush()
             elif name in BLOCK:
                 close({name})
-            elif name == "br":
-                flush()
             else:
-                close({name}, BLOCK)
+                close({name}, blocks_at[-1] if blocks_at else 0)
             continue
         if name in RAW:
             if token.endswith("/>") and name in ("svg", "math"):
@@ -128,10 +140,10 @@ def parse(page: str) -> tuple[Node, list[Node]]:
             stop = re.compile(rf"</{re.escape(name)}\b[^>]*>", re.I).search(page, at)
             at = stop.end() if stop else end
             continue
-        if name in CLOSES_P:
-            close({"p"}, BLOCK - {"p"})
+        if name in CLOSES_P and blocks_at and stack[blocks_at[-1]][0] == "p":
+            pop(blocks_at[-1])
         if name in SIBLINGS:
-            close(SIBLINGS[name], SCOPE.get(name, ()))
+            close(SIBLINGS[name], nearest(SCOPE.get(name, ())))
         if name in VOID:
             if name in ("br", "hr"):
                 flush()
@@ -143,9 +155,9 @@ def parse(page: str) -> tuple[Node, list[Node]]:
             node = Node(name, stack[-1][1], {k.lower(): entities.unescape(a or b or c) for k, a, b, c in _ATTR.findall(token[len(name) + 1 : -1])})
             node.parent.kids.append(node)
             nodes.append(node)
-            stack.append((name, node))
+            push(name, node)
         elif not token.endswith("/>"):
-            stack.append((name, stack[-1][1]))
+            push(name, stack[-1][1])
             links += name == "a"
             hidden += name in CONTROL
     pop(1)
@@ -161,6 +173,7 @@ def features(node: Node) -> list[str]:
     for k in ("class", "id", "role", "itemprop", "aria-label"):
         if value := node.attrs.get(k):
             out += [f"name={x.lower()}" for x in set(_PARTS.findall(value)) if not x.isdigit()]
+    unnamed = not out
     if "hidden" in node.attrs or node.attrs.get("aria-hidden") == "true" or "display:none" in node.attrs.get("style", "").replace(" ", "").lower():
         out.append("hidden")
     below = [node, *node.kids]
@@ -168,6 +181,8 @@ def features(node: Node) -> list[str]:
     out.append(f"length={min(6, int(math.log(1 + length, 3)))}")
     if length:
         out.append(f"links={round(4 * linked / length)}")
+    if unnamed:  # without a name the amount of unlinked text tells more
+        out.append("unnamed=" + ("links" if 2 * linked > length else "text" if length >= 27 else "little"))
     return out
 
 
@@ -339,11 +354,40 @@ def _page(rng: random.Random) -> tuple[Node, list[Node]]:
                 out.append(chrome())
         return "".join(out)
 
-    body = el(rng.choice(["article", "article", "main", "div", "section"]), blocks(), 1, named(CONTENT_NAMES))
-    if "<article" not in body[:10] and "<main" not in body[:10]:
-        body = re.sub(r"^<(div|section) data-y", r'<\1 class="content" data-y', body)
-    if rng.random() < 0.5:
-        body = el(rng.choice(["div", "main", "section"]), body + "".join(chrome() for _ in range(rng.randint(0, 2))), 1, named([*CONTENT_NAMES, "wrapper", "container", "layout"]))
+    def link_row() -> str:
+        return el("div", " ".join(f'<a href="#">{_prose(rng, rng.randint(1, 2))}</a>' for _ in range(rng.randint(2, 7))), 0)
+
+    def plain() -> str:
+        """An article without names or landmarks: in bare blocks, unnamed elements, a layout table, broken lines, or a list."""
+        k = rng.randrange(6)
+        if k == 0:
+            return blocks()
+        if k == 1:
+            text = "<br><br>".join(_prose(rng, rng.randint(15, 120)) for _ in range(rng.randint(1, 4)))
+            inner = (el("h1", _prose(rng, 4), 1) if rng.random() < 0.5 else "") + text
+            return el("div", inner, 1)
+        if k == 2:
+            side = el("td", "<br>".join(f'<a href="#">{_prose(rng, 2)}</a>' for _ in range(4)), 0)
+            cells = [side, el("td", blocks(), 1)]
+            return el("table", el("tr", "".join(cells if rng.random() < 0.7 else cells[::-1]), 1), 1)
+        if k == 3:
+            items = "".join(el("li", _prose(rng, rng.randint(6, 40)), 1) for _ in range(rng.randint(3, 9)))
+            return el("div", el("h2", _prose(rng, 4), 1) + el(rng.choice(["ul", "ol"]), items, 1), 1)
+        inner = blocks()
+        for _ in range(rng.randint(1, 5)):
+            inner = el(rng.choice(["div", "div", "section"]), inner, 1)
+        return inner
+
+    if rng.random() < 0.3:
+        body = plain()
+        if rng.random() < 0.4:
+            body = link_row() + body
+        if rng.random() < 0.3:
+            body = el(rng.choice(["ul", "div"]), links(), 0) + body
+    else:
+        body = el(rng.choice(["article", "article", "main", "div", "section"]), blocks(), 1, named(CONTENT_NAMES))
+        if rng.random() < 0.5:
+            body = el(rng.choice(["div", "main", "section"]), body + "".join(chrome() for _ in range(rng.randint(0, 2))), 1, named([*CONTENT_NAMES, "wrapper", "container", "layout"]))
     top = "".join(chrome() for _ in range(rng.randint(0, 3)))
     if rng.random() < 0.5:
         top += el("header", el("h1", _prose(rng, 2), 0) * (rng.random() < 0.4) + el("nav", links(), 0) * (rng.random() < 0.5) + el("p", _prose(rng, 4), 0), 0, named(["header", "masthead"]))
