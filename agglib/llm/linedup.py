@@ -8,13 +8,15 @@ probes the index, for its own length and those up to MAX_EDITS less, with the su
 the edits left and right of them allow. Hits whose character profiles differ too much to be that
 near are dropped; the rest is verified with a banded bit-parallel edit distance.
 
-A class is removed if it is linked with a class that occurs earlier, by (doc_id, line number); of a
-class that is not, the first occurrence is kept.
-
-Defined results: null and blank texts have no lines; a null doc_id is later than any other; rows
-that repeat a doc_id count as one document with all their lines. Lines of under ten characters are
-compared exactly only. Extra columns are ignored by `line_report`; `drop_lines` keeps them. A class
-is told by a 64-bit hash and the length of its line.
+A class is removed if it is linked with a class that occurs earlier; of a class that is not, the first
+occurrence is kept. Earlier is: smaller doc_id, null last; of one doc_id, the smaller hash of the text;
+of equal rows any one is the first; then the line number.
+
+Defined results: null and blank texts have no lines; every row is a document of its own, so rows that
+share a doc_id, null too, are told apart, and of equal rows one keeps its lines. Lines of any length
+are read whole; lines of under ten characters are compared exactly only. Extra columns are ignored by
+`line_report` and `line_membership`; `drop_lines` keeps them, whatever their names. Empty tables give
+empty results. A class is told by a 64-bit hash and the length of its line.
 """
 
 from __future__ import annotations
@@ -26,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import fresh_names, materialise, trimmed
 from .kneser import _blobs, _by_part, unpack
 
 MAX_EDITS = 2
@@ -181,12 +183,20 @@ def _pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 x, y = name[x[ok]], name[y[ok]]
                 if len(x):
                     found.append(np.unique(np.stack([np.minimum(x, y), np.maximum(x, y)], axis=1), axis=0))
+                if sum(map(len, found)) > SIDE_BY_SIDE:
+                    yield from _batches(found)
             a = b
-        if found:
-            pairs = np.unique(np.concatenate(found), axis=0)
-            for i in range(0, len(pairs), 50_000):
-                some = pairs[i : i + 50_000].view(np.int64)
-                yield pa.RecordBatch.from_pydict({"a": some[:, 0].copy(), "b": some[:, 1].copy()})
+        yield from _batches(found)
+
+
+def _batches(found: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """The distinct pairs found so far, which are then forgotten: pairs found again are merged later."""
+    if found:
+        pairs = np.unique(np.concatenate(found), axis=0)
+        found.clear()
+        for i in range(0, len(pairs), 50_000):
+            some = pairs[i : i + 50_000].view(np.int64)
+            yield pa.RecordBatch.from_pydict({"a": some[:, 0].copy(), "b": some[:, 1].copy()})
 
 
 def within(pairs: list[tuple[str, str]], most: int = MAX_EDITS) -> np.ndarray:
@@ -244,10 +254,13 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
 
 
-def _lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, line_no, line, h, n of every line that is not blank."""
-    x = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.posexplode(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")).alias("line_no", "raw"))
-    x = x.select("doc_id", "line_no", F.trim(F.col("raw"), F.lit(_WHITE)).alias("line")).where("line <> ''")
+_BLANK = r"^[ \t\x0b\x0c\r\n]*$"
+
+
+def _lines(docs: DataFrame, id_col: str, text_col: str, row: Column) -> DataFrame:
+    """doc_id, text_key, row, line_no, line, h, n of every line that is not blank; row numbers the rows of docs."""
+    x = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(F.col(text_col)).alias("text_key"), row.alias("row"), F.posexplode(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")).alias("line_no", "raw"))
+    x = x.select("doc_id", "text_key", "row", "line_no", F.trim(F.col("raw"), F.lit(_WHITE)).alias("line")).where("line <> ''")
     return x.withColumn("h", F.xxhash64("line")).withColumn("n", F.length("line"))
 
 
@@ -255,24 +268,25 @@ def linked_lines(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id"
     """(a, b): hashes of distinct lines within the allowed distance, a < b as unsigned numbers."""
     chars = docs.select(F.sum(F.length(text_col).cast("long"))).first()[0] or 0
     bits = max(0, int(np.ceil(np.log2(max(1, chars / 20 / PART_ROWS)))))
-    packed = docs.select(F.col(text_col).alias("text")).mapInArrow(_signatures(bits), "part int, data binary")
-    pairs = materialise(packed.repartition(1 << bits, "part").sortWithinPartitions("part").mapInArrow(_pairs, "a long, b long").distinct(), "line-pairs")
+    packed = docs.select(F.col(text_col).alias("text")).mapInArrow(trimmed(_signatures(bits)), "part int, data binary")
+    pairs = materialise(packed.repartition(1 << bits, "part").sortWithinPartitions("part").mapInArrow(trimmed(_pairs), "a long, b long").distinct(), "line-pairs")
     asked = materialise(pairs.select(F.explode(F.array("a", "b")).alias("w")).distinct(), "asked-lines")
-    texts = _lines(docs, id_col, text_col).select("h", "line").join(asked, F.col("h") == F.col("w"), "left_semi").groupBy("h").agg(F.min("line").alias("line"))
+    texts = _lines(docs, id_col, text_col, F.lit(0)).select("h", "line").join(asked, F.col("h") == F.col("w"), "left_semi").groupBy("h").agg(F.min("line").alias("line"))
     texts = materialise(texts, "line-texts")
     both = pairs.join(texts.select(F.col("h").alias("a"), F.col("line").alias("x")), "a").join(texts.select(F.col("h").alias("b"), F.col("line").alias("y")), "b")
-    return materialise(both.select("a", "b", "x", "y").mapInArrow(_verify, "a long, b long"), "line-links")
+    return materialise(both.select("a", "b", "x", "y").mapInArrow(trimmed(_verify), "a long, b long"), "line-links")
 
 
-def line_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(occurrences: doc_id, line_no, h, n; classes: h, n, first, copies, links, near, earlier), written to the shared folder.
+def line_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", row_col: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """(occurrences: doc_id, text_key, row, line_no, h, n; classes: h, n, first, copies, links, near, earlier), written to the shared folder.
 
-    first orders by null identifier last, identifier, line number; near tells that an earlier class is linked,
-    and earlier holds all of these.
+    first is (no_id, doc_id, text_key, row, line_no) of the first occurrence; near tells that an earlier class is
+    linked, and earlier holds all of these. row_col: a number of each row, where docs has one; otherwise rows are
+    numbered as they are read, once, before they are written.
     """
-    occurrences = materialise(_lines(docs, id_col, text_col).select("doc_id", "line_no", "h", "n"), "line-occurrences")
-    place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "line_no")
-    classes = materialise(occurrences.groupBy("h", "n").agg(F.min(place).alias("first"), F.count("*").alias("copies")), "line-classes")
+    row = F.col(row_col) if row_col else F.monotonically_increasing_id()
+    occurrences = materialise(_lines(docs, id_col, text_col, row).select("doc_id", "text_key", "row", "line_no", "h", "n"), "line-occurrences")
+    classes = materialise(occurrences.groupBy("h", "n").agg(F.min(_place()).alias("first"), F.count("*").alias("copies")), "line-classes")
     links = linked_lines(docs, text_col, id_col)
     both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
     mine, other = classes.select(F.col("h").alias("a"), F.col("first").alias("f1")), classes.select(F.col("h").alias("b"), F.col("first").alias("f2"))
@@ -281,15 +295,21 @@ def line_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return occurrences, materialise(out, "judged-lines")
 
 
-def _judged(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    occurrences, classes = line_classes(docs, id_col, text_col)
-    named = classes.select(F.col("h").alias("h2"), F.col("n").alias("n2"), "first", "links", "near")
-    own = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "line_no")
-    return occurrences.join(named, (F.col("h") == F.col("h2")) & (F.col("n") == F.col("n2"))).select("doc_id", "line_no", "links", (F.col("first").eqNullSafe(own) & ~F.col("near")).alias("kept"))
+def _place() -> Column:
+    return F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "text_key", "row", "line_no")
+
+
+def _judged(docs: DataFrame, id_col: str, text_col: str, row_col: str | None = None) -> DataFrame:
+    """Every line with its class: doc_id, row, line_no, h, n, copies, links, earlier, own (it is the first of its class), kept."""
+    occurrences, classes = line_classes(docs, id_col, text_col, row_col)
+    named = classes.select(F.col("h").alias("h2"), F.col("n").alias("n2"), "first", "copies", "links", "near", "earlier")
+    lines = occurrences.join(named, (F.col("h") == F.col("h2")) & (F.col("n") == F.col("n2")))
+    lines = lines.withColumn("own", F.col("first").eqNullSafe(_place()))
+    return lines.select("doc_id", "row", "line_no", "h", "n", "copies", "links", "earlier", "own", (F.col("own") & ~F.col("near")).alias("kept"))
 
 
 def line_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row a document: doc_id, n_lines, n_kept, n_links (links of its lines' classes)."""
+    """One row a doc_id: doc_id, n_lines, n_kept, n_links (links of its lines' classes), over all its rows."""
     sums = _judged(docs, id_col, text_col).groupBy("doc_id").agg(F.count("*").alias("n"), F.sum(F.col("kept").cast("long")).alias("k"), F.sum("links").alias("l")).withColumnRenamed("doc_id", "d")
     every = docs.select(F.col(id_col).cast("long").alias("doc_id")).distinct()
     zero = lambda c: F.coalesce(c, F.lit(0)).cast("long")
@@ -297,25 +317,23 @@ def line_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def line_membership(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row a line that is not blank, and one without line number for each document that has none.
+    """One row a line that is not blank, and one without line number for each row of docs that has none.
 
     doc_id, line_no, class_id, n_chars (which together tell the class), n_copies (lines of the class), n_links (classes
     linked with it), kept; linked_earlier, on the first line of each class only: the linked classes that occur earlier.
     Every linked pair of classes is so named once, at the later one's first line.
     """
-    occurrences, classes = line_classes(docs, id_col, text_col)
-    named = classes.select(F.col("h").alias("h2"), F.col("n").alias("n2"), "first", "copies", "links", "near", "earlier")
-    own = F.col("first").eqNullSafe(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "line_no"))
-    lines = occurrences.join(named, (F.col("h") == F.col("h2")) & (F.col("n") == F.col("n2")))
-    lines = lines.select("doc_id", F.col("line_no").cast("int").alias("line_no"), F.col("h").alias("class_id"), F.col("n").cast("long").alias("n_chars"), F.col("copies").alias("n_copies"), F.col("links").alias("n_links"), (own & ~F.col("near")).alias("kept"), F.when(own, F.col("earlier")).alias("linked_earlier"))
-    every = docs.select(F.col(id_col).cast("long").alias("doc_id")).distinct()
-    some = occurrences.select(F.col("doc_id").alias("d")).distinct()
-    return lines.unionByName(every.join(some, F.col("doc_id").eqNullSafe(F.col("d")), "left_anti"), allowMissingColumns=True)
+    lines = _judged(docs, id_col, text_col)
+    lines = lines.select("doc_id", F.col("line_no").cast("int").alias("line_no"), F.col("h").alias("class_id"), F.col("n").cast("long").alias("n_chars"), F.col("copies").alias("n_copies"), F.col("links").alias("n_links"), "kept", F.when(F.col("own"), F.col("earlier")).alias("linked_earlier"))
+    blank = docs.where(F.coalesce(F.col(text_col), F.lit("")).rlike(_BLANK)).select(F.col(id_col).cast("long").alias("doc_id"))
+    return lines.unionByName(blank, allowMissingColumns=True)
 
 
 def drop_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with only the kept lines of each text, other lines removed, blank ones kept. Columns stay as they are."""
-    gone = _judged(docs, id_col, text_col).where("NOT kept").groupBy("doc_id").agg(F.collect_set("line_no").alias("__gone")).withColumnRenamed("doc_id", "__d")
-    kept: Column = F.array_join(F.filter(F.split(F.col(text_col), "\n"), lambda _, i: ~F.array_contains("__gone", i)), "\n")
-    both = docs.join(gone, F.col(id_col).cast("long").eqNullSafe(F.col("__d")), "left")
-    return both.withColumn(text_col, F.when(F.col("__gone").isNull(), F.col(text_col)).otherwise(kept)).select(*[F.col(f"`{c}`") for c in docs.columns])
+    row, own, gone = fresh_names(docs, ["row", "own_row", "gone"]).values()
+    numbered = materialise(docs.withColumn(row, F.monotonically_increasing_id()), "numbered-rows")
+    out = _judged(numbered, id_col, text_col, row).where("NOT kept").groupBy(F.col("row").alias(own)).agg(F.collect_set("line_no").alias(gone))
+    kept: Column = F.array_join(F.filter(F.split(F.col(text_col), "\n"), lambda _, i: ~F.array_contains(gone, i)), "\n")
+    both = numbered.join(out, F.col(row) == F.col(own), "left")
+    return both.withColumn(text_col, F.when(F.col(gone).isNull(), F.col(text_col)).otherwise(kept)).select(*[F.col(f"`{c}`") for c in docs.columns])
