@@ -6,7 +6,8 @@ version line, goes on there, and logs the bytes in between as a quarantined gap.
 
 Defined results: a null payload is an empty one; a null page_id is kept as null and never named by
 others unless its whole group has none; rows that share the largest page_id of a payload are all
-responses. Extra columns are ignored. Empty tables write no archive and read back no row.
+responses; repeated rows write a record each. Addresses and payloads of any length are written and read
+whole. Extra columns are ignored. Empty tables write no archive and read back no row.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import deal, open_filesystem, shared_dir
+from .common import deal, materialise, open_filesystem, shared_dir
 
 VERSION = b"WARC/1.1\r\n"
 GZIP = b"\x1f\x8b\x08"
@@ -82,8 +83,9 @@ class Record:
 class Salvage:
     """Iterate over the sound records of an archive's bytes; `gaps` then lists (start, end, reason)."""
 
-    data: bytes
+    data: bytes  # or a memory map
     gaps: list[tuple[int, int, str]] = field(default_factory=list)
+    ahead: dict[bytes, int] = field(default_factory=dict)
 
     def __iter__(self) -> Iterator[Record]:
         pos, bad, why = 0, -1, ""
@@ -105,8 +107,11 @@ class Salvage:
 
     def _next(self, pos: int) -> int:
         """Where the next member or version line may begin."""
-        found = [x for x in (self.data.find(GZIP, pos), self.data.find(b"WARC/1.", pos)) if x >= 0]
-        return min(found, default=len(self.data))
+        for mark in (GZIP, b"WARC/1."):
+            if self.ahead.get(mark, -1) < pos:  # the bytes up to a place found before are not searched again
+                at = self.data.find(mark, pos)
+                self.ahead[mark] = at if at >= 0 else len(self.data)
+        return min(self.ahead.values())
 
     def _member(self, pos: int) -> tuple[list[Record], int]:
         z, out, at = zlib.decompressobj(31), [], pos
@@ -132,18 +137,25 @@ class Salvage:
 
 
 def parse_record(data: bytes, pos: int) -> tuple[Record, int]:
-    """The record at pos and where it ends; ValueError if any check fails."""
+    """The record at pos and where it ends; ValueError if any check fails. Headers are read line by line up to the first bad one."""
     if data[pos : pos + 7] != b"WARC/1.":
         raise ValueError("no version line")
-    end = data.find(b"\r\n\r\n", pos, pos + (1 << 16))
-    if end < 0:
-        raise ValueError("headers do not end")
-    headers = {}
-    for line in data[pos:end].split(b"\r\n")[1:]:
-        name, colon, value = line.partition(b":")
-        if not colon:
+    headers: dict[str, str] = {}
+    at = data.find(b"\r\n", pos, pos + 64) + 2
+    if at < 2:
+        raise ValueError("no version line")
+    while True:
+        end = data.find(b"\r\n", at)
+        if end < 0:
+            raise ValueError("headers do not end")
+        if end == at:
+            break
+        name, colon, value = bytes(data[at:end]).partition(b":")
+        if not colon or not name.strip() or any(c <= 32 or c >= 127 for c in name.strip()):
             raise ValueError("bad header")
         headers[name.strip().lower().decode("latin-1")] = value.strip().decode("utf-8", "replace")
+        at = end + 2
+    end = at - 2
     length = headers.get("content-length", "")
     if not length.isdigit():
         raise ValueError("no length")
@@ -184,19 +196,24 @@ def _write(folder: str, max_bytes: int):
     return run
 
 
-def with_revisits(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", min_bytes: int = 0) -> DataFrame:
+def with_revisits(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", min_bytes: int = 0, salts: int = 32) -> DataFrame:
     """page_id, url, payload, digest, revisit, refers_to: of equal payloads of min_bytes or more the row with the largest id is the response."""
     payload = F.coalesce(F.encode(F.col(payload_col), "UTF-8"), F.lit(b""))
     x = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), payload.alias("payload"))
-    x = x.withColumn("sha", F.unhex(F.sha1("payload")))
-    first = x.where(F.length("payload") >= min_bytes).groupBy("sha").agg(F.max("page_id").alias("top"), F.count("*").alias("n")).where("n > 1").select(F.col("sha").alias("sha2"), "top")
-    x = x.join(first, x.sha == first.sha2, "left")
+    # A payload that many pages share is spread over `salts` keys: counted by key and salt, then by key, and
+    # each salt that occurs gets the group's largest id, so no task holds all rows of a payload.
+    x = x.withColumn("sha", F.unhex(F.sha1("payload"))).withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)))
+    parts = x.where(F.length("payload") >= min_bytes).groupBy("sha", "salt").agg(F.max("page_id").alias("top"), F.count("*").alias("n"))
+    parts = materialise(parts, "payload-counts")
+    tops = parts.groupBy("sha").agg(F.max("top").alias("top"), F.sum("n").alias("n")).where("n > 1").select(F.col("sha").alias("sha1"), "top")
+    first = parts.select(F.col("sha").alias("sha2"), F.col("salt").alias("salt2")).join(tops, F.col("sha2") == F.col("sha1")).select("sha2", "salt2", "top")
+    x = x.join(first, (F.col("sha") == F.col("sha2")) & (F.col("salt") == F.col("salt2")), "left")
     long_enough = F.length("payload") >= min_bytes
     again = long_enough & F.col("top").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("top"))
     return x.select("page_id", "url", "payload", F.lit(None).cast("string").alias("digest"), again.alias("revisit"), F.when(again, F.col("top")).alias("refers_to"))
 
 
-def write_archives(rows: DataFrame, max_bytes: int = 256 << 20) -> list[tuple[str, int]]:
+def write_archives(rows: DataFrame, max_bytes: int = 128 << 20) -> list[tuple[str, int]]:
     """Write the rows of with_revisits as archives in the shared folder; the files written, with their sizes."""
     folder = shared_dir(rows.sparkSession, "warc")
     return [(r.path, r.size) for r in rows.mapInArrow(_write(folder, max_bytes), "path string, size long").collect()]
@@ -206,8 +223,14 @@ RECORD = "path string, offset long, page_id long, url string, record_type string
 GAP = "path string, start long, end long, reason string"
 
 
-def _load(path: str) -> bytes:
+def _load(path: str):
+    """The bytes of an archive: a memory map where the shared folder is a file system, otherwise read whole, at most an archive's size."""
     fs, p = open_filesystem(path)
+    if path.startswith(("/", "file:")):
+        import mmap
+
+        with open(p, "rb") as f:
+            return mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ) if f.seek(0, 2) else b""
     with fs.open_input_stream(p, compression=None) as f:
         return f.read()
 
