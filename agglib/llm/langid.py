@@ -11,8 +11,11 @@ at least `share` of the highest among the languages go into the filter. Predicti
 
 Defined results: null texts and texts without a letter are `und` with score 0, and so is every
 text if nothing was learned; otherwise the language with the largest corrected count, ties to the
-first by name; a text with letters but no known n-gram gets the first language with score 0. Extra
-columns are ignored.
+first by name; a text with letters but no known n-gram gets the first language with score 0. Texts of
+any length are read whole, in pieces that carry their last codes on, so that no n-gram is lost or counted
+twice. Rows are judged by their texts alone, repeated ones alike. Extra columns are ignored by `identify`;
+`keep_known` keeps them; `predict` replaces columns that have its output's names. Empty tables give empty
+results.
 """
 
 from __future__ import annotations
@@ -27,6 +30,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import trimmed
+
 UNKNOWN = "und"
 SIZES = (3, 4)
 PIECE = 1 << 19
@@ -41,15 +46,28 @@ def _letters() -> np.ndarray:
     return _classes["letters"]
 
 
-def letter_codes(text: str) -> tuple[np.ndarray, int]:
-    """Code points of the lower-cased text with each run of other characters as one space, one at either end; and the number of letters."""
-    codes = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), "<u4")
-    ok = _letters()[codes]
-    spaced = np.where(ok, codes, np.uint32(32))
-    spaced = np.concatenate([np.array([32], np.uint32), spaced, np.array([32], np.uint32)])
-    space = spaced == 32
-    keep = ~(space & np.r_[False, space[:-1]])
-    return spaced[keep], int(ok.sum())
+def letter_codes(text: str, piece: int | None = None) -> Iterator[tuple[np.ndarray, int, int]]:
+    """Code points of the lower-cased text with each run of other characters as one space, one at either end.
+
+    In pieces: (codes, how many of them the piece before has given already, letters).
+    """
+    piece, text = piece or PIECE, text.lower()
+    tail = np.zeros(0, np.uint32)
+    for i in range(0, max(1, len(text)), piece):
+        codes = np.frombuffer(text[i : i + piece].encode("utf-32-le", "surrogatepass"), "<u4")
+        ok = _letters()[codes]
+        begin = [] if i else [32]
+        end = [32] if i + piece >= len(text) else []
+        spaced = np.concatenate([tail, np.array(begin, np.uint32), np.where(ok, codes, np.uint32(32)), np.array(end, np.uint32)])
+        space = spaced == 32
+        spaced = spaced[~(space & np.r_[False, space[:-1]])]
+        yield spaced, len(tail), int(ok.sum())
+        tail = spaced[-(max(SIZES) - 1) :]
+
+
+def first_gram(carried: int | np.ndarray, n: int):
+    """The first n-gram of a piece that the pieces before did not have."""
+    return np.maximum(0, carried - (n - 1))
 
 
 def gram_hashes(codes: np.ndarray, n: int) -> np.ndarray:
@@ -109,6 +127,7 @@ class LanguageFilter:
         hits, grams, letters = np.zeros((len(texts), len(self.languages)), np.int64), np.zeros(len(texts), np.int64), np.zeros(len(texts), np.int64)
         held: list[np.ndarray] = []
         of: list[int] = []
+        carried: list[int] = []
 
         def flush() -> None:
             if not held:
@@ -118,32 +137,25 @@ class LanguageFilter:
             ends = np.r_[starts[1:], len(codes)]
             for n in SIZES:
                 found = self.lookup(gram_hashes(codes, n))
-                valid = np.maximum(0, ends - starts - n + 1)
-                np.add.at(grams, of, valid)
-                inside = np.ones(found.shape[1], bool)
-                for back in range(1, n):  # n-grams that reach into the next text
-                    at = ends[:-1] - back
-                    inside[at[(at >= 0) & (at < len(inside))]] = False
-                if not found.shape[1]:
-                    continue
-                found = np.where(inside, found, found.dtype.type(0))
-                begin = np.minimum(starts, found.shape[1] - 1)
+                # From the first new n-gram to the last that does not reach into the next text.
+                begin = np.minimum(starts + first_gram(np.array(carried), n), found.shape[1])
+                stop = np.maximum(begin, ends - n + 1)
+                np.add.at(grams, of, stop - begin)
                 for i in range(len(self.languages)):
                     bit = (found[i // 64] >> found.dtype.type(i % 64)) & found.dtype.type(1)
                     total = np.r_[0, np.cumsum(bit, dtype=np.int64)]
-                    np.add.at(hits[:, i], of, total[np.minimum(ends, len(total) - 1)] - total[begin])
+                    np.add.at(hits[:, i], of, total[stop] - total[begin])
             held.clear()
             of.clear()
+            carried.clear()
 
         size = 0
         for t, text in enumerate(texts):
-            for i in range(0, len(text), PIECE):
-                codes, n = letter_codes(text[i : i + PIECE])
+            for codes, given, n in letter_codes(text):
                 letters[t] += n
-                if not n:
-                    continue
                 held.append(codes)
                 of.append(t)
+                carried.append(given)
                 size += len(codes)
                 if size > PIECE:
                     flush()
@@ -190,10 +202,8 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     for batch in batches:
         for lang, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            text = text.as_py() or ""
-            for i in range(0, len(text), PIECE):
-                codes, _ = letter_codes(text[i : i + PIECE])
-                held.setdefault(lang, []).extend(gram_hashes(codes, n) for n in SIZES)
+            for codes, given, _ in letter_codes(text.as_py() or ""):
+                held.setdefault(lang, []).extend(gram_hashes(codes, n)[first_gram(given, n) :] for n in SIZES)
                 size += len(codes)
             if size > 1 << 21:
                 yield from out()
@@ -213,7 +223,7 @@ def learn(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", l
         bound = F.when(F.col("lang") == lang, F.lit(float(min(1.0, (1.5 * sample_docs + 50) / n)))).otherwise(bound)
     near = x.where(F.pmod(F.col("h"), F.lit(1 << 30)) <= bound * float(1 << 30))
     ranked = near.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("h", "text"))).where(F.col("r") <= sample_docs)
-    counted = ranked.select("lang", "text").mapInArrow(_count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    counted = ranked.select("lang", "text").mapInArrow(trimmed(_count), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     top = counted.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))).where(F.col("r") <= 2 * max_grams)
     table = top.select("lang", "gram", "n").toPandas()  # at most 2 * max_grams a language
     grams: dict[str, np.ndarray] = {}
@@ -255,8 +265,7 @@ def identify(docs: DataFrame, **options) -> DataFrame:
 
 def keep_known(docs: DataFrame, min_share: float = 0.4, errors: float = 5.0, **options) -> DataFrame:
     """The rows of docs whose language is recognised: its corrected hits are min_share of all n-grams and beyond the filter's noise. Columns stay as they are."""
-    x = docs.withColumn("__held", held_out(F.col("doc_id")))
-    model = learn(x.where("NOT __held AND doc_id IS NOT NULL"), **options)
+    model = learn(docs.where(~held_out(F.col("doc_id")) & F.col("doc_id").isNotNull()), **options)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # size follows from max_grams and the languages
 
     @F.pandas_udf("boolean")
