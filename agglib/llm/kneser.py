@@ -13,15 +13,14 @@ A further round carries what the triples say about their first two words (occurr
 followers occur once, twice, more often). Counts are bytes, with lists of the few larger ones.
 
 Defined results: null text is empty: the end token alone; rows with a null doc_id are not learned
-from and not held out; repeated rows count repeatedly; without training rows every token has
-probability one. Extra columns are ignored.
+from and not held out; repeated rows count repeatedly; texts of any length are read whole; without
+training rows every token has probability one. Extra columns are ignored. Empty tables give empty results.
 """
 
 from __future__ import annotations
 
-import mmap
-import tempfile
 import uuid
+from collections import OrderedDict
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -30,14 +29,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, open_filesystem, shared_dir
+from .common import fresh_names, materialise, open_filesystem, shared_dir, trimmed
 from .sets import mix, word_hashes
 
 #: The hash that stands for the end token.
 END = np.uint64(0xE7D05EED0F7E47)
 SHARD_ITEMS = 4_000_000
 TASK_TOKENS = 3_000_000
-_open: dict[str, dict] = {}
+#: Bytes of shards that a worker holds where the shared folder is no file system and files cannot be mapped.
+HELD_BYTES = 256 << 20
+_open: OrderedDict[str, tuple[np.ndarray, bool]] = OrderedDict()
 
 
 def pack(*columns: np.ndarray) -> bytes:
@@ -92,15 +93,26 @@ def _write_arrays(folder: str, name: str, *arrays: np.ndarray) -> str:
 
 
 def _map_file(path: str) -> np.ndarray:
-    """The bytes of a file as a memory map; files of remote stores are copied to an unlinked local one first."""
-    if path.startswith("/"):
-        return np.memmap(path, np.uint8, "r")
-    fs, p = open_filesystem(path)
-    with fs.open_input_stream(p, compression=None) as f, tempfile.TemporaryFile() as local:
-        while piece := f.read(4 << 20):
-            local.write(piece)
-        local.flush()
-        return np.frombuffer(mmap.mmap(local.fileno(), 0, access=mmap.ACCESS_READ), np.uint8)
+    """The bytes of a shard: a memory map where the shared folder is a file system; a shard of a remote store is read into memory, and those used longest ago go when HELD_BYTES are full."""
+    if path not in _open:
+        if path.startswith("/"):
+            _open[path] = (np.memmap(path, np.uint8, "r").view(np.ndarray), False)
+        else:
+            fs, p = open_filesystem(path)
+            with fs.open_input_stream(p, compression=None) as f:
+                _open[path] = (np.frombuffer(f.read(), np.uint8), True)
+            while sum(a.nbytes for a, held in _open.values() if held) > HELD_BYTES:
+                oldest = next(k for k, (_, held) in _open.items() if held)
+                if oldest == path:
+                    break
+                del _open[oldest]
+        folder = path.rsplit("/", 1)[0]
+        for k in [k for k in _open if not k.startswith(folder)]:  # of models before this one
+            del _open[k]
+        while len(_open) > 4096:  # a process may have so many maps
+            _open.popitem(last=False)
+    _open.move_to_end(path)
+    return _open[path][0]
 
 
 def _arrays(path: str | None, n: int, kinds: str) -> list[np.ndarray]:
@@ -153,10 +165,8 @@ class Vocabulary:
     paths: list[str | None]
     sizes: list[int]
     totals: list[int]
-    key: str = ""
 
     def __post_init__(self):
-        self.key = self.key or uuid.uuid4().hex
         self.offsets = np.r_[0, np.cumsum(self.sizes)].astype(np.int64)
 
     @property
@@ -171,10 +181,7 @@ class Vocabulary:
         return (hashes >> np.uint64(64 - self.bits)).astype(np.int64) if self.bits else np.zeros(len(hashes), np.int64)
 
     def _shard(self, t: int) -> list[np.ndarray]:
-        held = _open.setdefault(self.key, {})
-        if t not in held:
-            held[t] = _arrays(self.paths[t], self.sizes[t], "<u8 <u8")
-        return held[t]
+        return _arrays(self.paths[t], self.sizes[t], "<u8 <u8")
 
     def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(id, count) of sorted distinct hashes; id `words` and count 0 for unknown ones."""
@@ -493,11 +500,8 @@ class Model:
         parts = _part_of_pairs(self.vocabulary.offsets, self.first_part, keys)
         order = np.argsort(parts, kind="stable")
         cut = np.searchsorted(parts[order], np.arange(len(self.pairs) + 1))
-        held = _open.setdefault(self.vocabulary.key + "pairs", {})
         for p in np.flatnonzero(np.diff(cut)).tolist():
-            if p not in held:
-                held[p] = _arrays(*self.pairs[p], "<u8 <u4")
-            known, count = held[p]
+            known, count = _arrays(*self.pairs[p], "<u8 <u4")
             if len(known):
                 rows = order[cut[p] : cut[p + 1]]
                 some = keys[rows]
@@ -517,11 +521,8 @@ class Model:
     def _triples_of(self, keys: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(count of each pair, count of each with the id before it)."""
         pair, triple = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
-        held = _open.setdefault(self.vocabulary.key + "triples", {})
         for p, rows in self._parts_of(keys):
-            if p not in held:
-                held[p] = _sections(*self.triples[p], "<u8 <u4 <u4 <u4 <u4 u1")
-            known, start, ids, places, values, narrow = held[p]
+            known, start, ids, places, values, narrow = _sections(*self.triples[p], "<u8 <u4 <u4 <u4 <u4 u1")
             if not len(known):
                 continue
             at = np.minimum(np.searchsorted(known, keys[rows]), len(known) - 1)
@@ -545,11 +546,8 @@ class Model:
     def _pair_contexts_of(self, keys: np.ndarray) -> np.ndarray:
         """(4, n): occurrences before another word; once, twice, more often followed, of pair keys."""
         out = np.zeros((4, len(keys)), np.int64)
-        held = _open.setdefault(self.vocabulary.key + "pair-contexts", {})
         for p, rows in self._parts_of(keys):
-            if p not in held:
-                held[p] = _sections(*self.pair_contexts[p], "<u8" + " <u4" * 8 + " u1" * 4)
-            known, *rest = held[p]
+            known, *rest = _sections(*self.pair_contexts[p], "<u8" + " <u4" * 8 + " u1" * 4)
             if len(known):
                 at = np.minimum(np.searchsorted(known, keys[rows]), len(known) - 1)
                 hit = known[at] == keys[rows]
@@ -563,11 +561,8 @@ class Model:
         out = np.zeros((width, len(ids)), np.int64)
         offsets = self.vocabulary.offsets
         cut = np.searchsorted(ids, offsets)
-        held = _open.setdefault(self.vocabulary.key + "contexts", {})
         for t in np.flatnonzero(np.diff(cut)).tolist():
-            if t not in held:
-                held[t] = _arrays(*self.contexts[t], "<u4 " * width)
-            for row, x in enumerate(held[t]):
+            for row, x in enumerate(_arrays(*self.contexts[t], "<u4 " * width)):
                 if len(x):
                     out[row, cut[t] : cut[t + 1]] = x[ids[cut[t] : cut[t + 1]] - offsets[t]]
         return out
@@ -630,8 +625,8 @@ def train(texts: DataFrame, text_col: str = "text", shard_items: int = SHARD_ITE
     x = texts.select(F.col(text_col).alias("text"))
     chars = x.agg(F.sum(F.length("text").cast("long"))).first()[0] or 0
     bits = max(0, int(np.ceil(np.log2(max(1, chars / 6 / shard_items)))))
-    words = x.mapInArrow(_count_words(bits), "part int, data binary").repartition(1 << bits, "part").sortWithinPartitions("part")
-    found = {r.part: r for r in words.mapInArrow(_merge_words(folder), "part int, path string, n long, total long").collect()}
+    words = x.mapInArrow(trimmed(_count_words(bits)), "part int, data binary").repartition(1 << bits, "part").sortWithinPartitions("part")
+    found = {r.part: r for r in words.mapInArrow(trimmed(_merge_words(folder)), "part int, path string, n long, total long").collect()}
     parts = range(1 << bits)
     voc = Vocabulary(bits, [found[p].path if p in found else None for p in parts], [found[p].n if p in found else 0 for p in parts], [found[p].total if p in found else 0 for p in parts])
     if voc.words >= 1 << 32:
@@ -639,12 +634,12 @@ def train(texts: DataFrame, text_col: str = "text", shard_items: int = SHARD_ITE
     shared = spark.sparkContext.broadcast(voc)  # a few numbers a shard
     first = _pair_parts(voc)
     count, merge_parts, kind = (_count_pairs, _merge_pairs, "pairs") if order == 2 else (_count_triples, _merge_triples, "triples")
-    pairs = x.mapInArrow(count(shared), "part int, data binary").repartition(int(first[-1]), "part").sortWithinPartitions("part")
-    notes = materialise(pairs.mapInArrow(merge_parts(shared, folder), NOTE), "pair-notes")
+    pairs = x.mapInArrow(trimmed(count(shared)), "part int, data binary").repartition(int(first[-1]), "part").sortWithinPartitions("part")
+    notes = materialise(pairs.mapInArrow(trimmed(merge_parts(shared, folder)), NOTE), "pair-notes")
     pair_rows = {r.part: r for r in notes.where(F.col("kind") == kind).select("part", "path", "n", "stats").collect()}
     begins = [r.stats for r in notes.where("kind = 'begin'").select("stats").collect()]
     halves = notes.where("kind IN ('first', 'second')").select("part", "kind", "data").repartition(1 << bits, "part").sortWithinPartitions("part")
-    context_rows = {r.part: r for r in halves.mapInArrow(_merge_words_of_pairs(shared, folder, order + 2), NOTE).select("part", "path", "n", "stats").collect()}
+    context_rows = {r.part: r for r in halves.mapInArrow(trimmed(_merge_words_of_pairs(shared, folder, order + 2)), NOTE).select("part", "path", "n", "stats").collect()}
     n = np.sum([r.stats[:8] for r in pair_rows.values()] or [[0] * 8], axis=0)
     low = np.sum([r.stats for r in context_rows.values()] or [[0] * 6], axis=0)
     rows = x.count()
@@ -655,7 +650,7 @@ def train(texts: DataFrame, text_col: str = "text", shard_items: int = SHARD_ITE
     if order == 2:
         return Model(voc, first, [place(pair_rows, p) for p in range(int(first[-1]))], context_files, discounts(n.tolist()), discounts(low[:4].tolist()), (*begin.tolist(), rows), low_stats)
     carried = notes.where("kind = 'context'").select("part", "data").repartition(int(first[-1]), "part").sortWithinPartitions("part")
-    pair_contexts = {r.part: r for r in carried.mapInArrow(_merge_contexts(folder), NOTE).select("part", "path", "stats").collect()}
+    pair_contexts = {r.part: r for r in carried.mapInArrow(trimmed(_merge_contexts(folder)), NOTE).select("part", "path", "stats").collect()}
     every = range(int(first[-1]))
     triples = [(pair_rows[p].path, pair_rows[p].stats[8:]) if p in pair_rows else (None, []) for p in every]
     contexts = [(pair_contexts[p].path, pair_contexts[p].stats) if p in pair_contexts else (None, []) for p in every]
@@ -665,7 +660,7 @@ def train(texts: DataFrame, text_col: str = "text", shard_items: int = SHARD_ITE
 def score_rows(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
     """The columns `keep` of docs with n_tokens, n_known, train_tokens, base_score, score."""
     shared = docs.sparkSession.sparkContext.broadcast(model)  # paths and sizes of the shards
-    x = docs.select(*keep, F.col(text_col).alias("__text"))
+    x = docs.select(*keep, F.col(text_col).alias(fresh_names(docs, ["text"])["text"]))
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in x.schema.fields[:-1])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -675,7 +670,7 @@ def score_rows(docs: DataFrame, model: Model, keep: list[str], text_col: str = "
             own = [c[a:b] for c in batch.columns[:-1]]
             yield pa.RecordBatch.from_arrays([*own, pa.array(counts, pa.int64()), pa.array(known, pa.int64()), pa.array([m.vocabulary.tokens] * (b - a), pa.int64()), pa.array(base, pa.float64()), pa.array(score, pa.float64())], names=[*keep, "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
-    return x.mapInArrow(run, f"{fields}, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return x.mapInArrow(trimmed(run), f"{fields}, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 
 
 def held_out(doc_id: Column, folds: int = 7, fold: int = 2) -> Column:
