@@ -15,7 +15,8 @@ A key is one byte (0; 1 for a null identifier, which sorts last) and the identif
 big-endian bytes with the sign bit flipped, so that bytes sort as numbers do.
 
 Defined results: null text is empty and has the end id alone; rows that repeat an identifier are
-separate entries in the order of their text's hash, then text; extra columns are ignored.
+separate entries in the order of their text's hash, then text; texts of any length are encoded whole;
+extra columns are ignored; an empty table writes no shard and reads back no row.
 """
 
 from __future__ import annotations
@@ -33,14 +34,15 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import deal, open_filesystem, shared_dir
+from .common import deal, open_filesystem, release, shared_dir, trimmed
 from .sets import mix
 
 MAGIC = b"AGGSST01"
 FOOTER = struct.Struct("<QQQQQQ8s")
-#: Pieces whose ids a worker keeps at hand; beyond this it starts anew, which costs time alone.
-CACHE_PIECES = 2_000_000
-CHUNK = 1 << 21
+#: Bytes of the table of piece ids that a worker keeps at hand; beyond this it starts anew, which costs time alone.
+CACHE_BYTES = 48 << 20
+#: Bytes of text that are looked up at once.
+CHUNK = 1 << 20
 _workers: dict[str, Encoder] = {}
 
 _rng = np.random.default_rng(77)
@@ -68,12 +70,15 @@ class Encoder:
 
         self.tok = Tokenizer.from_file(path)
         state = json.loads(self.tok.to_str())
+        state.pop("model", None)
         pre = state.get("pre_tokenizer") or {}
         self.added = [t["content"] for t in state.get("added_tokens", [])]
         self.by_piece = pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and not state.get("normalizer")
         size = self.tok.get_vocab_size(with_added_tokens=True)
         names = [self.tok.id_to_token(i) or "" for i in range(size)]
         self.starts = np.array([n.startswith("\u0120") or n == "\u010a" for n in names])
+        del names
+        release()  # what reading the vocabulary took
         self._reset()
 
     def _reset(self) -> None:
@@ -83,6 +88,10 @@ class Encoder:
         self.keys = np.zeros(0, np.uint64)
         self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
 
+    @property
+    def nbytes(self) -> int:
+        return sum(a.nbytes for a in (self.slots, self.entry, self.check, self.at, self.length, self.keys, self.pool))
+
     def _find(self, h: np.ndarray) -> np.ndarray:
         """The entry of each hash, -1 for unknown ones."""
         mask = np.uint64(len(self.slots) - 1)
@@ -137,7 +146,7 @@ class Encoder:
         if 2 * len(self.keys) > len(self.slots):
             size = len(self.slots)
             while 2 * len(self.keys) > size:
-                size *= 4
+                size *= 2
             self.slots, self.entry = np.zeros(size, np.uint64), np.zeros(size, np.int32)
             self._place(self.keys, np.arange(len(self.keys)))
         else:
@@ -206,7 +215,7 @@ class Encoder:
             use = ~whole[row_of]
             if not use.all():
                 h, check, first, size, row_of = h[use], check[use], first[use], size[use], row_of[use]
-            if len(self.keys) > CACHE_PIECES:
+            if self.nbytes > CACHE_BYTES:
                 self._reset()
             entry = self._find(h)
             unknown = np.flatnonzero(entry < 0)
@@ -403,7 +412,7 @@ def write_shards(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_c
     order = [F.col("doc_id").asc_nulls_last(), F.xxhash64("text").asc()]
     n = max(1, -(-x.count() // shard_docs))
     ranged = x.repartitionByRange(n, *order).sortWithinPartitions(*order, F.col("text").asc_nulls_first())
-    written = sorted((r.shard, r.path, r.n_docs, r.n_ids) for r in ranged.mapInArrow(_write(folder, tokenizer, end_id), "shard int, path string, n_docs long, n_ids long").collect())
+    written = sorted((r.shard, r.path, r.n_docs, r.n_ids) for r in ranged.mapInArrow(trimmed(_write(folder, tokenizer, end_id)), "shard int, path string, n_docs long, n_ids long").collect())
     out, before = [], 0
     for _, path, n_docs, n_ids in written:
         out.append((path, before, n_docs, n_ids))
@@ -432,7 +441,7 @@ def _read(with_ids: bool):
 def read_shards(spark, shards: list[tuple], with_ids: bool = False) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32, ids of every entry, one task a shard."""
     rows = deal(spark, [(s[0], s[1]) for s in shards], "path string, base long")
-    return rows.mapInArrow(_read(with_ids), "doc_id long, start long, n_tokens long, ids_crc32 long, ids binary")
+    return rows.mapInArrow(trimmed(_read(with_ids)), "doc_id long, start long, n_tokens long, ids_crc32 long, ids binary")
 
 
 def round_trip(docs: DataFrame, tokenizer: str, **options) -> DataFrame:
