@@ -8,17 +8,17 @@ from pyspark.sql import functions as F
 from .common import materialise
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, root) for every node of an edge; root is the smallest node of its component.
 
     Alternates two contractions: every node hands its larger neighbours to its smallest neighbour,
     then its smaller ones. Both need one minimum per node, which is aggregated before the shuffle;
-    the edges shrink to stars around the roots.
+    the edges shrink to stars around the roots, in a number of rounds that grows with the logarithm of a component.
     """
     x = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct()
     x = materialise(x, "edges")
     mark = None
-    for _ in range(rounds):
+    while True:
         both = x.unionByName(x.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("n"), F.least("u", "m").alias("m"))
         large = both.where("v > u").join(least, F.col("u") == F.col("n")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
@@ -30,6 +30,4 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -
         if now == mark:
             break
         mark = now
-    else:
-        raise RuntimeError("components did not settle")
     return x.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(x.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, fresh_names, materialise
+from .common import WORD, fresh_names, materialise, trimmed
 from .graph import components
 from .sets import mix, shingle_sets, word_hashes
 
@@ -198,7 +198,7 @@ def _first_row() -> Column:
 def _judged(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int, margin: float, block_docs: int, block_bytes: int) -> DataFrame:
     """doc_id, key, n_shingles, first of every row; first is the row (no_id, doc_id, key) that stands for its group, null for rows without shingles."""
     small = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).select("doc_id", "text", _row_key(F.col("doc_id"), F.col("text")).alias("key"))
-    sketched = materialise(small.mapInArrow(lambda it: _sketch_rows(it, size), "doc_id long, key long, n_shingles long, fp binary, bytes long, registers binary"), "sketches")
+    sketched = materialise(small.mapInArrow(trimmed(lambda it: _sketch_rows(it, size)), "doc_id long, key long, n_shingles long, fp binary, bytes long, registers binary"), "sketches")
     # A set is named by a hash of its fingerprint: identifiers may be null or repeated with other texts.
     reps = sketched.where("fp IS NOT NULL").groupBy("fp").agg(F.min(_first_row()).alias("own"), F.first(F.struct("bytes", "registers")).alias("x"))
     reps = materialise(reps.select("fp", F.xxhash64("fp").alias("rep"), "own", "x.bytes", "x.registers"), "representatives")
@@ -222,7 +222,7 @@ def _judged(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int
         texts = texts.dropDuplicates(["key"])
     rows = known.join(texts, F.col("own") == F.col("key")).select(F.explode("todo").alias("t"), "rep", "fp", "registers", "text").select("t.pair", "t.side", "rep", "fp", "registers", "text")
     dealt = rows.repartition("pair").sortWithinPartitions("pair", "side", "rep")
-    edges = dealt.mapInArrow(_links(size, percent, margin), "a long, b long")
+    edges = dealt.mapInArrow(trimmed(_links(size, percent, margin)), "a long, b long")
     roots = components(edges)
     own = reps.select("fp", "rep", "own")
     # Groups of one name themselves. Both sides are written first, so that a large group is split when joined.
