@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import math
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import Column
@@ -11,11 +12,18 @@ from pyspark.sql import functions as F
 
 @dataclass(frozen=True)
 class Combiner:
+    """agg aggregates rows, merge partial results (agg itself if None), fold numbers at the driver.
+
+    inverse(whole, part) takes a part back out; without one, edits recompute. whole: whole numbers stay whole.
+    """
+
     name: str
     agg: Callable[[Column], Column]
     identity: float | None
     inverse: Callable[[Column, Column], Column] | None = None
-    merge: Callable[[Column], Column] | None = None  # of partial results; agg itself if None
+    merge: Callable[[Column], Column] | None = None
+    fold: Callable[[Sequence[float]], float] = sum
+    whole: bool = True
 
     def combine(self, c: Column) -> Column:
         return (self.merge or self.agg)(c)
@@ -26,9 +34,10 @@ _COMBINERS = {
     for c in (
         Combiner("sum", F.sum, 0.0, lambda whole, part: whole - part),
         Combiner("count", F.count, 0.0, lambda whole, part: whole - part, merge=F.sum),
-        Combiner("min", F.min, None),
-        Combiner("max", F.max, None),
-        Combiner("product", F.product, 1.0, lambda whole, part: F.when(part != 0, whole / part)),
+        Combiner("min", F.min, None, fold=min),
+        Combiner("max", F.max, None, fold=max),
+        # A product over 0 cannot be taken back, so edits recompute it.
+        Combiner("product", F.product, 1.0, fold=math.prod, whole=False),
     )
 }
 

@@ -5,6 +5,8 @@ from __future__ import annotations
 from dataclasses import dataclass
 from typing import NamedTuple
 
+from . import combiners
+
 
 class AggKey(NamedTuple):
     obj: str
@@ -53,9 +55,21 @@ UNIVARIATE = tuple(k for k, v in KINDS.items() if not v.bivariate)
 
 
 def register(name: str, kind: AggKind) -> None:
-    """Add a basic aggregate, of a registered transform and a sum, for recipes of one's own."""
+    """Add a basic aggregate, of a registered transform and a registered combiner, for recipes of one's own."""
     if name in KINDS:
         raise ValueError(f"aggregate {name} exists")
-    if kind.combiner not in ("sum", "min", "max"):
-        raise ValueError("the library keeps sums, minima and maxima")
+    if kind.combiner not in combiners.names():
+        raise ValueError(f"unknown combiner {kind.combiner}")
+    if kind.exact and not combiners.get(kind.combiner).whole:
+        raise ValueError(f"{kind.combiner} does not keep whole numbers exact")
     KINDS[name] = kind
+
+
+def combiner_of(agg: str) -> combiners.Combiner:
+    """The combiner of an aggregate; what is not listed, as counts of deleted rows, is summed."""
+    return combiners.get(KINDS[agg].combiner if agg in KINDS else "sum")
+
+
+def of_slot(slot: str) -> AggKind:
+    """The kind of aggregate that fills a recipe's slot."""
+    return KINDS["pxy" if slot == "pxy" else slot[:-1]]

@@ -14,7 +14,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-from .keys import KINDS, AggKey, pair
+from .keys import KINDS, AggKey, of_slot, pair
 
 
 class ColumnAlgebra:
@@ -240,7 +240,7 @@ def slot_power(slot: str) -> tuple[int, int]:
     """Powers of the first and second column's scale in a slot."""
     if slot == "pxy":
         return (1, 1)
-    p = KINDS[slot[:-1]].power[0]
+    p = of_slot(slot).power[0]
     return (p, 0) if slot.endswith("x") else (0, p)
 
 

@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions import combiners
+from ..functions.keys import KINDS, combiner_of
+
 
 def height_of(chunks: int, fanout: int = 2) -> int:
     """Levels above the leaves until one node covers all chunks."""
@@ -17,30 +22,67 @@ def height_of(chunks: int, fanout: int = 2) -> int:
 
 def merged(group: list[str], log: DataFrame) -> DataFrame:
     """Merge rows of the log by `group`, which names obj and agg among others, each aggregate by its own combiner."""
-    x = log.groupBy(*group).agg(
-        F.sum("value").cast("decimal(38,0)").alias("__sv"), F.min("value").alias("__iv"), F.max("value").alias("__av"),
-        F.sum("real").alias("__sr"), F.min("real").alias("__ir"), F.max("real").alias("__ar"),
-        F.sum("n").alias("n"), F.sum("leaves").alias("leaves"),
-    )
-    pick = lambda s: F.when(F.col("agg") == "min", F.col(f"__i{s}")).when(F.col("agg") == "max", F.col(f"__a{s}")).otherwise(F.col(f"__s{s}"))
-    return x.select(*group, pick("v").alias("value"), pick("r").alias("real"), "n", "leaves")
+    by: dict[str, list[str]] = {}
+    for agg, kind in KINDS.items():
+        if kind.combiner != "sum":
+            by.setdefault(kind.combiner, []).append(agg)
+    aggs = [F.sum("value").cast("decimal(38,0)").alias("__v"), F.sum("real").alias("__r")]
+    for name in by:
+        f = combiners.get(name)
+        value = f.combine(F.col("value")) if f.whole else F.max(F.lit(None).cast("decimal(38,0)"))
+        aggs += [value.cast("decimal(38,0)").alias(f"__v_{name}"), f.combine(F.col("real")).cast("double").alias(f"__r_{name}")]
+    x = log.groupBy(*group).agg(*aggs, F.sum("n").alias("n"), F.sum("leaves").alias("leaves"))
+
+    def pick(side: str) -> Column:
+        out = F.col(f"__{side}")
+        for name, names in by.items():
+            out = F.when(F.col("agg").isin(names), F.col(f"__{side}_{name}")).otherwise(out)
+        return out
 
+    return x.select(*group, pick("v").alias("value"), pick("r").alias("real"), "n", "leaves")
 
-def build_levels(leaves: DataFrame, height: int, fanout: int = 2) -> DataFrame:
-    """The rows of all levels that leaves contribute to. Rows of one node from several calls merge to its value.
 
-    Each leaf is lifted to all of its ancestors; the sums of a partition's leaves are formed before
-    the one shuffle, so few rows a node cross it.
-    """
-    lifted = leaves.select("obj", "agg", F.explode(F.sequence(F.lit(0), F.lit(height))).alias("level"), "node", "value", "real", "n", "leaves")
+def lifted(rows: DataFrame, low: Column, high: Column, fanout: int = 2) -> DataFrame:
+    """Each row of the log once for every level from low to high, at the node above it there."""
+    x = rows.withColumn("__to", F.explode(F.sequence(low.cast("int"), high.cast("int"))))
+    step = F.col("__to") - F.col("level")
     if fanout == 2:
-        up = F.call_function("shiftright", F.col("node"), F.col("level"))
+        up = F.call_function("shiftright", F.col("node"), step)
     else:
-        up = F.floor(F.col("node") / F.pow(F.lit(float(fanout)), F.col("level"))).cast("long")
-    out = merged(["obj", "agg", "level", "node"], lifted.withColumn("node", up))
+        up = F.floor(F.col("node") / F.pow(F.lit(float(fanout)), step)).cast("long")
+    return x.withColumn("node", up).withColumn("level", F.col("__to")).drop("__to")
+
+
+def build_levels(leaves: DataFrame, height: int, fanout: int = 2, above: int = 0) -> DataFrame:
+    """The rows of the levels from `above` to height that rows of one level contribute to. Rows of one node from several calls merge to its value.
+
+    Each leaf is lifted to its ancestors; the sums of a partition's leaves are formed before the one
+    shuffle, so few rows a node cross it.
+    """
+    out = merged(["obj", "agg", "level", "node"], lifted(leaves, F.lit(above), F.lit(height), fanout))
     return out.select("obj", "agg", F.col("level").cast("int").alias("level"), "node", "value", "real", "n", "leaves")
 
 
+#: Levels that one pass lifts rows to, in trees higher than twice that.
+STRIDE = 8
+
+
+def level_parts(leaves: DataFrame, height: int, write: Callable[[DataFrame], DataFrame]) -> Iterator[DataFrame]:
+    """The rows of all levels, in parts that are written by `write`: high trees a few levels at a time, each part from the top of the one before.
+
+    So a leaf is lifted to STRIDE levels instead of all, and the next pass begins with 1 / 2^STRIDE of the rows.
+    """
+    if height <= 2 * STRIDE:
+        yield write(build_levels(leaves, height))
+        return
+    rows, low = leaves, 0
+    while low < height:
+        top = min(height, low + STRIDE)
+        part = write(build_levels(rows, top, 2, low + 1 if low else 0))
+        yield part
+        rows, low = part.where(F.col("level") == top), top
+
+
 def cover(first: int, last: int, min_level: int = 0, fanout: int = 2) -> list[tuple[int, int]]:
     """(level, node): the maximal nodes whose chunks make up [first, last). Both ends lie on borders of min_level."""
     out, level, span = [], min_level, fanout**min_level
@@ -110,7 +152,8 @@ def prefix(leaves: DataFrame, block: int = 4096) -> DataFrame:
 
     Sums run inside blocks of leaves; the sums of whole blocks before are one row a block.
     """
-    x = leaves.where(~F.col("agg").isin("min", "max")).withColumn("block", F.floor(F.col("node") / block).cast("long"))
+    fixed = [a for a in KINDS if combiner_of(a).name != "sum"]
+    x = leaves.where(~F.col("agg").isin(fixed)).withColumn("block", F.floor(F.col("node") / block).cast("long"))
     inner = Window.partitionBy("obj", "agg", "block").orderBy("node").rowsBetween(Window.unboundedPreceding, -1)
     outer = Window.partitionBy("obj", "agg").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     zero = {"value": F.lit(0).cast("decimal(38,0)"), "real": F.lit(0.0), "n": F.lit(0).cast("long")}

@@ -8,7 +8,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import recipes, transforms
-from ..functions.keys import KINDS
+from ..functions.combiners import Combiner, get
+from ..functions.keys import of_slot
 from ..operators.tree import cover_rows
 from .query import Plan
 
@@ -16,8 +17,8 @@ from .query import Plan
 BROADCAST_ROWS = 500_000
 
 
-def _kind(slot: str) -> str:
-    return "min" if slot.startswith("min") else "max" if slot.startswith("max") else "sum"
+def _combiner(slot: str) -> Combiner:
+    return get(of_slot(slot).combiner)
 
 
 def plan_rows(spark: SparkSession, plans: Sequence[Plan], columns: Sequence[str], scales: dict[str, int | None]) -> tuple[DataFrame, DataFrame]:
@@ -57,7 +58,7 @@ def rest_rows(queries: DataFrame, base: DataFrame, width: int, columns: Sequence
     ok_xy = ok_x & F.col("yr").isNotNull()
     aggs: list[Column] = []
     for s in slots:
-        kind = KINDS["pxy" if s == "pxy" else s[:-1]]
+        kind = of_slot(s)
         names = ("x", "y") if s == "pxy" else (s[-1],)
         exact_at = F.col("ex") & F.col("ey") if s == "pxy" else F.col(f"e{names[0]}")
         # y slots, and x slots beside them, count complete pairs; for one column y is x itself
@@ -69,8 +70,8 @@ def rest_rows(queries: DataFrame, base: DataFrame, width: int, columns: Sequence
             v = F.lit(None).cast("decimal(38,0)")
         units = [F.col(f"{n}r") if kind.exact else F.col(f"{n}r") / F.pow(F.lit(10.0), F.col(f"s{n}")) for n in names]
         d = F.when(present if not kind.exact else ~exact_at & present, transforms.apply(kind.transform, *units).cast("double"))
-        f = {"sum": F.sum, "min": F.min, "max": F.max}[_kind(s)]
-        aggs += [f(v).cast("decimal(38,0)").alias(f"v_{s}"), f(d).alias(f"r_{s}"), F.sum(present.cast("long")).alias(f"n_{s}")]
+        f = _combiner(s)
+        aggs += [(f.agg(v) if f.whole else F.max(F.lit(None).cast("decimal(38,0)"))).cast("decimal(38,0)").alias(f"v_{s}"), f.agg(d).cast("double").alias(f"r_{s}"), F.sum(present.cast("long")).alias(f"n_{s}")]
     wide = both.groupBy("query_id").agg(*aggs)
     return wide.select("query_id", F.inline(F.array(*[F.struct(F.lit(s).alias("slot"), F.col(f"v_{s}").alias("value"), F.col(f"r_{s}").alias("real"), F.col(f"n_{s}").alias("n")) for s in slots])))
 
@@ -79,15 +80,16 @@ def finish(queries: DataFrame, rows: DataFrame, slots: Sequence[str], stats: Seq
     """(query_id, stat, value, n): merge the rows of each query slot by slot and close each statistic."""
     aggs: list[Column] = []
     for s in slots:
-        f = {"sum": F.sum, "min": F.min, "max": F.max}[_kind(s)]
+        f = _combiner(s)
         mine = F.col("slot") == s
-        aggs += [f(F.when(mine, F.col("value"))).cast("decimal(38,0)").alias(f"v_{s}"), f(F.when(mine, F.col("real"))).alias(f"r_{s}"), F.sum(F.when(mine, F.col("n"))).alias(f"n_{s}")]
+        whole = f.combine(F.when(mine, F.col("value"))) if f.whole else F.max(F.lit(None).cast("decimal(38,0)"))
+        aggs += [whole.cast("decimal(38,0)").alias(f"v_{s}"), f.combine(F.when(mine, F.col("real"))).cast("double").alias(f"r_{s}"), F.sum(F.when(mine, F.col("n"))).alias(f"n_{s}")]
     wide = queries.select("query_id", "stat", "sx", "sy").join(rows.groupBy("query_id").agg(*aggs), "query_id", "left")
     # Each step a projection of its own, so that no formula repeats what it is made of.
     units = {}
     for s in slots:
         px, py = recipes.slot_power(s)
-        scale = F.pow(F.lit(10.0), F.col("sx") * px + F.col("sy") * py) if KINDS["pxy" if s == "pxy" else s[:-1]].exact else F.lit(1.0)
+        scale = F.pow(F.lit(10.0), F.col("sx") * px + F.col("sy") * py) if of_slot(s).exact else F.lit(1.0)
         units[s] = F.coalesce(F.col(f"v_{s}").cast("double") / scale, F.col(f"r_{s}"))
     rows_n = F.lit(0).cast("long")
     for stat in stats:

@@ -10,8 +10,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import recipes
-from ..functions.keys import KINDS, AggKey
+from ..functions.combiners import get as combiner
+from ..functions.keys import AggKey, of_slot
 from ..operators import chunks, positions, tree
+from ..sources.shared import small
 from ..sources.tables import ColumnSpec
 from . import batch, cost, planner
 from .catalog import Catalog
@@ -43,8 +45,12 @@ class Engine:
         self.nulls = set(nulls)
         self.catalog = Catalog(self.spark)
         self.hot: dict[AggKey, dict[tuple[int, int], tuple]] | None = None
+        self.hot_level = 0
         self.deleted = 0
         self.clock = 0
+        self.edited = None  # chunks whose rows are no longer those of the base copy, see operators.maintain
+        self.policies: list = []  # memory policies: they hear of edits and answer for spilled trees
+        self.applied: dict[str, int] = {}  # the last batch of each stream that was appended
 
     @classmethod
     def register(cls, df: DataFrame, order_by: Sequence, specs: Sequence[ColumnSpec], width: int | None = None, options: Options | None = None, partitions: int | None = None) -> Engine:
@@ -117,6 +123,7 @@ class Engine:
         missing = {k: v for k, v in missing.items() if v}
         if not missing:
             return
+        self.settle_cuts()
         union = IntervalSet(p for parts in missing.values() for p in parts)
         while len(union.parts) > 64:  # a few long reads rather than a condition of many
             gap = min((b[0] - a[1], a[1], b[0]) for a, b in zip(union.parts, union.parts[1:], strict=False))
@@ -128,9 +135,10 @@ class Engine:
         cols = sorted({c for k in missing for c in k.columns})
         leaves = chunks.leaves_of(self.base.where(within).select("pos", *cols), list(missing), self.width, self.exact, self.unit_scales)
         if any(parts != union.parts for parts in missing.values()):
-            wanted = self.spark.createDataFrame([(k.obj, k.agg, a, b) for k, parts in missing.items() for a, b in parts], "o string, g string, a long, b long")
-            leaves = leaves.join(F.broadcast(wanted), (F.col("obj") == F.col("o")) & (F.col("agg") == F.col("g")) & (F.col("node") >= F.col("a")) & (F.col("node") < F.col("b"))).drop("o", "g", "a", "b")
-        self.catalog.append(tree.build_levels(leaves, self.height))
+            rows = [(k.obj, k.agg, a, b) for k, parts in missing.items() for a, b in parts]
+            wanted = small(self.spark.createDataFrame(rows, "o string, g string, a long, b long"), len(rows))
+            leaves = leaves.join(wanted, (F.col("obj") == F.col("o")) & (F.col("agg") == F.col("g")) & (F.col("node") >= F.col("a")) & (F.col("node") < F.col("b"))).drop("o", "g", "a", "b")
+        self.catalog.append_leaves(leaves, self.height)
         for key, parts in missing.items():
             for a, b in parts:
                 self.catalog.covered(key).add(a, b)
@@ -217,12 +225,41 @@ class Engine:
         return out
 
     def _fill_plans(self, plans: Sequence[Plan]) -> None:
+        """Build what the plans claimed. If that fails nothing was added, and the claims are given up."""
         missing: dict[AggKey, IntervalSet] = {}
         for p in plans:
             for k, parts in p.filled.items():
                 for a, b in parts:
                     missing.setdefault(k, IntervalSet()).add(a, b)
-        self.fill({k: s.parts for k, s in missing.items()})
+        try:
+            self.fill({k: s.parts for k, s in missing.items()})
+        except BaseException:
+            for k, s in missing.items():
+                for a, b in s.parts:
+                    self.catalog.covered(k).remove(a, b)
+            raise
+
+    def settle_cuts(self) -> None:
+        """Take the values of chunks that shrinking cut off out of the nodes above them."""
+        if any(s.parts for s in self.catalog.cut.values()):
+            from ..operators.maintain import take_out
+
+            take_out(self, {k: s for k, s in self.catalog.cut.items() if s.parts})
+        self.catalog.cut = {}
+
+    def _prepare(self, queries: Sequence[Query], mode: str) -> list[Plan]:
+        """Plans of the queries, with what they need in the library."""
+        if self.policies:
+            needed = {k for q in queries for k in self.plan(q).keys.values()}
+            for p in self.policies:
+                p.bring(needed)
+        plans = [self._settle(self.plan(q), mode) for q in queries]
+        self._fill_plans(plans)
+        self.settle_cuts()
+        return plans
+
+    def _log(self) -> DataFrame | None:
+        return self.catalog.log if self.catalog.parts else None
 
     def query_batch(self, queries: Sequence[Query], mode: str = "online") -> DataFrame:
         """All queries in one plan; values and costs equal those of one query after the other.
@@ -231,18 +268,20 @@ class Engine:
         """
         if mode not in MODES:
             raise ValueError(mode)
-        plans = [self._settle(self.plan(q), mode) for q in queries]
-        self._fill_plans(plans)
+        plans = self._prepare(queries, mode)
         library = [p for p in plans if recipes.route(p.query.stat) == "library"]
         other = [p for p in plans if recipes.route(p.query.stat) == "scan"]
         out = None
         if library:
-            out = batch.answer(self.spark, library, self.base, self.catalog.log if self.catalog.parts else None, self.width, self.height, list(self.specs), self.scales, bool(self.nulls))
+            out = batch.answer(self.spark, library, self.base, self._log(), self.width, self.height, list(self.specs), self.scales, bool(self.nulls))
         for p in other:
             one = self._routed(p)
             out = one if out is None else out.unionByName(one)
         costs = self.spark.createDataFrame([(p.query.query_id, p.path, len(p.nodes) * len(p.keys), p.base_rows(self.width), p.filled_chunks) for p in plans], "q long, path string, nodes long, base_rows long, filled_chunks long")
-        return out.join(F.broadcast(costs), F.col("query_id") == F.col("q")).drop("q")
+        out = out.join(small(costs, len(plans)), F.col("query_id") == F.col("q")).drop("q")
+        for policy in self.policies:
+            policy.step()
+        return out
 
     def _routed(self, p: Plan) -> DataFrame:
         """A statistic that does not merge, from the rows of its range."""
@@ -253,36 +292,56 @@ class Engine:
 
     def query(self, q: Query, mode: str = "online") -> Answer:
         """One query. With nodes at the driver (`load_hot`) only the rest of the range is read by Spark."""
-        p = self._settle(self.plan(q), mode)
-        self._fill_plans([p])
+        (p,) = self._prepare([q], mode)
+        answer = self._answer(p)
+        for policy in self.policies:
+            policy.step()
+        return answer
+
+    def _answer(self, p: Plan) -> Answer:
+        q = p.query
         if recipes.route(q.stat) == "scan":
             row = self._routed(p).first()
             return Answer(q, row.value, row.n, p.path, 0, p.base_rows(self.width), 0)
-        if self.hot is not None and p.path == "library" and all(level >= self.hot_level for level, _ in p.nodes):
-            value, n = self._from_hot(p)
+        paged = next((x for x in self.policies if x.phase > 1), None)
+        if p.path == "library" and (paged or self.hot is not None and all(level >= self.hot_level for level, _ in p.nodes)):
+            value, n = self._at_driver(p, paged)
         else:
-            row = batch.answer(self.spark, [p], self.base, self.catalog.log if self.catalog.parts else None, self.width, self.height, list(self.specs), self.scales, bool(self.nulls)).first()
+            row = batch.answer(self.spark, [p], self.base, self._log(), self.width, self.height, list(self.specs), self.scales, bool(self.nulls)).first()
             value, n = row.value, row.n
         return Answer(q, value, n, p.path, len(p.nodes) * len(p.keys), p.base_rows(self.width), p.filled_chunks)
 
-    def _from_hot(self, p: Plan) -> tuple[float | None, int]:
-        parts: dict[str, list[tuple]] = {s: [] for s in p.keys}
-        for s, key in p.keys.items():
-            held = self.hot.get(key, {})
-            parts[s] += [held[node] for node in p.nodes if node in held]
+    def _nodes(self, p: Plan) -> dict[AggKey, list[tuple]]:
+        """(value, n) of the nodes of a plan: those at the driver if it has them, otherwise read from the log, a few a key."""
+        keys = list(dict.fromkeys(p.keys.values()))
+        if self.hot is not None and all(level >= self.hot_level for level, _ in p.nodes):
+            return {k: [self.hot[k][node] for node in p.nodes if node in self.hot.get(k, {})] for k in keys}
+        out: dict[AggKey, list[tuple]] = {k: [] for k in keys}
+        if p.nodes and self.catalog.parts:
+            rows = [(k.obj, k.agg, level, node) for k in keys for level, node in p.nodes]
+            wanted = self.spark.createDataFrame(rows, "obj string, agg string, level int, node long")
+            found = self.catalog.log.join(small(wanted, len(rows)), ["obj", "agg", "level", "node"], "left_semi")
+            for r in tree.merged(["obj", "agg"], found).collect():
+                out[AggKey(r.obj, r.agg)].append((r.value if r.value is not None else r.real, r.n))
+        return out
+
+    def _at_driver(self, p: Plan, paged=None) -> tuple[float | None, int]:
+        """A plan closed at the driver: nodes and rests, the rests through a policy's cache of pages where there is one."""
+        nodes = self._nodes(p)
+        parts: dict[str, list[tuple]] = {s: list(nodes[key]) for s, key in p.keys.items()}
+        keys = list(dict.fromkeys(p.keys.values()))
         for a, b in p.split.rest:
-            for key, got in chunks.aggregate_range(self.base, list(dict.fromkeys(p.keys.values())), a, b, self.exact, self.unit_scales).items():
-                for s, k in p.keys.items():
-                    if k == key:
-                        parts[s].append(got)
+            got = paged.cache.aggregate(keys, a, b) if paged else chunks.aggregate_range(self.base, keys, a, b, self.exact, self.unit_scales)
+            for s, k in p.keys.items():
+                parts[s].append(got[k])
         scale = [self.scales[p.query.cols[0]] or 0, self.scales[p.query.cols[-1]] or 0]
         values: dict[str, float | None] = {}
         n = 0
         for s in p.keys:
             got = [v for v, _ in parts[s] if v is not None]
-            merged = None if not got else min(got) if s.startswith("min") else max(got) if s.startswith("max") else sum(got)
+            merged = combiner(of_slot(s).combiner).fold(got) if got else None
             px, py = recipes.slot_power(s)
-            unit = float(10 ** (scale[0] * px + scale[1] * py)) if KINDS["pxy" if s == "pxy" else s[:-1]].exact else 1.0
+            unit = float(10 ** (scale[0] * px + scale[1] * py)) if of_slot(s).exact else 1.0
             values[s] = None if merged is None else float(merged) / unit
         first = next(iter(p.keys))
         n = sum(c for _, c in parts[first])
@@ -297,7 +356,7 @@ class Engine:
                 queries.append(Query(c, lo, hi, stat, len(queries)))
         names = self.spark.createDataFrame([(q.query_id, ",".join(q.cols)) for q in queries], "q long, cols string")
         out = self.query_batch(queries, mode)
-        return out.join(F.broadcast(names), F.col("query_id") == F.col("q")).drop("q")
+        return out.join(small(names, len(queries)), F.col("query_id") == F.col("q")).drop("q")
 
     def series(self, cols: Sequence[str], stat: str, step: int, lo: int = 0, hi: int | None = None, mode: str = "online", every: int | None = None) -> DataFrame:
         """A statistic of each run of `step` rows (windows that begin every `every` rows)."""
@@ -308,14 +367,15 @@ class Engine:
     # State
 
     def save(self, path: str) -> None:
-        self.catalog.save(path, {"rows": self.rows, "width": self.width, "nulls": sorted(self.nulls)})
+        self.settle_cuts()
+        self.catalog.save(path, {"rows": self.rows, "width": self.width, "nulls": sorted(self.nulls), "applied": self.applied})
 
     def load(self, path: str) -> None:
         """Take over a saved library of the same table."""
         catalog, state = Catalog.load(self.spark, path)
         if state["rows"] != self.rows or state["width"] != self.width:
             raise ValueError("the saved library is of other rows or chunks")
-        self.catalog, self.hot = catalog, None
+        self.catalog, self.hot, self.applied = catalog, None, state.get("applied", {})
 
     def totals(self, keys: Sequence[AggKey]) -> DataFrame:
         """(obj, agg, value, real, n) of each key over all rows: the few nodes under the root, and the tail."""
@@ -326,7 +386,7 @@ class Engine:
             at = one if at is None else at | one
         self.fill({k: self.catalog.missing(k, 0, self.full_chunks) for k in keys})
         wanted = self.spark.createDataFrame([(k.obj, k.agg) for k in keys], "obj string, agg string")
-        rows = self.catalog.log.where(at).join(F.broadcast(wanted), ["obj", "agg"]) if at is not None and self.catalog.parts else None
+        rows = self.catalog.log.where(at).join(small(wanted, len(keys)), ["obj", "agg"]) if at is not None and self.catalog.parts else None
         if self.rows % self.width:
             cols = sorted({c for k in keys for c in k.columns})
             tail = chunks.leaves_of(self.base.where(F.col("pos") >= self.full_chunks * self.width).select("pos", *cols), keys, self.width, self.exact, self.unit_scales)

@@ -704,9 +704,7 @@ def memory_step(policy: memory.Policy) -> None:
         return
     keys = e.catalog.keys()
     key = keys[policy.turn % len(keys)]
-    level = e.catalog.lowest.get(key, 0) + 1
-    e.catalog.lowest[key] = level
-    e.catalog.coverage[key] = e.catalog.covered(key).aligned(1 << level)
+    e.catalog.coarsen(key)
     policy.turn += 1
 
 

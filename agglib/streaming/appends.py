@@ -17,15 +17,16 @@ from ..plans.engine import Engine
 def append_stream(engine: Engine, stream: DataFrame, order_by: Sequence, checkpoint: str) -> StreamingQuery:
     """Append each micro-batch behind the rows so far, in its own declared order.
 
-    Positions follow from the engine's row count and the order in the batch. A batch that is delivered again
-    after a failure is recognised by its number and left out.
+    Positions follow from the engine's row count and the order in the batch. Batches come in the order of their
+    numbers; the last one appended is part of the engine's state (`applied`, by checkpoint), which `save` and
+    `load` keep: a batch that is delivered again after a failure, in this process or the next, is left out.
     """
-    done: set[int] = set()
 
     def batch(rows: DataFrame, number: int) -> None:
-        if number not in done and not rows.isEmpty():
-            append_rows(engine, rows, list(order_by))
-        done.add(number)
+        if number > engine.applied.get(checkpoint, -1):
+            if not rows.isEmpty():
+                append_rows(engine, rows, list(order_by))
+            engine.applied[checkpoint] = number
 
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
