@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import metrics, workloads
-from .functions import combiners, recipes
+from .functions import combiners, keys, recipes, transforms
 from .functions.keys import AggKey
 from .operators import baselines, chunks, grouped, maintain, memory, ml, positions, tree
 from .plans import cost, planner
@@ -430,6 +430,106 @@ def phase3_after_reload(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _orders_answers(e)
 
 
+def _odd(rows: int, stats: Sequence[str]) -> list[Query]:
+    """Ranges that end inside chunks of any size, over both columns."""
+    out = []
+    for i, (lo, hi) in enumerate([(0, 80), (48, 1003), (80, 4001), (3, 2999), (1_000, rows - 7), (0, rows), *ranges(rows, 20, 9)]):
+        out += [Query((c,), lo, hi, s, len(out) + j) for j, (c, s) in enumerate((c, s) for c in ("o_totalprice", "o_custkey") for s in stats)]
+    return out
+
+
+def _partial(e: Engine, stats: Sequence[str], n: int = 24) -> None:
+    """Fill parts of the trees that are no whole coarse chunks."""
+    e.query_batch(_odd(e.rows, stats)[:n]).write.format("noop").mode("overwrite").save()
+
+
+def _narrow_engine(spark: SparkSession, sf_dir: str) -> Engine:
+    return engine(spark, sf_dir, "orders", width=16, adaptive=False, allow_scan=False)
+
+
+def shrink_then_fill(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Partly filled trees lose layers and are filled again: what was cut off is not counted twice."""
+    e = _narrow_engine(spark, sf_dir)
+    for _ in range(2):
+        _partial(e, ("mean", "max"))
+        memory.shrink_round(e)
+    memory.drop_layers(e)
+    return rounded(e.query_batch(_odd(e.rows, ("mean", "max"))))
+
+
+def shrink_then_update_minmax(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Minima and maxima of trees without their lowest layers follow changed cells."""
+    e = _narrow_engine(spark, sf_dir)
+    _partial(e, ("min", "max", "mean"))
+    memory.shrink_round(e)
+    memory.shrink_round(e)
+    memory.drop_layers(e)
+    maintain.update(e, _changed(e))
+    return rounded(e.query_batch(_odd(e.rows, ("min", "max", "mean"))))
+
+
+def _spilled(spark: SparkSession, sf_dir: str, shrinks: int) -> DataFrame:
+    e = _narrow_engine(spark, sf_dir)
+    policy = memory.Policy(e, budget=1 << 50)
+    _partial(e, ("mean", "max"), 40)
+    for _ in range(shrinks):
+        memory.shrink_round(e)
+    if shrinks:
+        memory.drop_layers(e)
+    for k in e.catalog.keys():
+        policy.spill_tree(k)
+    maintain.update(e, _changed(e))
+    return rounded(e.query_batch(_odd(e.rows, ("mean", "max"))))
+
+
+def spill_update_reload(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cells change while all trees are on disk; queries bring the trees back, which heard of the changes."""
+    return _spilled(spark, sf_dir, 0)
+
+
+def spill_coarse_dirty(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with trees that had lost two layers."""
+    return _spilled(spark, sf_dir, 2)
+
+
+def edit_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that one changed cell adds to the log, by aggregate: a node a level in every tree of the column."""
+    e = engine(spark, sf_dir, "orders", adaptive=False, allow_scan=False)
+    e.build_offline(["var", "max", "corr"])
+    maintain.update(e, spark.createDataFrame([(1234, "o_totalprice", 5.25)], "pos long, col string, new double"))
+    new = e.catalog.parts[-2].rows.unionByName(e.catalog.parts[-1].rows)  # sums, and what was recomputed
+    return new.groupBy("obj", "agg").agg(F.count("*").alias("nodes"), F.countDistinct("level").alias("levels"))
+
+
+def describe_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = engine(spark, sf_dir, "orders")
+    out = e.describe(["o_totalprice", "o_custkey"], 77, e.rows - 50, ["mean", "std", "min", "max", "corr"])
+    return out.select("cols", "stat", sig("value").alias("value"), "n")
+
+
+def stat_product(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Products of short ranges of values of either sign and zeros, as sign and logarithm."""
+    e = Engine.register(table(spark, sf_dir, "customer"), ["c_custkey"], [ColumnSpec("v", F.expr("c_acctbal - c_acctbal % 500"), scale=2)], options=Options(width=4, allow_scan=False))
+    x = e.query_batch([Query(("v",), lo, lo + 3 + lo % 5, "product", i) for i, lo in enumerate(range(0, e.rows - 8, 7))])
+    v = F.col("value")
+    return x.select("query_id", F.signum(v).alias("sign"), F.round(F.ln(F.abs(F.when(v != 0, v))), 6).alias("log"), "n")
+
+
+def user_aggregates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Aggregates of one's own: the least square, and a plain product of a ratio, with transforms and combiners of the registries."""
+    if "least2" not in keys.KINDS:
+        keys.register("least2", keys.AggKind("x2", "min", (2, 0)))
+        transforms.register("near_one", 1, lambda x, exact: 1.0 + x.cast("double") / 1e9)
+        keys.register("growth", keys.AggKind("near_one", "product", (0, 0), exact=False))
+        recipes.register("least_square", 1, ("least2x",), lambda o, v: v["least2x"])
+        recipes.register("growth", 1, ("growthx",), lambda o, v: v["growthx"])
+    e = _narrow_engine(spark, sf_dir)
+    qs = [Query((c,), lo, hi, s, 4 * i + j) for i, (lo, hi) in enumerate(ranges(e.rows, 12, 5)) for j, (c, s) in enumerate((c, s) for c in ("o_totalprice", "o_custkey") for s in ("least_square", "growth"))]
+    e.query_batch(qs[:20]).write.format("noop").mode("overwrite").save()
+    maintain.update(e, _changed(e))
+    return rounded(e.query_batch(qs))
+
+
 def pressure_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The phases that a shrinking budget goes through."""
     e = engine(spark, sf_dir, "orders")
@@ -761,7 +861,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "mode_speculative": _workload("U", "speculative"),
     "mode_mixed": _workload("U", "mixed"),
     "mode_scan": _workload("U", "scan"),
-    **{f.__name__: f for f in (workload_embeddings, online_access_counts, repetition_measure, result_cache_hits, motivation_access, access_by_mode, scaling_rows, scaling_columns, chunk_sweep, depth_and_choice_ablation, footprint_measured, bivariate_feasibility, pressure_run, edits_between_queries, routed_statistics, sql_front, phase1_after_shrink, phase2_pages, phase3_after_reload, pressure_events, append_rows_answers, add_column_answers, update_answers, delete_answers, late_edit_batch, invalid_counts, ml_slr_pairs, ml_slr_lineitem, ml_gnb_params, ml_gnb_params_labels, ml_gnb_predict, ml_cf_topk, ml_cf_predict, granularity_rollup, granularity_cube, grouped_dimension, moving_chunks, window_leaves, as_of_positions, stream_append_answers, baseline_scan, baseline_sql)},
+    **{f.__name__: f for f in (workload_embeddings, online_access_counts, repetition_measure, result_cache_hits, motivation_access, access_by_mode, scaling_rows, scaling_columns, chunk_sweep, depth_and_choice_ablation, footprint_measured, bivariate_feasibility, pressure_run, edits_between_queries, routed_statistics, sql_front, shrink_then_fill, shrink_then_update_minmax, spill_update_reload, spill_coarse_dirty, edit_nodes, describe_orders, stat_product, user_aggregates, phase1_after_shrink, phase2_pages, phase3_after_reload, pressure_events, append_rows_answers, add_column_answers, update_answers, delete_answers, late_edit_batch, invalid_counts, ml_slr_pairs, ml_slr_lineitem, ml_gnb_params, ml_gnb_params_labels, ml_gnb_predict, ml_cf_topk, ml_cf_predict, granularity_rollup, granularity_cube, grouped_dimension, moving_chunks, window_leaves, as_of_positions, stream_append_answers, baseline_scan, baseline_sql)},
     "baseline_array": _array("one_pass"),
     "baseline_array_two_pass": _array("two_pass"),
 }
@@ -842,8 +942,8 @@ _GNB = """
     WITH b AS (SELECT l_returnflag AS class, l_quantity::DOUBLE AS l_quantity, l_extendedprice::DOUBLE AS l_extendedprice, l_discount::DOUBLE AS l_discount, l_tax::DOUBLE AS l_tax FROM lineitem),
     v AS (SELECT class, c, v FROM (UNPIVOT b ON l_quantity, l_extendedprice, l_discount, l_tax INTO NAME c VALUE v))
     SELECT class, c AS col, CAST(CAST(count(*) / (SELECT count(*)::DOUBLE FROM lineitem) AS FLOAT) AS DOUBLE) AS prior, CAST(CAST(avg(v) AS FLOAT) AS DOUBLE) AS mean, CAST(CAST(var_pop(v) AS FLOAT) AS DOUBLE) AS var FROM v GROUP BY class, c"""
-_LABELLED = "SELECT vec_id, label::VARCHAR AS class, " + ", ".join(f"floor(embedding[{i + 1}]::DOUBLE * 1000000 + 0.5) / 1000000 AS {c}" for i, c in enumerate(DIMS[:16])) + " FROM embeddings"
-_LABEL_LONG = f"b AS ({_LABELLED}), v AS (SELECT vec_id, class, c, v FROM (UNPIVOT b ON {', '.join(DIMS[:16])} INTO NAME c VALUE v)), m AS (SELECT class, c, count(*) / (SELECT count(*)::DOUBLE FROM embeddings) AS prior, avg(v) AS mean, var_pop(v) AS var FROM v GROUP BY class, c)"
+_LABELLED = "SELECT vec_id, label::VARCHAR AS class, " + ", ".join(f"floor(embedding[{i + 1}]::DOUBLE * 1000000 + 0.5) / 1000000 AS {c}" for i, c in enumerate(DIMS)) + " FROM embeddings"
+_LABEL_LONG = f"b AS ({_LABELLED}), v AS (SELECT vec_id, class, c, v FROM (UNPIVOT b ON {', '.join(DIMS)} INTO NAME c VALUE v)), m AS (SELECT class, c, count(*) / (SELECT count(*)::DOUBLE FROM embeddings) AS prior, avg(v) AS mean, var_pop(v) AS var FROM v GROUP BY class, c)"
 
 ORACLE_SQL: dict[str, str] = {
     **_Q,
@@ -910,6 +1010,26 @@ ORACLE_SQL: dict[str, str] = {
     "phase2_pages": f"SELECT i AS query_id, true AS within FROM range(0, {len(asked(ROWS['orders'], ['mean'], [('a',)], 12))}) t(i)",
     "phase3_after_reload": range_sql("orders", _ORDERS_LIST),
     "pressure_events": "SELECT * FROM (VALUES (2::BIGINT, 1::BIGINT), (3::BIGINT, 1::BIGINT)) t(phase, entered)",
+    "shrink_then_fill": range_sql("orders", _odd(ROWS["orders"], ("mean", "max"))),
+    "shrink_then_update_minmax": range_sql("orders", _odd(ROWS["orders"], ("min", "max", "mean")), _UPDATED),
+    "spill_update_reload": range_sql("orders", _odd(ROWS["orders"], ("mean", "max")), _UPDATED),
+    "spill_coarse_dirty": range_sql("orders", _odd(ROWS["orders"], ("mean", "max")), _UPDATED),
+    "edit_nodes": """
+        WITH h AS (SELECT ceil(log2(ceil(count(*) / 32.0)))::BIGINT + 1 AS levels FROM orders)
+        SELECT obj, agg, levels AS nodes, levels FROM h, (VALUES ('o_totalprice', 'p1'), ('o_totalprice', 'p2'), ('o_totalprice', 'max'), ('o_custkey~o_totalprice', 'pxy')) t(obj, agg)""",
+    "describe_orders": f"""
+        WITH b AS (SELECT o_totalprice AS x, o_custkey::DOUBLE AS y FROM ({_ORDERED['orders']}) WHERE pos >= 77 AND pos < (SELECT count(*) - 50 FROM orders))
+        {' UNION ALL '.join(f"SELECT '{c}' AS cols, '{s}' AS stat, {_SIG.format(_SQL_STAT[s].replace('(x)', '(' + v + ')') + '::DOUBLE')} AS value, count(*)::BIGINT AS n FROM b" for c, v in (('o_totalprice', 'x'), ('o_custkey', 'y')) for s in ('mean', 'std', 'min', 'max'))}
+        UNION ALL SELECT 'o_totalprice,o_custkey', 'corr', {_SIG.format('corr(x, y)')}, count(*)::BIGINT FROM b""",
+    "stat_product": """
+        WITH b AS (SELECT row_number() OVER (ORDER BY c_custkey) - 1 AS pos, floor((c_acctbal - c_acctbal % 500) * 100 + 0.5) / 100 AS v FROM customer),
+        q AS (SELECT i::BIGINT AS query_id, 7 * i AS lo, 7 * i + 3 + (7 * i) % 5 AS hi FROM range(0, (SELECT ceil((count(*) - 8) / 7.0)::BIGINT FROM customer)) t(i)),
+        r AS (SELECT query_id, product(v) AS p, count(*)::BIGINT AS n FROM q JOIN b ON pos >= lo AND pos < hi GROUP BY query_id)
+        SELECT query_id, sign(p)::DOUBLE AS sign, CASE WHEN p <> 0 THEN round(ln(abs(p)), 6) END AS log, n FROM r""",
+    "user_aggregates": f"""
+        WITH b AS ({_UPDATED}), q(i, lo, hi) AS (VALUES {', '.join(f'({i}, {a}, {b})' for i, (a, b) in enumerate(ranges(ROWS['orders'], 12, 5)))}),
+        r AS (SELECT i, min(o_totalprice * o_totalprice) AS a, product(1 + o_totalprice / 1e9) AS b, min(o_custkey * o_custkey)::DOUBLE AS c, product(1 + o_custkey / 1e9) AS d, count(*)::BIGINT AS n FROM q JOIN b ON pos >= lo AND pos < hi GROUP BY i)
+        {' UNION ALL '.join(f"SELECT (4 * i + {j})::BIGINT AS query_id, '{s}' AS stat, {_SIG.format(v)} AS value, n FROM r" for j, (v, s) in enumerate((('a', 'least_square'), ('b', 'growth'), ('c', 'least_square'), ('d', 'growth'))))}""",
     "append_rows_answers": range_sql("orders", _ORDERS_LIST),
     "stream_append_answers": range_sql("orders", _ORDERS_LIST),
     "add_column_answers": range_sql("orders", asked(ROWS["orders"], ["mean", "var"], [("half_price",)], 15), f"SELECT pos, o_totalprice / 2 AS half_price FROM ({_ORDERED['orders']})"),
@@ -927,9 +1047,10 @@ ORACLE_SQL: dict[str, str] = {
         SELECT vec_id, arg_max(class, score) AS class FROM s GROUP BY vec_id""",
     "ml_cf_topk": f"""{_unpivot('embeddings', DIMS)}, p AS ({_PAIR_SQL.format('corr(a.v, b.v) AS corr', 'a.c <> b.c')})
         SELECT x AS item, y AS neighbour, round(corr, 6) AS corr, rank FROM (SELECT *, row_number() OVER (PARTITION BY x ORDER BY corr DESC, y) AS rank FROM p) WHERE rank <= 5""",
-    "ml_cf_predict": f"""{_unpivot('embeddings', DIMS[:8])}, p AS ({_PAIR_SQL.format('corr(a.v, b.v) AS corr', 'a.c <> b.c')}),
+    "ml_cf_predict": f"""{_unpivot('embeddings', DIMS)}, c AS ({_PAIR_SQL.format('corr(a.v, b.v) AS corr', 'a.c <> b.c')}),
+        p AS (SELECT x, y, corr FROM (SELECT *, row_number() OVER (PARTITION BY x ORDER BY corr DESC, y) AS rank FROM c) WHERE rank <= 7),
         m AS (SELECT c, avg(v) AS mean FROM v GROUP BY c),
-        d AS (SELECT v.pos, v.c, v.v - m.mean AS off FROM v JOIN m ON v.c = m.c WHERE pos < 200)
+        d AS (SELECT v.pos, v.c, v.v - m.mean AS off FROM v JOIN m ON v.c = m.c)
         SELECT d.pos AS row, p.x AS item, round(any_value(m.mean) + sum(corr * off) / sum(abs(corr)), 6) AS estimate FROM d JOIN p ON d.c = p.y JOIN m ON m.c = p.x GROUP BY d.pos, p.x""",
     "granularity_rollup": "SELECT year(o_orderdate)::INTEGER AS y, month(o_orderdate)::INTEGER AS m, day(o_orderdate)::INTEGER AS d, count(*)::BIGINT AS n, sum(floor(o_totalprice * 100 + 0.5)::HUGEINT)::DOUBLE / 100 AS total FROM orders GROUP BY ROLLUP (y, m, d)",
     "granularity_cube": "SELECT year(o_orderdate)::INTEGER AS y, month(o_orderdate)::INTEGER AS m, count(*)::BIGINT AS n, sum(floor(o_totalprice * 100 + 0.5)::HUGEINT)::DOUBLE / 100 AS total FROM orders GROUP BY CUBE (y, m)",
