@@ -5,12 +5,16 @@ at registers; a register keeps its earliest point, as an exponentially spaced, t
 Sketches of unions are register-wise maxima, and two registers agree with about the probability of
 the sets' Jaccard similarity, so bands of registers are locality-sensitive.
 
-Steps: sketch every document; one representative for each distinct set; bands; documents that
-share a band bucket are put into blocks of near families; each pair of blocks that shares a bucket is
-one work item, in which pairs are estimated jointly by likelihood, those that may reach the
-threshold are verified on their full shingle sets, and only links that connect something new leave
-the item; components of the links. No pair is emitted before it is verified, and a family of any
-size is spread over many items.
+Steps: sketch every document; one representative for each distinct set; bands. First every representative
+is compared with one leader, the smallest one that it shares a bucket with: one comparison each, and a
+family of copies of one text is joined by it, whatever its size. What is left are buckets whose members
+are not all in one component: these members are put into blocks, those of a large component into blocks of
+their own, and each pair of blocks that shares a bucket, but for two of one component, is a work item. In an
+item pairs of different components are estimated jointly by likelihood, those that may reach the threshold are
+verified on their full shingle sets, and only links that connect something new leave it; components of
+the links. No pair is emitted before it is verified, a family is spread over many items, and texts
+within one component are not compared again. Buckets are counted before the shuffle, and joins with
+large ones are left to the splitting of skewed partitions.
 
 Defined results: null and blank texts have no shingles and are linked with nothing, so all their rows
 are kept; a null doc_id never names a component unless its whole group has none. Groups are made of
@@ -27,7 +31,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import WORD, fresh_names, materialise, trimmed
@@ -121,7 +125,7 @@ class _Forest:
 
 
 def linked_pairs(rows_a: list, rows_b: list | None, size: int, percent: int, margin: float) -> list[tuple[int, int]]:
-    """A spanning forest of the verified links among rows_a, or between rows_a and rows_b; rows: (id, fp, registers, text)."""
+    """A spanning forest of the verified links among rows_a, or between rows_a and rows_b; rows: (id, fp, registers, text, component so far)."""
 
     def sets_of(rows: list) -> tuple[list, list, np.ndarray]:
         found, seen = [], set()
@@ -150,6 +154,10 @@ def linked_pairs(rows_a: list, rows_b: list | None, size: int, percent: int, mar
         ok = likely(more, fewer, np.full(len(other), n), n_b[other], percent / 100 - margin)
         maybe += [(int(s), i, int(j)) for s, j in zip((more + fewer)[ok], other[ok], strict=True)]
     forest, out = _Forest(), []
+    for r in [*rows_a, *(rows_b or [])]:
+        x, y = forest.find(r[0]), forest.find(r[4])
+        if x != y:
+            forest.up[max(x, y)] = min(x, y)
     for _, i, j in sorted(maybe):
         x, y = forest.find(ids_a[i]), forest.find(ids_b[j])
         if x == y:
@@ -173,12 +181,12 @@ def _links(size: int, percent: int, margin: float):
             rows[1].clear()
 
         for batch in batches:
-            for pair, side, rep, fp, registers, text in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+            for pair, side, rep, label, fp, registers, text in zip(*[c.to_pylist() for c in batch.columns], strict=True):
                 if pair != current:
                     if current is not None:
                         yield from out()
                     current = pair
-                rows[side].append((rep, fp, registers, text))
+                rows[side].append((rep, fp, registers, text, label))
         if current is not None:
             yield from out()
 
@@ -202,28 +210,26 @@ def _judged(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int
     # A set is named by a hash of its fingerprint: identifiers may be null or repeated with other texts.
     reps = sketched.where("fp IS NOT NULL").groupBy("fp").agg(F.min(_first_row()).alias("own"), F.first(F.struct("bytes", "registers")).alias("x"))
     reps = materialise(reps.select("fp", F.xxhash64("fp").alias("rep"), "own", "x.bytes", "x.registers"), "representatives")
-    in_bucket = Window.partitionBy("bucket")
-    bands = reps.select("rep", "bytes", "registers").mapInArrow(_band_rows, "bucket long, rep long, bytes long")
-    mates = materialise(bands.withColumn("n", F.count("*").over(in_bucket)).withColumn("low", F.min("rep").over(in_bucket)).where("n > 1").drop("n"), "mates")
-    lead = mates.groupBy("rep").agg(F.min("low").alias("lead"), F.max("bytes").alias("bytes"))
-    upper = lead.select(F.col("rep").alias("r2"), F.col("lead").alias("top"))
-    lead = materialise(lead.join(upper, F.col("lead") == F.col("r2"), "left").select("rep", "bytes", F.coalesce("top", "lead").alias("family")), "families")
-    size_of = lead.groupBy("family").agg(F.count("*").alias("n"), F.sum("bytes").alias("size")).select(F.col("family").alias("f2"), F.greatest(F.lit(1), F.ceil(F.col("n") / block_docs), F.ceil(F.col("size") / block_bytes)).cast("long").alias("parts"))
-    blocks = materialise(lead.join(size_of, F.col("family") == F.col("f2")).select("rep", F.xxhash64("family", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("block")), "blocks")
-    held = mates.select("bucket", "rep").join(blocks, "rep").select("bucket", "block").distinct()
-    shared = materialise(held.withColumn("n", F.count("*").over(in_bucket)).where("n > 1").drop("n"), "shared-buckets")
-    cross = shared.join(shared.select("bucket", F.col("block").alias("other")), "bucket").where("block < other").select("block", "other").distinct()
-    items = cross.unionByName(blocks.select("block", F.col("block").alias("other")).distinct()).withColumn("pair", F.xxhash64("block", "other"))
-    sides = materialise(items.select("pair", "block", F.lit(0).alias("side")).unionByName(items.where("block <> other").select("pair", F.col("other").alias("block"), F.lit(1).alias("side"))), "items")
-    work = blocks.join(sides, "block").groupBy("rep").agg(F.collect_list(F.struct("pair", "side")).alias("todo"))
-    known = work.join(reps.select("rep", "fp", "registers", F.col("own.key").alias("own")), "rep")
+    bands = materialise(reps.select("rep", "bytes", "registers").mapInArrow(trimmed(_band_rows), "bucket long, rep long, bytes long"), "bands")
+    shared = bands.groupBy("bucket").agg(F.min("rep").alias("low"), F.count("*").alias("n")).where("n > 1").select(F.col("bucket").alias("b"), "low")
+    mates = materialise(bands.join(shared, F.col("bucket") == F.col("b")).drop("b"), "mates")
+    lead = materialise(mates.groupBy("rep").agg(F.min("low").alias("lead"), F.max("bytes").alias("bytes")), "leaders")
     texts = small.select("key", "text")
     if _repeats(sketched.where("fp IS NOT NULL")):  # one text for each key, however often its row is repeated
         texts = texts.dropDuplicates(["key"])
-    rows = known.join(texts, F.col("own") == F.col("key")).select(F.explode("todo").alias("t"), "rep", "fp", "registers", "text").select("t.pair", "t.side", "rep", "fp", "registers", "text")
-    dealt = rows.repartition("pair").sortWithinPartitions("pair", "side", "rep")
-    edges = dealt.mapInArrow(trimmed(_links(size, percent, margin)), "a long, b long")
-    roots = components(edges)
+
+    def verified(sides: DataFrame) -> DataFrame:
+        """(a, b) links of the items in sides: pair, side, rep, label."""
+        work = sides.groupBy("rep", "label").agg(F.collect_list(F.struct("pair", "side")).alias("todo"))
+        known = work.join(reps.select("rep", "fp", "registers", F.col("own.key").alias("own")), "rep")
+        rows = known.join(texts, F.col("own") == F.col("key")).select(F.explode("todo").alias("t"), "rep", "label", "fp", "registers", "text").select("t.pair", "t.side", "rep", "label", "fp", "registers", "text")
+        dealt = rows.repartition("pair").sortWithinPartitions("pair", "side", "rep")
+        return dealt.mapInArrow(trimmed(_links(size, percent, margin)), "a long, b long")
+
+    roots = _around_leaders(lead, verified, block_docs)
+    rest = _between_components(mates, lead, roots, block_docs, block_bytes)
+    if rest is not None:
+        roots = components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(verified(rest)))
     own = reps.select("fp", "rep", "own")
     # Groups of one name themselves. Both sides are written first, so that a large group is split when joined.
     linked = materialise(roots.join(own, F.col("node") == F.col("rep")).select("node", "root", "own"), "linked-sets")
@@ -233,6 +239,44 @@ def _judged(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int
     return sketched.select("doc_id", "key", "n_shingles", "fp").join(named, F.col("fp") == F.col("f"), "left").select("doc_id", "key", "n_shingles", "first")
 
 
+def _around_leaders(lead: DataFrame, verified, block_docs: int) -> DataFrame:
+    """(node, root) of the links between representatives and their leaders; an item is a leader and block_docs of those it leads."""
+    led = lead.where("rep <> lead")
+    parts = led.groupBy("lead").agg(F.ceil(F.count("*") / block_docs).cast("long").alias("parts")).withColumnRenamed("lead", "l")
+    members = materialise(led.join(parts, F.col("lead") == F.col("l")).select("rep", "lead", F.xxhash64("lead", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("pair")), "led")
+    leaders = members.select("pair", F.col("lead").alias("rep")).distinct().select("pair", F.lit(0).alias("side"), "rep")
+    sides = leaders.unionByName(members.select("pair", F.lit(1).alias("side"), "rep"))
+    return components(verified(sides.withColumn("label", F.col("rep"))))
+
+
+def _between_components(mates: DataFrame, lead: DataFrame, roots: DataFrame, block_docs: int, block_bytes: int) -> DataFrame | None:
+    """pair, side, rep, label of the items that buckets with members of several components make; None if there are none."""
+    labels = materialise(lead.join(roots, F.col("rep") == F.col("node"), "left").select("rep", "lead", "bytes", F.coalesce("root", "rep").alias("label")), "labels")
+    held = mates.select("bucket", "rep").join(labels.select("rep", "label"), "rep")
+    mixed = held.groupBy("bucket").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select(F.col("bucket").alias("b"))
+    held = materialise(held.join(mixed, F.col("bucket") == F.col("b"), "left_semi"), "mixed-buckets")
+    if held.isEmpty():
+        return None
+    some = labels.join(held.select(F.col("rep").alias("r")).distinct(), F.col("rep") == F.col("r"), "left_semi")
+    upper = lead.select(F.col("rep").alias("r2"), F.col("lead").alias("top"))
+    some = some.join(upper, F.col("lead") == F.col("r2"), "left").select("rep", "bytes", "label", F.coalesce("top", "lead").alias("family"))
+    counts = some.groupBy("label").agg(F.count("*").alias("n")).withColumnRenamed("label", "l")
+    some = materialise(some.join(counts, F.col("label") == F.col("l")).withColumn("pure", F.when(F.col("n") > block_docs, F.col("label"))), "open-sets")
+    size_of = some.where("pure IS NULL").groupBy("family").agg(F.count("*").alias("k"), F.sum("bytes").alias("size")).select(F.col("family").alias("f2"), F.greatest(F.lit(1), F.ceil(F.col("k") / block_docs), F.ceil(F.col("size") / block_bytes)).cast("long").alias("parts"))
+    spread = F.xxhash64(F.lit("component"), "label", F.pmod(F.xxhash64("rep"), F.ceil(F.col("n") / block_docs).cast("long")))
+    block = F.when(F.col("pure").isNotNull(), spread).otherwise(F.xxhash64(F.lit("family"), "family", F.pmod(F.xxhash64("label"), F.col("parts"))))
+    blocks = materialise(some.join(size_of, F.col("family") == F.col("f2"), "left").select("rep", "label", "pure", block.alias("block")), "blocks")
+    in_bucket = held.select("bucket", "rep").join(blocks, "rep").select("bucket", "block", "pure").distinct()
+    several = in_bucket.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select(F.col("bucket").alias("b"))
+    shared = materialise(in_bucket.join(several, F.col("bucket") == F.col("b"), "left_semi"), "shared-buckets")
+    other = shared.select("bucket", F.col("block").alias("other"), F.col("pure").alias("pure2"))
+    # The blocks of one large component are not paired: the row count is that of blocks with something new to say.
+    cross = shared.join(other, "bucket").where("block < other AND NOT coalesce(pure = pure2, false)").select("block", "other").distinct()
+    items = cross.unionByName(blocks.where("pure IS NULL").select("block", F.col("block").alias("other")).distinct()).withColumn("pair", F.xxhash64("block", "other"))
+    sides = materialise(items.select("pair", "block", F.lit(0).alias("side")).unionByName(items.where("block <> other").select("pair", F.col("other").alias("block"), F.lit(1).alias("side"))), "items")
+    return blocks.join(sides, "block").select("pair", "side", "rep", "label")
+
+
 def _repeats(rows: DataFrame) -> bool:
     """Whether a row key occurs more than once."""
     return not rows.groupBy("key").count().where("count > 1").isEmpty()
