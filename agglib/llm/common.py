@@ -48,6 +48,11 @@ def materialise(df: DataFrame, purpose: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def few_tasks(df: DataFrame, rows: int, each: int = 20_000) -> DataFrame:
+    """df, which has at most so many rows, in no more tasks and files than they need: `each` rows a task."""
+    return df.coalesce(max(1, -(-rows // each)))
+
+
 def fits(df: DataFrame, limit: int) -> bool:
     """Whether the rows of df, which is written already, take at most `limit` bytes in memory: what a broadcast may be."""
     size: Column = F.lit(16 + 8 * len(df.columns))

@@ -25,7 +25,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import fits, fresh_names, materialise
+from .common import few_tasks, fits, fresh_names, materialise
 
 #: Items of fewer tokens identify no passage.
 MIN_ITEM = 9
@@ -115,8 +115,10 @@ def _verdicts(docs: DataFrame, benchmark: DataFrame, text_col: str, item_text: s
     """(text_key, n_items, agreement) of the contaminated texts, written to the shared folder."""
     items = benchmark.select(token_hashes(F.col(item_text)).alias("tokens")).where(F.size("tokens") >= MIN_ITEM)
     # Items are numbered by their tokens: equal items are one.
-    items = materialise(items.groupBy("tokens").agg(F.count("*").alias("copies")).select(F.xxhash64("tokens").alias("item"), "tokens", "copies"), "items")
-    sizes = sorted(r[0] for r in items.select(F.least(F.size("tokens"), F.lit(window))).distinct().collect())  # up to window
+    items = items.groupBy("tokens").agg(F.count("*").alias("copies")).select(F.xxhash64("tokens").alias("item"), "tokens", "copies")
+    items = materialise(few_tasks(items, benchmark.count()), "items")
+    found_sizes = items.groupBy(F.least(F.size("tokens"), F.lit(window)).alias("n")).agg(F.sum(F.size("tokens")).alias("tokens")).collect()  # up to window
+    sizes, all_tokens = sorted(r.n for r in found_sizes), sum(r.tokens for r in found_sizes)
     families: dict[tuple[Mask, ...], list[int]] = {}
     for n in sizes or [window]:
         families.setdefault(family(n, window, share), []).append(n)
@@ -125,20 +127,20 @@ def _verdicts(docs: DataFrame, benchmark: DataFrame, text_col: str, item_text: s
         some = _placed_seeds(items.where(F.least(F.size("tokens"), F.lit(window)).isin(lengths)), ["item"], list(masks))
         some = some.select("item", F.col("pos").alias("item_pos"), "seed")
         wanted = some if wanted is None else wanted.unionByName(some)
-    wanted = materialise(wanted.distinct(), "item-seeds")
+    wanted = materialise(few_tasks(wanted.distinct(), all_tokens * max(map(len, families))), "item-seeds")
     texts = docs.select(_text_key(text_col), token_hashes(F.col(text_col)).alias("tokens"))
     own = _placed_seeds(texts, ["text_key"], sorted({m for masks in families for m in masks}))
     hits = own.join(F.broadcast(wanted) if fits(wanted, broadcast_bytes) else wanted, "seed")
     # Three numbers a hit: written first, so that their bytes decide how they are joined with the texts.
     hits = materialise(hits.select("text_key", "item", (F.col("pos") - F.col("item_pos")).alias("offset")).distinct(), "hits")
-    few = F.broadcast(hits) if fits(hits, broadcast_bytes) else hits
+    few, n_hits = F.broadcast(hits) if fits(hits, broadcast_bytes) else hits, hits.count()
     laid = docs.select(_text_key(text_col, "k"), F.col(text_col).alias("t")).join(few, F.col("k") == F.col("text_key"))
     own_items = items.select(F.col("item").alias("i"), F.col("tokens").alias("item_tokens"), "copies")
     laid = laid.join(F.broadcast(own_items) if fits(items, broadcast_bytes) else own_items, F.col("item") == F.col("i"))
     laid = laid.withColumn("n", _agreement(token_hashes(F.col("t")), F.col("item_tokens"), F.col("offset"), window))
     laid = laid.withColumn("agreement", F.col("n") / F.least(F.lit(window), F.size("item_tokens")))
     found = laid.where(F.col("agreement") >= share).groupBy("text_key", "item").agg(F.max("agreement").alias("agreement"), F.first("copies").alias("copies"))
-    return materialise(found.groupBy("text_key").agg(F.sum("copies").alias("n_items"), F.max("agreement").alias("agreement")), "contaminated")
+    return materialise(few_tasks(found.groupBy("text_key").agg(F.sum("copies").alias("n_items"), F.max("agreement").alias("agreement")), n_hits), "contaminated")
 
 
 def _text_key(text_col: str, name: str = "text_key") -> Column:

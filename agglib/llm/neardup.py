@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, fresh_names, materialise, trimmed
+from .common import WORD, few_tasks, fresh_names, materialise, trimmed
 from .graph import components
 from .sets import mix, shingle_sets, word_hashes
 
@@ -210,10 +210,11 @@ def _judged(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int
     # A set is named by a hash of its fingerprint: identifiers may be null or repeated with other texts.
     reps = sketched.where("fp IS NOT NULL").groupBy("fp").agg(F.min(_first_row()).alias("own"), F.first(F.struct("bytes", "registers")).alias("x"))
     reps = materialise(reps.select("fp", F.xxhash64("fp").alias("rep"), "own", "x.bytes", "x.registers"), "representatives")
+    n_sets = reps.count()
     bands = materialise(reps.select("rep", "bytes", "registers").mapInArrow(trimmed(_band_rows), "bucket long, rep long, bytes long"), "bands")
     shared = bands.groupBy("bucket").agg(F.min("rep").alias("low"), F.count("*").alias("n")).where("n > 1").select(F.col("bucket").alias("b"), "low")
     mates = materialise(bands.join(shared, F.col("bucket") == F.col("b")).drop("b"), "mates")
-    lead = materialise(mates.groupBy("rep").agg(F.min("low").alias("lead"), F.max("bytes").alias("bytes")), "leaders")
+    lead = materialise(few_tasks(mates.groupBy("rep").agg(F.min("low").alias("lead"), F.max("bytes").alias("bytes")), n_sets), "leaders")
     texts = small.select("key", "text")
     if _repeats(sketched.where("fp IS NOT NULL")):  # one text for each key, however often its row is repeated
         texts = texts.dropDuplicates(["key"])
@@ -226,49 +227,52 @@ def _judged(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int
         dealt = rows.repartition("pair").sortWithinPartitions("pair", "side", "rep")
         return dealt.mapInArrow(trimmed(_links(size, percent, margin)), "a long, b long")
 
-    roots = _around_leaders(lead, verified, block_docs)
-    rest = _between_components(mates, lead, roots, block_docs, block_bytes)
+    roots = _around_leaders(lead, verified, block_docs, n_sets)
+    rest = _between_components(mates, lead, roots, block_docs, block_bytes, n_sets)
     if rest is not None:
         roots = components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(verified(rest)))
     own = reps.select("fp", "rep", "own")
     # Groups of one name themselves. Both sides are written first, so that a large group is split when joined.
-    linked = materialise(roots.join(own, F.col("node") == F.col("rep")).select("node", "root", "own"), "linked-sets")
-    heads = materialise(linked.groupBy("root").agg(F.min("own").alias("head")).withColumnRenamed("root", "r"), "heads")
+    linked = materialise(few_tasks(roots.join(own, F.col("node") == F.col("rep")).select("node", "root", "own"), n_sets), "linked-sets")
+    heads = materialise(few_tasks(linked.groupBy("root").agg(F.min("own").alias("head")).withColumnRenamed("root", "r"), n_sets), "heads")
     placed = linked.join(heads, F.col("root") == F.col("r")).select("node", "head")
     named = own.join(placed, F.col("rep") == F.col("node"), "left").select(F.col("fp").alias("f"), F.coalesce("head", "own").alias("first"))
     return sketched.select("doc_id", "key", "n_shingles", "fp").join(named, F.col("fp") == F.col("f"), "left").select("doc_id", "key", "n_shingles", "first")
 
 
-def _around_leaders(lead: DataFrame, verified, block_docs: int) -> DataFrame:
+def _around_leaders(lead: DataFrame, verified, block_docs: int, n_sets: int) -> DataFrame:
     """(node, root) of the links between representatives and their leaders; an item is a leader and block_docs of those it leads."""
     led = lead.where("rep <> lead")
     parts = led.groupBy("lead").agg(F.ceil(F.count("*") / block_docs).cast("long").alias("parts")).withColumnRenamed("lead", "l")
-    members = materialise(led.join(parts, F.col("lead") == F.col("l")).select("rep", "lead", F.xxhash64("lead", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("pair")), "led")
+    members = led.join(parts, F.col("lead") == F.col("l")).select("rep", "lead", F.xxhash64("lead", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("pair"))
+    members = materialise(few_tasks(members, n_sets), "led")
     leaders = members.select("pair", F.col("lead").alias("rep")).distinct().select("pair", F.lit(0).alias("side"), "rep")
     sides = leaders.unionByName(members.select("pair", F.lit(1).alias("side"), "rep"))
     return components(verified(sides.withColumn("label", F.col("rep"))))
 
 
-def _between_components(mates: DataFrame, lead: DataFrame, roots: DataFrame, block_docs: int, block_bytes: int) -> DataFrame | None:
+def _between_components(mates: DataFrame, lead: DataFrame, roots: DataFrame, block_docs: int, block_bytes: int, n_sets: int) -> DataFrame | None:
     """pair, side, rep, label of the items that buckets with members of several components make; None if there are none."""
-    labels = materialise(lead.join(roots, F.col("rep") == F.col("node"), "left").select("rep", "lead", "bytes", F.coalesce("root", "rep").alias("label")), "labels")
+    labels = lead.join(roots, F.col("rep") == F.col("node"), "left").select("rep", "lead", "bytes", F.coalesce("root", "rep").alias("label"))
+    labels = materialise(few_tasks(labels, n_sets), "labels")
     held = mates.select("bucket", "rep").join(labels.select("rep", "label"), "rep")
     mixed = held.groupBy("bucket").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select(F.col("bucket").alias("b"))
-    held = materialise(held.join(mixed, F.col("bucket") == F.col("b"), "left_semi"), "mixed-buckets")
+    held = materialise(few_tasks(held.join(mixed, F.col("bucket") == F.col("b"), "left_semi"), BANDS * n_sets), "mixed-buckets")
     if held.isEmpty():
         return None
     some = labels.join(held.select(F.col("rep").alias("r")).distinct(), F.col("rep") == F.col("r"), "left_semi")
     upper = lead.select(F.col("rep").alias("r2"), F.col("lead").alias("top"))
     some = some.join(upper, F.col("lead") == F.col("r2"), "left").select("rep", "bytes", "label", F.coalesce("top", "lead").alias("family"))
     counts = some.groupBy("label").agg(F.count("*").alias("n")).withColumnRenamed("label", "l")
-    some = materialise(some.join(counts, F.col("label") == F.col("l")).withColumn("pure", F.when(F.col("n") > block_docs, F.col("label"))), "open-sets")
+    some = some.join(counts, F.col("label") == F.col("l")).withColumn("pure", F.when(F.col("n") > block_docs, F.col("label")))
+    some = materialise(few_tasks(some, n_sets), "open-sets")
     size_of = some.where("pure IS NULL").groupBy("family").agg(F.count("*").alias("k"), F.sum("bytes").alias("size")).select(F.col("family").alias("f2"), F.greatest(F.lit(1), F.ceil(F.col("k") / block_docs), F.ceil(F.col("size") / block_bytes)).cast("long").alias("parts"))
     spread = F.xxhash64(F.lit("component"), "label", F.pmod(F.xxhash64("rep"), F.ceil(F.col("n") / block_docs).cast("long")))
     block = F.when(F.col("pure").isNotNull(), spread).otherwise(F.xxhash64(F.lit("family"), "family", F.pmod(F.xxhash64("label"), F.col("parts"))))
-    blocks = materialise(some.join(size_of, F.col("family") == F.col("f2"), "left").select("rep", "label", "pure", block.alias("block")), "blocks")
+    blocks = materialise(few_tasks(some.join(size_of, F.col("family") == F.col("f2"), "left").select("rep", "label", "pure", block.alias("block")), n_sets), "blocks")
     in_bucket = held.select("bucket", "rep").join(blocks, "rep").select("bucket", "block", "pure").distinct()
     several = in_bucket.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select(F.col("bucket").alias("b"))
-    shared = materialise(in_bucket.join(several, F.col("bucket") == F.col("b"), "left_semi"), "shared-buckets")
+    shared = materialise(few_tasks(in_bucket.join(several, F.col("bucket") == F.col("b"), "left_semi"), BANDS * n_sets), "shared-buckets")
     other = shared.select("bucket", F.col("block").alias("other"), F.col("pure").alias("pure2"))
     # The blocks of one large component are not paired: the row count is that of blocks with something new to say.
     cross = shared.join(other, "bucket").where("block < other AND NOT coalesce(pure = pure2, false)").select("block", "other").distinct()

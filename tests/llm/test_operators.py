@@ -611,3 +611,236 @@ def test_mix_meets_targets(spark, docs, empty):
     assert sum(len(r.text.split()) for r in mixed.select("text").collect()) == out.taken.sum()
     assert mixing.mix_report(docs).count() == docs.count() and mixing.apply_mix(docs).columns == docs.columns
     assert mixing.mix_report(empty).count() == 0 and mixing.apply_mix(empty).count() == 0
+
+
+# Rows that share an identifier, long values, clashing names
+
+
+def clash(df):
+    for name in ("__d", "__k", "__pred", "__held", "__gone", "__row", "__bad", "__text", "__key"):
+        df = df.withColumn(name, F.lit("mine"))
+    return df
+
+
+def test_lines_of_rows_that_share_an_identifier(spark):
+    own, common = "a first line that only one has", "a line that both of them hold, long enough"
+    rows = [(1, f"{own}\n{common}"), (1, f"{common}\nanother line of the second"), (2, common), (None, "x of null, first of them"), (None, "y of null, quite another"), (3, "the same row twice\nin all"), (3, "the same row twice\nin all")]
+    df = clash(spark.createDataFrame(rows, "doc_id long, text string")).repartition(3)
+    out = linedup.drop_lines(df)
+    assert out.columns == df.columns and {r["__gone"] for r in out.collect()} == {"mine"}
+    left = collections.Counter((r.doc_id, r.text) for r in out.collect())
+    lines = [x for (i, t), n in left.items() for _ in range(n) for x in t.split("\n") if x]
+    assert sorted(lines) == sorted({x for _, t in rows for x in t.split("\n")})  # each line once, none lost
+    assert left[3, "the same row twice\nin all"] == 1 and left[3, ""] == 1 and left[2, ""] == 1
+    assert left[None, "x of null, first of them"] == left[None, "y of null, quite another"] == 1
+    report = {r.doc_id: (r.n_lines, r.n_kept) for r in linedup.line_report(df).collect()}
+    assert report == {1: (4, 3), 2: (1, 0), 3: (4, 2), None: (2, 2)}
+    members = linedup.line_membership(df)
+    assert members.count() == 11 and members.where("kept").count() == 7
+
+
+def test_long_lines_are_compared_whole(spark):
+    rng = random.Random(21)
+    long = "".join(rng.choice("abcdefgh ") for _ in range(50_000))
+    rows = [(i, f"q{long[:-3]}{x}{long[-2:]}q") for i, x in enumerate((long[-3], "x", "xyz", "mnopr"))]  # 1 and 2 edits from the one before, then 5
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.kept for r in linedup.line_membership(df).collect()}
+    assert got == {0: True, 1: False, 2: False, 3: True}
+
+
+def test_decontamination_judges_rows_by_their_texts(spark):
+    rng = random.Random(22)
+    item, clean = prose(rng, 20, 3000), [prose(rng, 40, 3000) for _ in range(3)]
+    rows = [(None, f"a {item} b"), (None, clean[0]), (None, None), (4, clean[1]), (4, f"{item} {clean[2]}"), (5, f"{item} {clean[2]}"), (6, f"{prose(rng, 30_000, 10**6)} {item}")]
+    df = clash(spark.createDataFrame(rows, "doc_id long, text string")).repartition(3)
+    bench = spark.createDataFrame([(1, item), (1, None), (None, "")], "item_id long, text string")
+    left = decontam.drop_contaminated(df, bench)
+    assert left.columns == df.columns and sorted(((r.doc_id, r.text) for r in left.collect()), key=str) == sorted([rows[1], rows[2], rows[3]], key=str)
+    got = collections.Counter((r.doc_id, r.contaminated) for r in decontam.contamination(df, bench).collect())
+    assert got == {(None, True): 1, (None, False): 2, (4, False): 1, (4, True): 1, (5, True): 1, (6, True): 1}
+
+
+def test_families_of_masks_cover_their_rules():
+    for n in range(decontam.MIN_ITEM, 40):
+        wide = min(n, 13)
+        assert decontam.covers(decontam.family(n, 13, 0.8), wide, decontam.may_differ(wide, 0.8))
+    assert not decontam.covers(((0, 1, 3, 4, 6, 8), (0, 2, 3, 5, 7, 8)), 13, 2)
+    for window, share in ((8, 0.7), (20, 0.75), (30, 0.9)):
+        assert decontam.covers(decontam.family(100, window, share), window, decontam.may_differ(window, share))
+
+
+def test_families_of_near_copies_equal_brute_force(spark):
+    """Many sets that share buckets and make several components, in blocks of few."""
+    rng = random.Random(3)
+    base, rows = [prose(rng, 60, 3000).split() for _ in range(5)], []
+    for i in range(240):
+        words = list(rng.choice(base))
+        for _ in range(rng.choice([0, 1, 1, 2, 2, 3, 4, 5])):
+            words[rng.randrange(60)] = f"x{rng.randrange(40)}"
+        rows.append((i, " ".join(words)))
+    sets_of, up = {i: shingles(t) for i, t in rows}, {i: i for i, _ in rows}
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for i, s in sets_of.items():
+        for j, t in sets_of.items():
+            if j < i and 100 * len(s & t) >= 80 * len(s | t) and find(i) != find(j):
+                a, b = sorted((find(i), find(j)))
+                up[b] = a
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    for block in (256, 8):
+        got = {r.doc_id: r.component_id for r in neardup.near_duplicates(df, percent=80, block_docs=block).collect()}
+        assert got == {i: find(i) for i in got} and len(set(got.values())) > 20
+
+
+def test_stages_keep_columns_whatever_their_names(spark, docs):
+    df = clash(docs)
+    bench = spark.createDataFrame([(1, "one two three four five six seven eight nine ten")], "item_id long, text string")
+    for out in (langid.keep_known(df), neardup.keep_one(df), decontam.drop_contaminated(df, bench), mixing.apply_mix(df)):
+        assert out.columns == df.columns
+        assert {(r["__pred"], r["__held"], r["__k"]) for r in out.select("__pred", "__held", "__k").collect()} == {("mine",) * 3}
+
+
+PLAIN = "some words of plain text that go on for a while until the line has enough of them"
+
+
+@pytest.mark.parametrize(
+    ("page", "want"),
+    [
+        (f"<html><body><div><h1>Title here</h1><p>{PLAIN}</p><p>{PLAIN} again</p></div></body></html>", f"Title here\n{PLAIN}\n{PLAIN} again"),
+        (f"<h1>Title</h1><p>{PLAIN}</p>", f"Title\n{PLAIN}"),
+        (f"<div><div>{PLAIN} and {PLAIN}</div></div>", f"{PLAIN} and {PLAIN}"),
+        (f"<div>{PLAIN} and {PLAIN}</div>", f"{PLAIN} and {PLAIN}"),
+        (f"<section><h2>Head</h2><p>{PLAIN}</p></section>", f"Head\n{PLAIN}"),
+        (f"<table><tr><td><a href=x>Home</a><br><a href=y>News</a></td><td><h1>T</h1><p>{PLAIN}</p><p>{PLAIN}</p></td></tr></table>", f"T\n{PLAIN}\n{PLAIN}"),
+        (f"<ul class=nav><li><a href=a>Home</a><li><a href=b>News</a></ul><div><div><p>{PLAIN}<ul><li>{PLAIN}<li>{PLAIN}</ul></div></div><div class=footer>(c) 2020</div>", f"{PLAIN}\n{PLAIN}\n{PLAIN}"),
+    ],
+)
+def test_pages_without_names_or_landmarks(page, want):
+    """Written by hand, in none of the layouts that the generator makes from its names."""
+    assert html.Model.train(html.labelled_pages()).extract(page) == want
+
+
+def test_pages_of_the_tables_equal_their_articles(spark):
+    """The pages' own markup names what is the article: blocks inside it, by another parser, are the whole output."""
+    from html.parser import HTMLParser
+
+    class Article(HTMLParser):
+        void = {"br", "hr", "img", "input", "meta", "link", "wbr"}
+        skip = {"nav", "header", "footer", "aside", "form", "script", "style", "button", "select", "noscript", "template", "textarea", "title"}
+        block = {"p", "div", "section", "h1", "h2", "h3", "h4", "ul", "ol", "li", "br", "blockquote", "pre", "table", "tr", "td", "th", "article", "main"}
+
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.depth, self.off, self.out, self.run = 0, 0, [], []
+
+        def flush(self):
+            text = " ".join("".join(self.run).split())
+            self.run = []
+            if text:
+                self.out.append(text)
+
+        def handle_starttag(self, tag, attrs):
+            if tag in self.block:
+                self.flush()
+            self.depth += tag == "article"
+            self.off += tag in self.skip
+
+        def handle_endtag(self, tag):
+            if tag in self.block:
+                self.flush()
+            self.depth -= tag == "article"
+            self.off -= tag in self.skip and self.off > 0
+
+        def handle_data(self, data):
+            if self.depth > 0 and not self.off:
+                self.run.append(data)
+
+    same = several = 0
+    for r in html.extract_pages(spark.read.parquet("/root/testdata/sf0.001/pages.parquet").where("html LIKE '%<article%'")).join(spark.read.parquet("/root/testdata/sf0.001/pages.parquet").select(F.col("page_id").alias("p"), "html"), F.col("page_id") == F.col("p")).collect():
+        a = Article()
+        a.feed(r.html)
+        a.flush()
+        several += 1
+        same += " ".join(a.out) == r.text.replace("\n", " ")
+    assert several > 20 and same >= 0.9 * several
+
+
+def test_parsing_takes_linear_time():
+    import time
+
+    def seconds(page):
+        t = time.perf_counter()
+        html.parse(page)
+        return time.perf_counter() - t
+
+    for make in (lambda n: "<div>x</p>" * n, lambda n: "<i><div>" + "<b>" * n + "</i>" * n, lambda n: "<ul>" + "<div>" * n + "<li></li>" * n, lambda n: "<div " + "a" * (50 * n) + ">x"):
+        assert seconds(make(20_000)) < 40 * max(0.01, seconds(make(2_000)))
+
+
+def test_long_texts_are_identified_whole():
+    rng = random.Random(23)
+    texts = [" ".join("".join(rng.choice("abc déİΣσ1") for _ in range(rng.randint(1, 9))) for _ in range(n)) for n in (0, 1, 3, 50, 400)] + ["...", "a", "12 ab"]
+    grams = {"x": langid.gram_hashes(np.concatenate([c for c, _, _ in langid.letter_codes(texts[4])]), 3)}
+    f = langid.LanguageFilter.build(grams)
+    whole = f.counts(texts)
+    for piece in (1, 2, 3, 5, 64):
+        held, langid.PIECE = langid.PIECE, piece
+        try:
+            assert all((a == b).all() for a, b in zip(whole, f.counts(texts), strict=True))
+        finally:
+            langid.PIECE = held
+    assert whole[1][7] == len(" ab ") - 2 + len(" ab ") - 3
+
+
+def test_archives_keep_long_addresses_and_repeated_rows(spark):
+    rows = [(1, "http://x/" + "a" * 100_000, "text"), (2, "é" * 40_000, "other"), (3, "u", "same"), (3, "u", "same"), (4, "v" * 70_000 + "\r\n\r\nWARC/1.1\r\n", "x" * 300_000)]
+    df = clash(spark.createDataFrame(rows, "page_id long, url string, html string"))
+    got = sorted((r.page_id, r.payload_bytes, r.record_type) for r in warc.round_trip(df).collect())
+    assert got == [(1, 4, "response"), (2, 5, "response"), (3, 4, "response"), (3, 4, "response"), (4, 300_000, "response")]
+
+
+def test_search_digits_equal_whole_numbers(spark):
+    rng = np.random.default_rng(9)
+    a, b = (np.floor(rng.normal(size=(5, 7)) * 10.0 ** rng.integers(0, 22, (5, 7))) for _ in range(2))
+    want = [[(sum(int(x) * int(y) for x, y in zip(p, q, strict=True)) + 2**63) % 2**64 - 2**63 for q in b] for p in a]
+    assert search._scores(a, b).tolist() == want
+    rows = [(i, [float(x) for x in rng.integers(-3, 4, 4)]) for i in range(40)]
+    df = clash(spark.createDataFrame(rows + rows[:10], "vec_id long, embedding array<float>"))  # repeated queries and candidates
+    got = collections.defaultdict(list)
+    for r in search.top_k(df, F.col("vec_id") < 20, tile_rows=3, block=4, shard_rows=1, held_mb=0).orderBy("query_id", "rank").collect():
+        got[r.query_id].append((r.vec_id, r.score))
+    vectors = [(i, np.floor(1024 * np.array(v))) for i, v in rows + rows[:10]]
+    for q in range(20):
+        order = sorted((-int(v @ vectors[q][1]), i) for i, v in vectors if i != q)[:10]
+        assert got[q] == [(i, -s) for s, i in order]
+
+
+def test_token_tables_are_bounded(spark):
+    e = tokens.Encoder(tokenizer_path())
+    import pyarrow as pa
+
+    rng, held = random.Random(24), tokens.CACHE_BYTES
+    texts = [" ".join(f"{rng.getrandbits(60):x}" for _ in range(3000)) for _ in range(12)]
+    want = [x.ids for x in e.tok.encode_batch(texts, add_special_tokens=False)]
+    tokens.CACHE_BYTES = 1 << 20
+    try:
+        assert [x.tolist() for x in e.encode(pa.array(texts))] == want
+        assert e.nbytes < 12 << 20
+    finally:
+        tokens.CACHE_BYTES = held
+
+
+def test_language_models_without_local_copies(spark, docs, monkeypatch):
+    want = sorted(r.score for r in kneser.language_model_scores(docs, order=3).collect())
+    monkeypatch.setattr(kneser, "HELD_BYTES", 1 << 10)
+    kneser._open.clear()
+    model = kneser.train(docs.where(~kneser.held_out(F.col("doc_id")) & F.col("doc_id").isNotNull()), order=3, shard_items=1 << 10)
+    paths = [p for p, _ in model.triples if p]
+    assert len(paths) > 1 and all((kneser._map_file(f"file:{p}") == kneser._map_file(p)).all() for p in paths)
+    assert sum(a.nbytes for a, held in kneser._open.values() if held) <= max(kneser._map_file(p).nbytes for p in paths) + kneser.HELD_BYTES
+    got = sorted(r.score for r in kneser.score_rows(docs, model, ["doc_id"]).collect())
+    assert np.allclose(got, want)
