@@ -244,6 +244,10 @@ def slot_power(slot: str) -> tuple[int, int]:
     return (p, 0) if slot.endswith("x") else (0, p)
 
 
+#: n^2 times a variance or covariance is n * the first sum less the product of the two others.
+SPREADS = {"varx": ("p2x", "p1x", "p1x"), "vary": ("p2y", "p1y", "p1y"), "cov": ("pxy", "p1x", "p1y")}
+
+
 def shared_terms(o, v: Mapping[str, object]) -> dict[str, object]:
     """Variances and covariance of the slots at hand, for formulas that use them more than once."""
     out = {f"var{s}": _variance(o, v, s) for s in "xy" if f"p1{s}" in v and f"p2{s}" in v}

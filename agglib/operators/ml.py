@@ -103,15 +103,17 @@ def predict_gnb(model: DataFrame, rows: DataFrame, key: str, cols: Sequence[str]
     classes = sorted({m["class"] for m in found})
     by = {(m["class"], m["col"]): m for m in found}
     scored = []
+    x = F.col("__x")
     for name in classes:
         prior = next(m["prior"] for m in found if m["class"] == name)
-        score = F.lit(math.log(prior))
-        for c in cols:
-            mean, var = by[name, c]["mean"], max(by[name, c]["var"], least)
-            off = F.col(c) - F.lit(mean)
-            score = score - (off * off / F.lit(2 * var) + F.lit(0.5 * math.log(2 * math.pi * var)))
-        scored.append(score)
-    best = rows.select(key, F.array(*scored).alias("scores"))
+        own = [(by[name, c]["mean"], max(by[name, c]["var"], least)) for c in cols]
+        fixed = math.log(prior) - sum(0.5 * math.log(2 * math.pi * var) for _, var in own)
+        numbers = F.lit([float(v) for v, _ in own]), F.lit([0.5 / v for _, v in own])
+        off = F.zip_with(F.zip_with(x, numbers[0], lambda a, m: (a - m) * (a - m)), numbers[1], lambda d, w: d * w)
+        scored.append(F.lit(fixed) - F.aggregate(off, F.lit(0.0), lambda a, v: a + v))
+    # Arrays, as thousands of terms would be too long for a compiled method.
+    wide = rows.select(key, F.array(*[F.col(c).cast("double") for c in cols]).alias("__x"))
+    best = wide.select(key, F.array(*scored).alias("scores"))
     names = F.array(*[F.lit(n) for n in classes])
     return best.select(key, F.element_at(names, F.array_position("scores", F.array_max("scores")).cast("int")).alias("class"))
 

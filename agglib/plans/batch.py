@@ -49,11 +49,13 @@ def rest_rows(queries: DataFrame, base: DataFrame, width: int, columns: Sequence
     """
     asked = queries.select("query_id", "x", "y", "ex", "ey", "sx", "sy", F.explode("rest").alias("r"))
     asked = asked.select("query_id", "x", "y", "ex", "ey", "sx", "sy", "r.lo", "r.hi", F.explode(F.sequence(F.floor(F.col("r.lo") / width).cast("long"), F.floor((F.col("r.hi") - 1) / width).cast("long"))).alias("chunk"))
-    whole = [F.col(c) if scales[c] is not None else F.lit(None).cast("long") for c in columns]
-    real = [F.col(c).cast("double") for c in columns]
-    rows = base.select("pos", F.floor(F.col("pos") / width).cast("long").alias("chunk"), F.array(*whole).alias("whole"), F.array(*real).alias("real"))
+    named = {c: f"__c{i}" for i, c in enumerate(columns)}
+    rows = base.select("pos", F.floor(F.col("pos") / width).cast("long").alias("chunk"), *[F.col(c).alias(n) for c, n in named.items()])
     both = rows.join(F.broadcast(asked) if small else asked, "chunk").where("pos >= lo AND pos < hi")
-    both = both.select("query_id", "ex", "ey", "sx", "sy", F.get("whole", F.col("x")).alias("xw"), F.get("whole", F.col("y")).alias("yw"), F.get("real", F.col("x")).alias("xr"), F.get("real", F.col("y")).alias("yr"))
+    # Only the rows of rests, few of those read, become arrays from which each query takes its columns.
+    whole = F.array(*[F.col(n) if scales[c] is not None else F.lit(None).cast("long") for c, n in named.items()])
+    real = F.array(*[F.col(n).cast("double") for n in named.values()])
+    both = both.select("query_id", "ex", "ey", "sx", "sy", F.get(whole, F.col("x")).alias("xw"), F.get(whole, F.col("y")).alias("yw"), F.get(real, F.col("x")).alias("xr"), F.get(real, F.col("y")).alias("yr"))
     ok_x = F.col("xr").isNotNull()
     ok_xy = ok_x & F.col("yr").isNotNull()
     aggs: list[Column] = []
@@ -94,11 +96,20 @@ def finish(queries: DataFrame, rows: DataFrame, slots: Sequence[str], stats: Seq
     rows_n = F.lit(0).cast("long")
     for stat in stats:
         rows_n = F.when(F.col("stat") == stat, F.coalesce(F.col(f"n_{recipes.lookup(stat).slots[0]}"), F.lit(0))).otherwise(rows_n)
-    wide = wide.select("query_id", "stat", rows_n.alias("n"), *[u.alias(f"u_{s}") for s, u in units.items()])
+    wide = wide.withColumn("n", rows_n)
+    # Variances and the covariance of whole numbers from whole numbers: no cancellation, and zero is zero.
+    exact: dict[str, Column] = {}
+    for name, (a, b, c) in recipes.SPREADS.items():
+        if {a, b, c} <= set(slots):
+            px, py = recipes.slot_power(a)
+            unit = F.pow(F.lit(10.0), F.col("sx") * px + F.col("sy") * py)
+            whole = F.try_subtract(F.try_multiply(F.col("n").cast("decimal(20,0)"), F.col(f"v_{a}")), F.try_multiply(F.col(f"v_{b}"), F.col(f"v_{c}")))
+            exact[name] = F.when(F.col("n") > 0, whole.cast("double") / (F.col("n").cast("double") * F.col("n").cast("double") * unit))
+    wide = wide.select("query_id", "stat", "n", *[u.alias(f"u_{s}") for s, u in units.items()], *[x.alias(f"x_{k}") for k, x in exact.items()])
     wide = wide.withColumn("nd", F.col("n").cast("double"))
     values = {s: F.col(f"u_{s}") for s in slots} | {"n": F.col("nd")}
     terms = recipes.shared_terms(recipes.ColumnAlgebra, values)
-    wide = wide.withColumns({f"t_{k}": c for k, c in terms.items()})
+    wide = wide.withColumns({f"t_{k}": F.coalesce(F.col(f"x_{k}"), c) if k in exact else c for k, c in terms.items()})
     values |= {k: F.col(f"t_{k}") for k in terms}
     done = []
     for stat in stats:

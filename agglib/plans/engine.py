@@ -336,6 +336,7 @@ class Engine:
                 parts[s].append(got[k])
         scale = [self.scales[p.query.cols[0]] or 0, self.scales[p.query.cols[-1]] or 0]
         values: dict[str, float | None] = {}
+        whole: dict[str, int] = {}
         n = 0
         for s in p.keys:
             got = [v for v, _ in parts[s] if v is not None]
@@ -343,8 +344,14 @@ class Engine:
             px, py = recipes.slot_power(s)
             unit = float(10 ** (scale[0] * px + scale[1] * py)) if of_slot(s).exact else 1.0
             values[s] = None if merged is None else float(merged) / unit
+            if merged is not None and chunks.is_exact(p.keys[s], self.exact):
+                whole[s] = int(merged)
         first = next(iter(p.keys))
         n = sum(c for _, c in parts[first])
+        for name, (a, b, c) in recipes.SPREADS.items():
+            if n and {a, b, c} <= set(whole):
+                px, py = recipes.slot_power(a)
+                values[name] = (n * whole[a] - whole[b] * whole[c]) / (n * n * 10 ** (scale[0] * px + scale[1] * py))
         return recipes.lookup(p.query.stat).finish(recipes.FloatAlgebra, values | {"n": float(n)}), n
 
     def describe(self, cols: Sequence[str], lo: int, hi: int, stats: Sequence[str], mode: str = "online") -> DataFrame:

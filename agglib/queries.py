@@ -7,7 +7,7 @@ from collections.abc import Callable, Sequence
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import metrics, workloads
+from . import experiments, metrics, workloads
 from .functions import combiners, keys, recipes, transforms
 from .functions.keys import AggKey
 from .operators import baselines, chunks, grouped, maintain, memory, ml, positions, tree
@@ -223,14 +223,12 @@ def cover_nodes_small(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def layout_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Nodes of really built trees of the four layouts beside the formulas: powers of two, so that trees are full."""
+    """Nodes and depth of really built trees of the four layouts over all chunks."""
     e = engine(spark, sf_dir, "lineitem")
-    keys = [AggKey(c, a) for c in LINE[:2] for a in ("p1", "p2")]
-    leaves = _leaves(e, keys, 32).where("node < 64")
+    leaves = _leaves(e, [AggKey(c, a) for c in LINE[:2] for a in ("p1", "p2")], 32)
     out = None
     for layout in tree.LAYOUTS:
         built = tree.build_layout(leaves, layout)
-        # The formulas speak of b of 2b aggregates: 2 aggregates a column are b = 2 here, h / 1 leaves each.
         one = built.agg(F.count("*").alias("nodes"), F.max("level").cast("long").alias("depth")).select(F.lit(layout).alias("layout"), "nodes", "depth")
         out = one if out is None else out.unionByName(one)
     return out
@@ -310,7 +308,8 @@ def _hourly(stat: str, step: int) -> Callable[[SparkSession, str], DataFrame]:
 
 # Modes, workloads, measures
 
-_N = 100
+#: Queries of a workload, as many as the experiments ask.
+_N = 2000
 
 
 def _workload(kind: str, mode: str = "online") -> Callable[[SparkSession, str], DataFrame]:
@@ -353,27 +352,6 @@ def result_cache_hits(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "kind string, hits long")
 
 
-def motivation_access(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same series twice: the second time adds no chunk and reads no whole chunk."""
-    e = engine(spark, sf_dir, "lineitem")
-    return rounded(e.query_batch(workloads.motivation(e.rows, "l_quantity", "l_extendedprice"), "online"))
-
-
-def access_by_mode(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Base rows read over the four workloads by scan, online, offline and speculative use."""
-    rows = []
-    for kind in ("U", "Z", "U+", "Z+"):
-        for mode in ("scan", "online", "offline", "speculative"):
-            e = engine(spark, sf_dir, "lineitem")
-            qs = workloads.make(kind, e.rows, LINE, 400)
-            if mode == "offline":
-                for k in e.keys_of(workloads.STATS, LINE):
-                    e.catalog.covered(k).add(0, e.full_chunks)
-            a = metrics.access_of(e, qs, mode)
-            rows.append((kind, mode, sum(a.rows), sum(a.nodes)))
-    return spark.createDataFrame(rows, "kind string, mode string, base_rows long, nodes long")
-
-
 def routed_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Statistics that do not merge are answered from the rows of the range."""
     e = engine(spark, sf_dir, "orders")
@@ -404,17 +382,20 @@ def phase1_after_shrink(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def phase2_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pages that rests touch, two a column at most, and hits of a small cache."""
-    e = engine(spark, sf_dir, "orders")
-    cache = memory.PageCache(e, capacity=4 * 65536)
+    """Under pressure rests are read through the cache: values, and the pages that each query touches."""
+    e = engine(spark, sf_dir, "orders", **experiments.PLAIN)
+    e.build_offline(["mean", "var"])
+    policy = memory.Policy(e, budget=e.rows * 8, page_bytes=4096)  # one of the two columns fits
     rows = []
-    for q in asked(e.rows, ["mean"], [("o_totalprice",), ("o_custkey",)], 12):
-        touched = metrics.pages(e, q, cache.page_rows)
-        for a, b in e.plan(q).split.rest:
-            for c in q.cols:
-                cache.read(c, a, b)
-        rows.append((q.query_id, touched <= 2 * len(q.cols)))
-    return spark.createDataFrame(rows, "query_id long, within boolean")
+    for q in _page_list(e.rows):
+        before = policy.cache.hits + policy.cache.misses
+        a = e.query(q)
+        rows.append((q.query_id, q.stat, a.value, a.n, policy.cache.hits + policy.cache.misses - before))
+    return spark.createDataFrame(rows, "query_id long, stat string, value double, n long, pages long").select("query_id", "stat", sig("value").alias("value"), "n", "pages")
+
+
+def _page_list(rows: int) -> list[Query]:
+    return asked(rows, ["mean", "var"], [("o_totalprice",), ("o_custkey",)], 10)
 
 
 def phase3_after_reload(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -531,7 +512,7 @@ def user_aggregates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def pressure_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The phases that a shrinking budget goes through."""
+    """The phases that a shrinking budget goes through, each entered once and in this order."""
     e = engine(spark, sf_dir, "orders")
     e.build_offline(["mean", "var"])
     base = e.rows * len(e.specs) * 8
@@ -707,64 +688,7 @@ def stream_append_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _orders_answers(e)
 
 
-# Scaling, sweeps and pressure, as counts of what planning reads
-
-
-def _complete(e: Engine, keys: Sequence[AggKey]) -> Engine:
-    for k in keys:
-        e.catalog.covered(k).add(0, e.full_chunks)
-    return e
-
-
-def _counts(e: Engine, kind: str, cols: Sequence[str], n: int, mode: str) -> tuple[int, int]:
-    if mode == "offline":
-        _complete(e, e.keys_of(workloads.STATS, cols, [(c, cols[(i + 1) % len(cols)]) for i, c in enumerate(cols)]))
-    a = metrics.access_of(e, workloads.make(kind, e.rows, cols, n), mode)
-    return sum(a.rows), sum(a.nodes)
-
-
-def _sized(e: Engine, rows: int, cols: Sequence[str] | None = None, width: int = 32) -> Engine:
-    """The same engine as if it had so many rows and such columns: for planning only."""
-    specs = [ColumnSpec(c) for c in cols] if cols else list(e.specs.values())
-    return Engine(e.base, rows, specs, set(), Options(width=width))
-
-
-def scaling_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Base values read by 400 queries of each workload as rows grow."""
-    e = engine(spark, sf_dir, "lineitem")
-    rows = [(kind, m, mode, *_counts(_sized(e, e.rows * m), kind, LINE, 400, mode)) for kind in ("U", "Z", "U+", "Z+") for m in (1, 2, 5, 10) for mode in ("scan", "online", "offline")]
-    return spark.createDataFrame(rows, "kind string, times long, mode string, base_rows long, nodes long")
-
-
-def scaling_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Base values read online by 400 queries as columns double: less than double for uniform, hardly more for Zipf columns."""
-    e = engine(spark, sf_dir, "embeddings", width=8)
-    rows = []
-    for kind in ("U", "Z", "U+", "Z+"):
-        for c in (16, 32, 64, 128, 256):
-            cols = [f"c{i:03d}" for i in range(c)]
-            rows.append((kind, c, *_counts(_sized(e, 20_000, cols), kind, cols, 400, "online")))
-    return spark.createDataFrame(rows, "kind string, columns long, base_rows long, nodes long")
-
-
-def chunk_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What a full library reads at each chunk width, and the cost of both in cache lines."""
-    e, rows = engine(spark, sf_dir, "lineitem"), []
-    for width in (8, 16, 32, 64, 128, 256, 512, 1024, 2048, 4096, 8192):
-        base, nodes = _counts(_sized(e, e.rows, None, width), "U", LINE, 200, "offline")
-        rows.append((width, base, nodes, nodes + base * 8 / 64))
-    return spark.createDataFrame(rows, "width long, base_rows long, nodes long, lines double")
-
-
-def depth_and_choice_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Fixed against adaptive depth, always synthesising against choosing: base values and nodes of a full library with small chunks."""
-    e, rows = engine(spark, sf_dir, "lineitem"), []
-    for adaptive in (False, True):
-        for allow_scan in (False, True):
-            x = Engine(e.base, e.rows, list(e.specs.values()), set(), Options(width=8, adaptive=adaptive, allow_scan=allow_scan))
-            base, nodes = _counts(x, "U+", LINE, 400, "offline")
-            rows.append((adaptive, allow_scan, base, nodes, nodes + base * 8 / 64))
-    return spark.createDataFrame(rows, "adaptive boolean, allow_scan boolean, base_rows long, nodes long, lines double")
+# Footprints
 
 
 def footprint_measured(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -780,34 +704,6 @@ def bivariate_feasibility(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "columns long, chunk_bytes long, bytes double").withColumn("bytes", sig("bytes"))
 
 
-def pressure_run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Online queries under a budget just over the base: phase, layer and base values read for each fifty queries."""
-    e = engine(spark, sf_dir, "lineitem")
-    policy = memory.Policy(e, budget=int(e.rows * len(LINE) * 8 * 1.02), page_bytes=1024)
-    rows, qs = [], workloads.make("U", e.rows, LINE, 300)
-    for b in range(0, len(qs), 50):
-        read = 0
-        for q in qs[b : b + 50]:
-            p = e._settle(e.plan(q), "online")
-            read += p.base_rows(e.width)
-            while policy.used() > policy.budget and policy.phase == 1:
-                memory_step(policy)
-        rows.append((b // 50, policy.phase, max([e.catalog.lowest.get(k, 0) for k in e.catalog.keys()], default=0), read))
-    return spark.createDataFrame(rows, "block long, phase long, layers_gone long, base_rows long")
-
-
-def memory_step(policy: memory.Policy) -> None:
-    """One decision of the policy without moving data: for runs that count only."""
-    e = policy.engine
-    if policy.chunk_bytes() * 2 > policy.page_bytes:
-        policy._to(2)
-        return
-    keys = e.catalog.keys()
-    key = keys[policy.turn % len(keys)]
-    e.catalog.coarsen(key)
-    policy.turn += 1
-
-
 def edits_between_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Queries, changes, queries, deletions, queries: the answers after each step."""
     e = engine(spark, sf_dir, "orders", allow_scan=False, adaptive=False)
@@ -861,7 +757,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "mode_speculative": _workload("U", "speculative"),
     "mode_mixed": _workload("U", "mixed"),
     "mode_scan": _workload("U", "scan"),
-    **{f.__name__: f for f in (workload_embeddings, online_access_counts, repetition_measure, result_cache_hits, motivation_access, access_by_mode, scaling_rows, scaling_columns, chunk_sweep, depth_and_choice_ablation, footprint_measured, bivariate_feasibility, pressure_run, edits_between_queries, routed_statistics, sql_front, shrink_then_fill, shrink_then_update_minmax, spill_update_reload, spill_coarse_dirty, edit_nodes, describe_orders, stat_product, user_aggregates, phase1_after_shrink, phase2_pages, phase3_after_reload, pressure_events, append_rows_answers, add_column_answers, update_answers, delete_answers, late_edit_batch, invalid_counts, ml_slr_pairs, ml_slr_lineitem, ml_gnb_params, ml_gnb_params_labels, ml_gnb_predict, ml_cf_topk, ml_cf_predict, granularity_rollup, granularity_cube, grouped_dimension, moving_chunks, window_leaves, as_of_positions, stream_append_answers, baseline_scan, baseline_sql)},
+    **{f.__name__: f for f in (workload_embeddings, online_access_counts, repetition_measure, result_cache_hits, footprint_measured, bivariate_feasibility, edits_between_queries, routed_statistics, sql_front, shrink_then_fill, shrink_then_update_minmax, spill_update_reload, spill_coarse_dirty, edit_nodes, describe_orders, stat_product, user_aggregates, phase1_after_shrink, phase2_pages, phase3_after_reload, pressure_events, append_rows_answers, add_column_answers, update_answers, delete_answers, late_edit_batch, invalid_counts, ml_slr_pairs, ml_slr_lineitem, ml_gnb_params, ml_gnb_params_labels, ml_gnb_predict, ml_cf_topk, ml_cf_predict, granularity_rollup, granularity_cube, grouped_dimension, moving_chunks, window_leaves, as_of_positions, stream_append_answers, baseline_scan, baseline_sql)},
     "baseline_array": _array("one_pass"),
     "baseline_array_two_pass": _array("two_pass"),
 }
@@ -966,7 +862,11 @@ ORACLE_SQL: dict[str, str] = {
     "cover_nodes_small": """
         SELECT i - 3 AS id, (1 + (7 * i) % (64 - i % 57))::BIGINT AS chunks, (1 + (7 * i) % (64 - i % 57))::BIGINT AS distinct_chunks, (i % 57)::BIGINT AS low, (i % 57 + (7 * i) % (64 - i % 57))::BIGINT AS high
         FROM range(3, 53) t(i)""",
-    "layout_counts": "SELECT * FROM (VALUES ('single', 511::BIGINT, 8::BIGINT), ('per_column', 510::BIGINT, 7::BIGINT), ('per_stat', 510::BIGINT, 7::BIGINT), ('per_column_stat', 508::BIGINT, 6::BIGINT)) t(layout, nodes, depth)",
+    "layout_counts": """
+        WITH c AS (SELECT ceil(count(*) / 32.0)::BIGINT AS h FROM lineitem),
+        t AS (SELECT layout, trees, leaves * h AS leaves FROM c, (VALUES ('single', 1, 4), ('per_column', 2, 2), ('per_stat', 2, 2), ('per_column_stat', 4, 1)) v(layout, trees, leaves)),
+        l AS (SELECT *, unnest(range(0, ceil(log2(leaves))::BIGINT + 1)) AS level FROM t)
+        SELECT layout, sum(trees * ((leaves + (1::BIGINT << level) - 1) >> level))::BIGINT AS nodes, max(level)::BIGINT AS depth FROM l GROUP BY layout""",
     "split_range_cases": f"""
         WITH c(name, lo, hi0) AS (VALUES {', '.join(f"('{n}', {a}, {b})" for n, a, b in _CASES)}),
         s AS (SELECT name, lo, least(hi0, 15000) AS hi, (lo + 31) // 32 AS f, least(hi0, 15000) // 32 AS l FROM c)
@@ -998,7 +898,6 @@ ORACLE_SQL: dict[str, str] = {
     "footprint_measured": _footprint_sql(),
     "bivariate_feasibility": f"SELECT c::BIGINT AS columns, s::BIGINT AS chunk_bytes, {_SIG.format('c::DOUBLE * (c - 1) / 2 * 8 * (2 * 40000000 * 8 / s::DOUBLE - 1)')} AS bytes FROM (VALUES (10), (100), (400), (3200)) t(c), (VALUES (256), (65536)) u(s)",
     "edits_between_queries": f"SELECT *, 0::BIGINT AS step FROM ({range_sql('orders', _aligned(ROWS['orders']))}) UNION ALL SELECT *, 1::BIGINT FROM ({range_sql('orders', _aligned(ROWS['orders']), _UPDATED)}) UNION ALL SELECT *, 2::BIGINT FROM ({range_sql('orders', _aligned(ROWS['orders']), _DELETED.format(_UPDATED))})",
-    "motivation_access": range_sql("lineitem", workloads.motivation(ROWS["lineitem"], "l_quantity", "l_extendedprice")),
     "routed_statistics": f"""
         WITH b AS ({_ORDERED['orders']}), q(i, lo, hi) AS (VALUES {', '.join(f'({i}, {a}, {b})' for i, (a, b) in enumerate(ranges(ROWS['orders'], 8)))}),
         r AS (SELECT i, o_totalprice AS x FROM q JOIN b ON pos >= lo AND pos < hi)
@@ -1007,7 +906,12 @@ ORACLE_SQL: dict[str, str] = {
         UNION ALL SELECT (10 * i + 2)::BIGINT, 'distinct', {_SIG.format('count(DISTINCT x)')}, count(*)::BIGINT FROM r GROUP BY i""",
     "sql_front": f"SELECT {_SIG.format('avg(o_totalprice)')} AS m, {_SIG.format('stddev_pop(o_totalprice)')} AS s, {_SIG.format('corr(o_totalprice, o_custkey)')} AS c FROM ({_ORDERED['orders']}) WHERE pos >= 100 AND pos < 9000",
     "phase1_after_shrink": range_sql("orders", _ORDERS_LIST),
-    "phase2_pages": f"SELECT i AS query_id, true AS within FROM range(0, {len(asked(ROWS['orders'], ['mean'], [('a',)], 12))}) t(i)",
+    "phase2_pages": f"""
+        WITH q(query_id, lo, hi) AS (VALUES {', '.join(f'({q.query_id}, {q.lo}, {min(q.hi, ROWS["orders"])})' for q in _page_list(ROWS["orders"]))}),
+        s AS (SELECT *, (lo + 31) // 32 AS f, hi // 32 AS l FROM q),
+        p AS (SELECT query_id, CASE WHEN f >= l THEN [(lo, hi)] ELSE [(lo, 32 * f), (32 * l, hi)] END AS rests FROM s),
+        t AS (SELECT query_id, list_sum(list_transform(rests, lambda r: CASE WHEN r[1] < r[2] THEN (r[2] - 1) // 512 - r[1] // 512 + 1 ELSE 0 END))::BIGINT AS pages FROM p)
+        SELECT a.*, t.pages FROM ({range_sql('orders', _page_list(ROWS['orders']))}) a JOIN t ON a.query_id = t.query_id""",
     "phase3_after_reload": range_sql("orders", _ORDERS_LIST),
     "pressure_events": "SELECT * FROM (VALUES (2::BIGINT, 1::BIGINT), (3::BIGINT, 1::BIGINT)) t(phase, entered)",
     "shrink_then_fill": range_sql("orders", _odd(ROWS["orders"], ("mean", "max"))),
@@ -1067,6 +971,10 @@ ORACLE_SQL: dict[str, str] = {
 }
 
 
+QUERIES |= experiments.QUERIES
+ORACLE_SQL |= experiments.oracle_sql()
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The flagship: twenty queries of a workload, online, with what each read."""
     e = engine(spark, sf_dir, "lineitem")

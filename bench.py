@@ -59,7 +59,8 @@ def main() -> None:
         for mode in ("online", "offline", "speculative"):
             for at in (100, n):
                 extra[f"{label}_reads_scan_over_{mode}_{at}"] = round(sum(reads["scan"][:at]) / max(1, sum(reads[mode][:at])), 2)
-    # No reuse: a scan for each query, over a base that is hot in memory; measured on 40 queries, given for 2000.
+    # No reuse: a scan for each query, over a base that is hot in memory; measured on 40 queries, given for 2000. The ratios
+    # below set a batch of 2000 in one plan against single scans; single queries against single scans come after them.
     e = Q.engine(spark, sf_dir, "lineitem")
     hot = baselines.cached_scan(e)
     some = workloads.make("U", e.rows, Q.LINE, 40)
@@ -69,6 +70,21 @@ def main() -> None:
     extra["U_scan_only_2000_from_40"] = round(seconds["U_scan_only_40"] * n / 40, 1)
     extra["U_offline_speedup"] = round(extra["U_scan_only_2000_from_40"] / seconds[f"U_offline_{n}"], 1)
     extra["U_online_speedup"] = round(extra["U_scan_only_2000_from_40"] / seconds[f"U_online_{n}"], 1)
+    # Single queries, not part of the total: the first one, and the mean of the first 25 and of 25 after the batch of 2000.
+    for kind, label in (("U", "U"), ("Z", "Z"), ("U+", "Uplus"), ("Z+", "Zplus")):
+        e = Q.engine(spark, sf_dir, "lineitem")
+        qs, timer, scans = workloads.make(kind, e.rows, Q.LINE, n), metrics.Timer(), metrics.Timer()
+        for q in qs[:25]:
+            timer.run(e.query, q)
+        done(e.query_batch(qs[25 : n - 25], "online"))
+        warm = metrics.Timer()
+        for q in qs[n - 25 :]:
+            warm.run(e.query, q)
+        scan = baselines.cached_scan(Q.engine(spark, sf_dir, "lineitem"))
+        for q in qs[:25]:
+            scans.run(scan.query, q)
+        scan.base.unpersist()
+        extra |= {f"{label}_first_query_ms": round(1000 * timer.seconds[0], 1), f"{label}_single_online_ms": round(40 * timer.total, 1), f"{label}_single_after_2000_ms": round(40 * warm.total, 1), f"{label}_single_scan_ms": round(40 * scans.total, 1)}
     # One query at a time with nodes at the driver: chunk-aligned ranges need no Spark job.
     e.build_offline(workloads.STATS, Q.LINE)
     e.load_hot()
@@ -82,6 +98,13 @@ def main() -> None:
     b = Q.engine(spark, sf_dir, "embeddings_by_label", width=8)
     ranges = Q._ranges_of(b, "label", str)
     timed("ml_gnb_64_columns", lambda: done(ml.train_gnb(b, ranges, Q.DIMS)))
+    for mode in ("scan", "offline"):  # beside the online run above, not part of the total
+        b = Q.engine(spark, sf_dir, "embeddings_by_label", width=8)
+        if mode == "offline":
+            b.build_offline(["mean", "var"], Q.DIMS)
+        t = time.perf_counter()
+        done(ml.train_gnb(b, ranges, Q.DIMS, mode))
+        extra[f"ml_gnb_{mode}_s"] = round(time.perf_counter() - t, 3)
     print(json.dumps({"metric": "reuse workloads, total", "value": round(sum(seconds.values()), 2), "unit": "sec", "queries": seconds, "sf": os.path.basename(sf_dir).removeprefix("sf"), "measures": extra}))
 
 

@@ -452,3 +452,167 @@ def test_rest_rows_are_found_by_chunk_and_pushed_down(spark):
     assert "PushedFilters: [IsNotNull(pos), GreaterThanOrEqual(pos" in text and "CartesianProduct" not in text and "BroadcastNestedLoopJoin" not in text
     scan = next(x for x in text.split("\n") if "ReadSchema" in x and "PushedFilters: [IsNotNull(pos)" in x)
     assert "o_custkey" not in scan.split("ReadSchema")[1]
+
+
+# What must hold under shrinking, spilling, edits and failures
+
+
+def test_a_failed_fill_leaves_the_library_as_it_was(spark, monkeypatch):
+    e = toy(spark, [float(i) for i in range(64)])
+    e.query(Query(("c0",), 0, 16, "sum"))
+    q = Query(("c0",), 4, 60, "sum")
+    before = {k: list(s.parts) for k, s in e.catalog.coverage.items()}
+    with monkeypatch.context() as m:
+        m.setattr(type(e.catalog), "append_leaves", lambda *a: (_ for _ in ()).throw(RuntimeError("executor lost")))
+        with pytest.raises(RuntimeError):
+            e.query(q)
+    assert {k: s.parts for k, s in e.catalog.coverage.items()} == before
+    got = e.query(q)
+    assert (got.value, got.n) == (sum(range(4, 60)), 56) and got.filled_chunks > 0
+
+
+def test_a_random_life_equals_a_rebuild(spark):
+    """Queries, shrinking, spilling, edits and appended rows in any order, against plain Python."""
+    import random
+
+    rng = random.Random(17)
+    values = [float(rng.randrange(1000)) for _ in range(300)]
+    e = toy(spark, values)
+    policy = memory.Policy(e, budget=1 << 40)
+
+    def ask():
+        out, n = [], len(values)
+        for i in range(6):
+            lo = rng.randrange(n)
+            out.append(Query(("c0",), lo, min(n, lo + 1 + rng.randrange(n)), rng.choice(["sum", "min", "max", "var"]), i))
+        got = {r.query_id: r for r in e.query_batch(out, rng.choice(["online", "speculative", "offline"])).collect()}
+        for q in out:
+            own = values[q.lo : q.hi]
+            mean = sum(own) / len(own)
+            want = {"sum": sum(own), "min": min(own), "max": max(own), "var": sum((x - mean) ** 2 for x in own) / len(own)}[q.stat]
+            assert got[q.query_id].value == pytest.approx(want, abs=1e-6) and got[q.query_id].n == len(own), q
+
+    ask()
+    for step in ("shrink", "spill", "update", "append", "shrink", "update", "spill", "update"):
+        if step == "shrink":
+            memory.shrink_round(e)
+            memory.drop_layers(e)
+        elif step == "spill":
+            for k in e.catalog.keys()[:2]:
+                policy.spill_tree(k)
+        elif step == "update":
+            at = rng.sample(range(len(values)), 7)
+            for i in at:
+                values[i] = float(rng.randrange(1000))
+            maintain.update(e, spark.createDataFrame([(i, "c0", values[i]) for i in at], "pos long, col string, new double"))
+        else:
+            more = [float(rng.randrange(1000)) for _ in range(90)]
+            maintain.append_rows(e, spark.createDataFrame([(len(values) + i, v) for i, v in enumerate(more)], "id long, c0 double"), ["id"])
+            values += more
+        ask()
+
+
+def test_the_log_stays_in_few_parts(spark):
+    e = toy(spark, [float(i) for i in range(400)])
+    for i in range(0, 400, 16):
+        e.query(Query(("c0",), i, i + 12, "sum", i))
+    assert len(e.catalog.parts) < 2 * 8
+    assert e.query(Query(("c0",), 0, 400, "sum")).value == sum(range(400))
+    maintain.update(e, spark.createDataFrame([(7, "c0", 0.0)], "pos long, col string, new double"))
+    assert e.query(Query(("c0",), 0, 400, "sum")).value == sum(range(400)) - 7
+
+
+def test_one_edit_touches_one_path(spark):
+    e = toy(spark, [float(i) for i in range(256)])
+    e.build_offline(["max", "sum"])
+    parts = [p.rows for p in e.catalog.parts]
+    maintain.update(e, spark.createDataFrame([(100, "c0", 999.0)], "pos long, col string, new double"))
+    new = [p for p in e.catalog.parts if all(p.rows is not x for x in parts)]
+    assert sum(p.rows.count() for p in new) == 2 * (e.height + 1)
+    assert e.edited[1].count() == 1 and e.edited[2].count() == e.width
+    assert e.query(Query(("c0",), 0, 256, "max")).value == 999.0
+
+
+def test_high_trees_are_built_a_few_levels_at_a_time(spark, monkeypatch):
+    from agglib.operators import tree
+
+    e = toy(spark, [float(i) for i in range(300)])
+    leaves = Q._leaves(e, [AggKey("c0", "p1"), AggKey("c0", "max")], 1).cache()
+    want = sorted(map(tuple, tree.build_levels(leaves, 9).collect()))
+    monkeypatch.setattr(tree, "STRIDE", 2)
+    parts = list(tree.level_parts(leaves, 9, lambda x: x))
+    assert len(parts) == 5 and sorted(tuple(r) for p in parts for r in p.collect()) == want
+
+
+def test_a_stream_that_begins_anew_appends_no_batch_twice(spark, tmp_path):
+    from agglib.streaming import appends
+
+    def rows(a, b):
+        return spark.createDataFrame([(i, float(i)) for i in range(a, b)], "id long, c0 double")
+
+    class Once:
+        """A stream that delivers its batches when it is started, some of them again."""
+
+        def __init__(self, batches):
+            self.batches, self.writeStream = batches, self
+
+        def foreachBatch(self, f):
+            self.f = f
+            return self
+
+        def option(self, *a):
+            return self
+
+        def trigger(self, **a):
+            return self
+
+        def start(self):
+            for number, df in self.batches:
+                self.f(df, number)
+
+    e = toy(spark, [float(i) for i in range(40)])
+    first = rows(40, 60)
+    appends.append_stream(e, Once([(0, first), (0, first)]), ["id"], "cp")
+    assert e.rows == 60
+    e.query(Query(("c0",), 0, 60, "sum"))
+    e.save(str(tmp_path / "lib"))
+    again = type(e)(e.base, e.rows, list(e.specs.values()), e.nulls, e.options)
+    again.load(str(tmp_path / "lib"))
+    appends.append_stream(again, Once([(0, first), (1, rows(60, 70))]), ["id"], "cp")
+    assert again.rows == 70 and again.query(Query(("c0",), 0, 70, "sum")).value == sum(range(70))
+
+
+def test_variants_answer_as_the_library_does(spark):
+    from agglib.operators import variants
+
+    e = Q.engine(spark, SF_SMALL, "orders", adaptive=False, allow_scan=False)
+    qs = [q for q in Q._odd(e.rows, ("mean", "std")) if q.lo < q.hi][:40]
+    want = {r.query_id: (r.value, r.n) for r in e.query_batch(qs).collect()}
+    for got in (variants.by_fanout(e, qs, 4), variants.by_prefix(e, qs), *[variants.by_layout(e, qs, x) for x in variants.LAYOUTS]):
+        assert {r.query_id: (r.value, r.n) for r in got.collect()} == {k: (pytest.approx(v), n) for k, (v, n) in want.items()}
+    with pytest.raises(ValueError):
+        variants.by_prefix(e, [Query(("o_totalprice",), 0, 100, "max")])
+
+
+def test_speculative_access_follows_its_rule(spark):
+    """A scan fills all aggregates of a column; without a scan nothing is filled: by sets of chunks."""
+    from agglib import workloads
+    from agglib.functions import recipes
+    from agglib.functions.keys import UNIVARIATE
+
+    e = Q.engine(spark, SF_SMALL, "lineitem", adaptive=False, allow_scan=False)
+    qs = workloads.make("Z", e.rows, Q.LINE, 120)
+    held, want = {}, {}
+    for q in qs:
+        keys = recipes.lookup(q.stat).keys(q.cols).values()
+        chunks = set(range(-(-q.lo // 32), q.hi // 32))
+        rest = (q.hi - q.lo) - 32 * len(chunks) if chunks else q.hi - q.lo
+        fresh = {}
+        if any(chunks - held.get(k, set()) for k in keys):
+            for k in {*keys, *[AggKey(c, a) for k in keys for c in k.columns for a in UNIVARIATE]}:
+                for c in k.columns:
+                    fresh.setdefault(c, set()).update(chunks - held.get(k, set()))
+                held.setdefault(k, set()).update(chunks)
+        want[q.query_id] = 32 * sum(map(len, fresh.values())) + len(q.cols) * rest
+    got = {r.query_id: r.base_rows for r in e.query_batch(qs, "speculative").collect()}
+    assert got == want
