@@ -1,7 +1,13 @@
 """A corpus pipeline of five stages, each one of the corpus operators.
 
 Each stage is a function of (spark, docs, sf_dir); its result is written as Parquet and reread as the
-next stage's docs. All stages but the last return the columns of docs.
+next stage's docs. All stages but the last return the columns of docs, extra ones too, whatever their names.
+
+Defined results: texts of any length are read whole. The language stage drops null texts and texts without
+letters. Rows with null ids are judged by their texts like others, and so are rows that share an id: of
+near-equal texts one row stays, and rows equal in id and text are one to the near-dedup stage; ties go to the
+smallest hash. A null source is a source of its own, last in order. Empty tables give empty results in every
+stage, and the last writes no shard.
 """
 
 from __future__ import annotations
