@@ -121,6 +121,17 @@ def rel_error(got: DataFrame, want: DataFrame) -> float:
     return row.e or 0.0
 
 
+def contexts(engine: Engine, stats: Sequence[str], cols: Sequence[str], tasks: Sequence[int] = (1, 2, 4)) -> dict[int, float]:
+    """Seconds to build a library offline with so many tasks at once: what more hardware contexts bring."""
+    out = {}
+    for n in tasks:
+        e = Engine(engine.base.coalesce(n), engine.rows, list(engine.specs.values()), engine.nulls, engine.options)
+        timer = Timer()
+        timer.run(e.build_offline, stats, cols)
+        out[n] = timer.total
+    return out
+
+
 def growth(values: Sequence[float]) -> list[float]:
     """Ratios of neighbours."""
     return [b / a for a, b in zip(values, values[1:], strict=False)]

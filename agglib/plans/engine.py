@@ -144,12 +144,14 @@ class Engine:
                 self.catalog.covered(key).add(a, b)
         self.hot = None
 
-    def build_offline(self, stats: Sequence[str], cols: Sequence[str] | None = None, pairs: Sequence[tuple[str, str]] | None = None, lo: int = 0, hi: int | None = None, budget: int | None = None) -> dict:
-        """Fill the library for stats on cols over [lo, hi) ahead of queries."""
+    def build_offline(self, stats: Sequence[str], cols: Sequence[str] | None = None, pairs: Sequence[tuple[str, str]] | None = None, lo: int = 0, hi: int | None = None, budget: int | None = None, keys_at_once: int | None = None) -> dict:
+        """Fill the library for stats on cols over [lo, hi) ahead of queries; keys_at_once: in several plans of so many keys, each of which is parallel over chunks."""
         keys = self.keys_of(stats, cols or list(self.specs), pairs)
         report = self.preflight(keys, budget)
         split = planner.split_range(lo, self.rows if hi is None else hi, self.width, self.rows)
-        self.fill({k: self.catalog.missing(k, split.first, split.last) for k in keys})
+        step = keys_at_once or max(1, len(keys))
+        for i in range(0, len(keys), step):
+            self.fill({k: self.catalog.missing(k, split.first, split.last) for k in keys[i : i + step]})
         return report
 
     def load_hot(self, max_nodes: int = 1 << 20) -> int:

@@ -98,6 +98,8 @@ def main() -> None:
     b = Q.engine(spark, sf_dir, "embeddings_by_label", width=8)
     ranges = Q._ranges_of(b, "label", str)
     timed("ml_gnb_64_columns", lambda: done(ml.train_gnb(b, ranges, Q.DIMS)))
+    wide = Q.engine(spark, sf_dir, "lineitem")
+    extra |= {f"build_offline_{k}_tasks_s": round(v, 3) for k, v in metrics.contexts(wide, workloads.STATS, Q.LINE).items()}
     for mode in ("scan", "offline"):  # beside the online run above, not part of the total
         b = Q.engine(spark, sf_dir, "embeddings_by_label", width=8)
         if mode == "offline":

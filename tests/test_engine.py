@@ -616,3 +616,13 @@ def test_speculative_access_follows_its_rule(spark):
         want[q.query_id] = 32 * sum(map(len, fresh.values())) + len(q.cols) * rest
     got = {r.query_id: r.base_rows for r in e.query_batch(qs, "speculative").collect()}
     assert got == want
+
+
+def test_building_in_several_plans_and_on_fewer_cores(spark):
+    a, b = (Q.engine(spark, SF_SMALL, "lineitem") for _ in range(2))
+    a.build_offline(["var", "corr"], Q.LINE)
+    b.build_offline(["var", "corr"], Q.LINE, keys_at_once=3)
+    assert a.catalog.coverage == b.catalog.coverage and len(b.catalog.parts) > 1
+    q = Query(Q.LINE[:2], 5, a.rows - 5, "corr")
+    assert a.query(q).value == b.query(q).value
+    assert set(metrics.contexts(a, ["mean"], Q.LINE[:1], (1, 2))) == {1, 2}
