@@ -30,7 +30,7 @@ class ColumnAlgebra:
 
     @staticmethod
     def floor0(a):
-        return F.greatest(a, F.lit(0.0))
+        return F.when(a.isNotNull(), F.greatest(a, F.lit(0.0)))  # the greatest of NULL and 0 would be 0
 
     @staticmethod
     def exp(a):
@@ -46,7 +46,7 @@ class ColumnAlgebra:
 
     @staticmethod
     def unit(a):
-        return F.least(F.lit(1.0), F.greatest(F.lit(-1.0), a))
+        return F.when(a.isNotNull(), F.least(F.lit(1.0), F.greatest(F.lit(-1.0), a)))
 
     @staticmethod
     def choose(test, a, b):
