@@ -128,4 +128,5 @@ def test_pipeline_equals_plain_python(spark):
         times[r.doc_id] += 1
         taken[r.source] += len((r.text or "").split())
     assert max(times.values()) <= 2 and set(times) <= set(source)
-    assert all(abs(taken[s] - target[s]) <= max(300, 0.03 * target[s]) for s in order)
+    # Documents are taken whole: a source misses its target by its largest document at most.
+    assert all(abs(taken[s] - target[s]) <= max(len((rows[i] or "").split()) for i in source if source[i] == s) for s in order)
