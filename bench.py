@@ -70,21 +70,17 @@ def main() -> None:
     extra["U_scan_only_2000_from_40"] = round(seconds["U_scan_only_40"] * n / 40, 1)
     extra["U_offline_speedup"] = round(extra["U_scan_only_2000_from_40"] / seconds[f"U_offline_{n}"], 1)
     extra["U_online_speedup"] = round(extra["U_scan_only_2000_from_40"] / seconds[f"U_online_{n}"], 1)
-    # Single queries, not part of the total: the first one, and the mean of the first 25 and of 25 after the batch of 2000.
-    for kind, label in (("U", "U"), ("Z", "Z"), ("U+", "Uplus"), ("Z+", "Zplus")):
+    # Single queries, not part of the total: the first one, the mean of the first five, of five after the batch of 2000, and of five scans.
+    for kind, label in (("U", "U"), ("Z+", "Zplus")):
         e = Q.engine(spark, sf_dir, "lineitem")
-        qs, timer, scans = workloads.make(kind, e.rows, Q.LINE, n), metrics.Timer(), metrics.Timer()
-        for q in qs[:25]:
-            timer.run(e.query, q)
-        done(e.query_batch(qs[25 : n - 25], "online"))
-        warm = metrics.Timer()
-        for q in qs[n - 25 :]:
+        qs, first, warm = workloads.make(kind, e.rows, Q.LINE, n), metrics.Timer(), metrics.Timer()
+        for q in qs[:5]:
+            first.run(e.query, q)
+        done(e.query_batch(qs[5 : n - 5], "online"))
+        for q in qs[n - 5 :]:
             warm.run(e.query, q)
-        scan = baselines.cached_scan(Q.engine(spark, sf_dir, "lineitem"))
-        for q in qs[:25]:
-            scans.run(scan.query, q)
-        scan.base.unpersist()
-        extra |= {f"{label}_first_query_ms": round(1000 * timer.seconds[0], 1), f"{label}_single_online_ms": round(40 * timer.total, 1), f"{label}_single_after_2000_ms": round(40 * warm.total, 1), f"{label}_single_scan_ms": round(40 * scans.total, 1)}
+        extra |= {f"{label}_first_query_ms": round(1000 * first.seconds[0], 1), f"{label}_single_online_ms": round(200 * first.total, 1), f"{label}_single_after_2000_ms": round(200 * warm.total, 1)}
+    extra["U_single_scan_ms"] = round(1000 * seconds["U_scan_only_40"] / 40, 1)
     # One query at a time with nodes at the driver: chunk-aligned ranges need no Spark job.
     e.build_offline(workloads.STATS, Q.LINE)
     e.load_hot()
@@ -99,14 +95,7 @@ def main() -> None:
     ranges = Q._ranges_of(b, "label", str)
     timed("ml_gnb_64_columns", lambda: done(ml.train_gnb(b, ranges, Q.DIMS)))
     wide = Q.engine(spark, sf_dir, "lineitem")
-    extra |= {f"build_offline_{k}_tasks_s": round(v, 3) for k, v in metrics.contexts(wide, workloads.STATS, Q.LINE).items()}
-    for mode in ("scan", "offline"):  # beside the online run above, not part of the total
-        b = Q.engine(spark, sf_dir, "embeddings_by_label", width=8)
-        if mode == "offline":
-            b.build_offline(["mean", "var"], Q.DIMS)
-        t = time.perf_counter()
-        done(ml.train_gnb(b, ranges, Q.DIMS, mode))
-        extra[f"ml_gnb_{mode}_s"] = round(time.perf_counter() - t, 3)
+    extra |= {f"build_offline_{k}_tasks_s": round(v, 3) for k, v in metrics.contexts(wide, ["mean", "var"], Q.LINE, (1, 4)).items()}
     print(json.dumps({"metric": "reuse workloads, total", "value": round(sum(seconds.values()), 2), "unit": "sec", "queries": seconds, "sf": os.path.basename(sf_dir).removeprefix("sf"), "measures": extra}))
 
 
