@@ -31,11 +31,13 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     seconds: dict[str, float] = {}
     extra: dict[str, float] = {}
+    begun = time.perf_counter()
 
     def timed(name, f):
         t = time.perf_counter()
         out = f()
         seconds[name] = round(time.perf_counter() - t, 3)
+        print(f"{time.perf_counter() - begun:7.1f} {name} {seconds[name]}", file=sys.stderr, flush=True)
         return out
 
     done = lambda df: df.write.format("noop").mode("overwrite").save()
