@@ -119,11 +119,12 @@ _ORDERED = {
     "embeddings": "SELECT row_number() OVER (ORDER BY vec_id) - 1 AS pos, " + ", ".join(f"floor(embedding[{i + 1}]::DOUBLE * 1000000 + 0.5) / 1000000 AS {c}" for i, c in enumerate(DIMS)) + " FROM embeddings",
 }
 
+# A correlation of rows without variance is undefined: NULL, where DuckDB's corr says NaN.
 _SQL_STAT = {
     "mean": "avg(x)", "rms": "sqrt(avg(x * x))", "var": "var_pop(x)", "std": "stddev_pop(x)", "kurtosis": "kurtosis_pop(x)", "min": "min(x)", "max": "max(x)", "sum": "sum(x)", "count": "count(x)::DOUBLE", "spread": "max(x) - min(x)",
     "skewness": "(avg(x * x * x) - 3 * avg(x) * avg(x * x) + 2 * avg(x) * avg(x) * avg(x)) / (var_pop(x) * stddev_pop(x))",
     "geomean": "exp(avg(ln(x)))", "harmonic": "count(x) / sum(1 / x)", "var_samp": "var_samp(x)", "std_samp": "stddev_samp(x)", "std_error": "stddev_samp(x) / sqrt(count(x))", "variation": "stddev_pop(x) / avg(x)", "sum_sq_dev": "var_pop(x) * count(x)",
-    "cov": "covar_pop(x, y)", "cov_samp": "covar_samp(x, y)", "corr": "corr(x, y)", "r2": "corr(x, y) * corr(x, y)", "slope": "regr_slope(y, x)", "intercept": "regr_intercept(y, x)",
+    "cov": "covar_pop(x, y)", "cov_samp": "covar_samp(x, y)", "corr": "nullif(corr(x, y), 'nan'::DOUBLE)", "r2": "nullif(corr(x, y), 'nan'::DOUBLE) * corr(x, y)", "slope": "regr_slope(y, x)", "intercept": "regr_intercept(y, x)",
     "cosine": "sum(x * y) / sqrt(sum(x * x) * sum(y * y))", "distance": "sqrt(sum((x - y) * (x - y)))",
 }
 _SIG = "CAST(CAST({} AS FLOAT) AS DOUBLE)"

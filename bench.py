@@ -10,6 +10,10 @@ import time
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
 
+#: The four workloads, and what they are called in names.
+KINDS = (("U", "U"), ("Z", "Z"), ("U+", "Uplus"), ("Z+", "Zplus"))
+
+
 def main() -> None:
     from pyspark.sql import SparkSession
 
@@ -44,7 +48,7 @@ def main() -> None:
     timed("register_lineitem", lambda: Q.engine(spark, sf_dir, "lineitem"))
     done(Q.engine(spark, sf_dir, "lineitem").query_batch(workloads.make("U", 6000, Q.LINE, 5), "online"))  # code is compiled
     n = 2000
-    for kind, label in (("U", "U"), ("Z", "Z"), ("U+", "Uplus"), ("Z+", "Zplus")):
+    for kind, label in KINDS:
         e = Q.engine(spark, sf_dir, "lineitem")
         qs = workloads.make(kind, e.rows, Q.LINE, n)
         timed(f"{label}_online_{n}", lambda e=e, qs=qs: done(e.query_batch(qs, "online")))
@@ -61,16 +65,24 @@ def main() -> None:
         for mode in ("online", "offline", "speculative"):
             for at in (100, n):
                 extra[f"{label}_reads_scan_over_{mode}_{at}"] = round(sum(reads["scan"][:at]) / max(1, sum(reads[mode][:at])), 2)
-    # No reuse: a scan for each query, over a base that is hot in memory; measured on 40 queries, given for 2000.
+    # No reuse: a scan for each query, over a base that is hot in memory; measured on a few queries, given for 2000.
     e = Q.engine(spark, sf_dir, "lineitem")
     hot = baselines.cached_scan(e)
-    some = workloads.make("U", e.rows, Q.LINE, 40)
-    hot.query(some[0])
-    timed("U_scan_only_40", lambda: [hot.query(q) for q in some])
+    hot.query(workloads.make("U", e.rows, Q.LINE, 1)[0])
+    for kind, label in KINDS:
+        count = 40 if kind == "U" else 10
+        some = workloads.make(kind, e.rows, Q.LINE, count)
+        timed(f"{label}_scan_only_{count}", lambda some=some: [hot.query(q) for q in some])
+        extra[f"{label}_scan_only_{n}_extrapolated"] = round(seconds[f"{label}_scan_only_{count}"] * n / count, 1)
+        for mode in ("offline", "online"):
+            extra[f"{label}_{mode}_batch_over_single_scans"] = round(extra[f"{label}_scan_only_{n}_extrapolated"] / seconds[f"{label}_{mode}_{n}"], 1)
     hot.base.unpersist()
-    extra["U_scan_only_2000_from_40"] = round(seconds["U_scan_only_40"] * n / 40, 1)
-    extra["U_offline_speedup"] = round(extra["U_scan_only_2000_from_40"] / seconds[f"U_offline_{n}"], 1)
-    extra["U_online_speedup"] = round(extra["U_scan_only_2000_from_40"] / seconds[f"U_online_{n}"], 1)
+    # One query after the other on an empty library, each its own Spark jobs.
+    e = Q.engine(spark, sf_dir, "lineitem")
+    single = metrics.Timer()
+    timed("U_single_online_20", lambda: [single.run(e.query, q, "online") for q in workloads.make("U", e.rows, Q.LINE, 20)])
+    extra["U_single_first_seconds"] = round(single.seconds[0], 3)
+    extra["U_single_mean_of_last_10"] = round(single.running(10)[-1], 3)
     # One query at a time with nodes at the driver: chunk-aligned ranges need no Spark job.
     e.build_offline(workloads.STATS, Q.LINE)
     e.load_hot()
