@@ -141,10 +141,19 @@ def gram_leaves(base: DataFrame, keys: Sequence[AggKey], width: int, whole: bool
 
 def aggregate_range(base: DataFrame, keys: Sequence[AggKey], lo: int, hi: int, exact: Iterable[str], scales: dict[str, int]) -> dict[AggKey, tuple]:
     """(value, n) of each key over [lo, hi), from base rows."""
+    return aggregate_ranges(base, keys, [(lo, hi)], exact, scales)
+
+
+def aggregate_ranges(base: DataFrame, keys: Sequence[AggKey], ranges: Sequence[tuple[int, int]], exact: Iterable[str], scales: dict[str, int]) -> dict[AggKey, tuple]:
+    """(value, n) of each key over the rows of all ranges, which do not overlap, in one job."""
     exact = set(exact)
     cols = []
     for i, key in enumerate(keys):
         value, n = aggregates(key, exact, scales)
         cols += [value.alias(f"v{i}"), n.alias(f"n{i}")]
-    row = base.where((F.col("pos") >= lo) & (F.col("pos") < hi)).agg(*cols).first()
+    within = None
+    for lo, hi in ranges:
+        one = (F.col("pos") >= lo) & (F.col("pos") < hi)
+        within = one if within is None else within | one
+    row = base.where(F.lit(False) if within is None else within).agg(*cols).first()
     return {key: (row[f"v{i}"], row[f"n{i}"] or 0) for i, key in enumerate(keys)}

@@ -293,7 +293,7 @@ class Engine:
         return x.agg(recipes.SCAN_ONLY[q.stat](c).cast("double").alias("value"), F.count(q.cols[0]).alias("n")).select(F.lit(q.query_id).cast("long").alias("query_id"), F.lit(q.stat).alias("stat"), "value", "n")
 
     def query(self, q: Query, mode: str = "online") -> Answer:
-        """One query. With nodes at the driver (`load_hot`) only the rest of the range is read by Spark."""
+        """One query, closed at the driver from its nodes and rests. With nodes at the driver (`load_hot`) only the rests are read by Spark."""
         (p,) = self._prepare([q], mode)
         answer = self._answer(p)
         for policy in self.policies:
@@ -306,34 +306,46 @@ class Engine:
             row = self._routed(p).first()
             return Answer(q, row.value, row.n, p.path, 0, p.base_rows(self.width), 0)
         paged = next((x for x in self.policies if x.phase > 1), None)
-        if p.path == "library" and (paged or self.hot is not None and all(level >= self.hot_level for level, _ in p.nodes)):
-            value, n = self._at_driver(p, paged)
+        # A combiner of the user's own may have no way to merge at the driver.
+        if all(combiner(of_slot(s).combiner).fold is not sum or of_slot(s).combiner in ("sum", "count") for s in p.keys):
+            value, n = self._at_driver(p, paged if p.path == "library" else None)
         else:
             row = batch.answer(self.spark, [p], self.base, self._log(), self.width, self.height, list(self.specs), self.scales, bool(self.nulls)).first()
             value, n = row.value, row.n
         return Answer(q, value, n, p.path, len(p.nodes) * len(p.keys), p.base_rows(self.width), p.filled_chunks)
 
     def _nodes(self, p: Plan) -> dict[AggKey, list[tuple]]:
-        """(value, n) of the nodes of a plan: those at the driver if it has them, otherwise read from the log, a few a key."""
+        """(value, n) of the nodes of a plan: those at the driver if it has them, otherwise read from the log: a few a key and part, which the driver merges."""
         keys = list(dict.fromkeys(p.keys.values()))
         if self.hot is not None and all(level >= self.hot_level for level, _ in p.nodes):
             return {k: [self.hot[k][node] for node in p.nodes if node in self.hot.get(k, {})] for k in keys}
         out: dict[AggKey, list[tuple]] = {k: [] for k in keys}
         if p.nodes and self.catalog.parts:
-            rows = [(k.obj, k.agg, level, node) for k in keys for level, node in p.nodes]
-            wanted = self.spark.createDataFrame(rows, "obj string, agg string, level int, node long")
-            found = self.catalog.log.join(small(wanted, len(rows)), ["obj", "agg", "level", "node"], "left_semi")
-            for r in tree.merged(["obj", "agg"], found).collect():
+            by_level: dict[int, list[int]] = {}
+            for level, node in p.nodes:
+                by_level.setdefault(level, []).append(node)
+            at = mine = None
+            for level, some in by_level.items():
+                one = (F.col("level") == level) & F.col("node").isin(some)
+                at = one if at is None else at | one
+            for k in keys:
+                one = (F.col("obj") == k.obj) & (F.col("agg") == k.agg)
+                mine = one if mine is None else mine | one
+            for r in self.catalog.log.where(mine & at).select("obj", "agg", "value", "real", "n").collect():
                 out[AggKey(r.obj, r.agg)].append((r.value if r.value is not None else r.real, r.n))
         return out
 
     def _at_driver(self, p: Plan, paged=None) -> tuple[float | None, int]:
         """A plan closed at the driver: nodes and rests, the rests through a policy's cache of pages where there is one."""
+        q = p.query
         nodes = self._nodes(p)
         parts: dict[str, list[tuple]] = {s: list(nodes[key]) for s, key in p.keys.items()}
         keys = list(dict.fromkeys(p.keys.values()))
-        for a, b in p.split.rest:
-            got = paged.cache.aggregate(keys, a, b) if paged else chunks.aggregate_range(self.base, keys, a, b, self.exact, self.unit_scales)
+        if paged:
+            rests = [paged.cache.aggregate(keys, a, b) for a, b in p.split.rest]
+        else:
+            rests = [chunks.aggregate_ranges(self.base, keys, p.split.rest, self.exact, self.unit_scales)] if p.split.rest else []
+        for got in rests:
             for s, k in p.keys.items():
                 parts[s].append(got[k])
         scale = [self.scales[p.query.cols[0]] or 0, self.scales[p.query.cols[-1]] or 0]
@@ -354,7 +366,9 @@ class Engine:
             if n and {a, b, c} <= set(whole):
                 px, py = recipes.slot_power(a)
                 values[name] = (n * whole[a] - whole[b] * whole[c]) / (n * n * 10 ** (scale[0] * px + scale[1] * py))
-        return recipes.lookup(p.query.stat).finish(recipes.FloatAlgebra, values | {"n": float(n)}), n
+        if not n:
+            return 0.0 if q.stat == "count" else None, n
+        return recipes.lookup(q.stat).finish(recipes.FloatAlgebra, values | {"n": float(n)}), n
 
     def describe(self, cols: Sequence[str], lo: int, hi: int, stats: Sequence[str], mode: str = "online") -> DataFrame:
         """Several statistics of a range in one plan: single columns, or the pair of two."""
