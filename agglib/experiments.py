@@ -30,7 +30,7 @@ def _run(e: Engine, queries: Sequence[Query], mode: str, stats: Sequence[str] =
     if mode == "offline":
         columns = list(cols or e.specs)
         e.build_offline(stats, columns, [(c, columns[(i + 1) % len(columns)]) for i, c in enumerate(columns)])
-    x = e.query_batch(queries, mode).agg(F.sum("base_rows").alias("b"), F.sum("nodes").alias("k"), F.count("value").alias("a"), F.sum("n").alias("n")).first()
+    x = e.query_batch(queries, mode).agg(F.sum("base_rows").alias("b"), F.sum("nodes").alias("k"), F.count("*").alias("a"), F.sum("n").alias("n")).first()
     return x.b, x.k, x.a, x.n
 
 
